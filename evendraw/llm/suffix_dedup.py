@@ -42,7 +42,7 @@ from .workspace import Workspace, ship
 
 SPAN, GRAM = 100, 24
 WIDTH = SPAN - GRAM + 1  # grams of a string
-PIECE, MARGIN = 1 << 22, 512
+PIECE, MARGIN = 1 << 20, 512
 HOT_CONTEXTS = 20_000
 SORT_ROWS = 20_000
 
