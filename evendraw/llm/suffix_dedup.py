@@ -386,7 +386,7 @@ def covers(texts: DataFrame, ws: Workspace) -> DataFrame:
 
     def contexts(kind: int) -> DataFrame:
         spots = classes.filter(F.col("kind") == kind).groupBy("okey").agg(F.collect_list(F.struct("pos", "gram")).alias("spots"))
-        return texts.select("okey", "text").join(spots, "okey").mapInArrow(_context_rows, "gram long, okey long, pos int, lft binary, rgt binary")
+        return texts.join(spots, "okey").mapInArrow(_context_rows, "gram long, okey long, pos int, lft binary, rgt binary")
 
     some = contexts(1).repartition(parts, "gram").sortWithinPartitions("gram").mapInArrow(_repeat_rows, "okey long, s long, e long")
     out = whole.unionByName(some)
@@ -404,12 +404,13 @@ def removals(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") ->
     body = F.coalesce(F.col(text_col), F.lit(""))
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), body.cast("binary").alias("text"), F.xxhash64(body).alias("th"))
     if docs.groupBy(F.col(id_col).cast("long").alias("k")).count().filter("k is null or count > 1").isEmpty():
-        texts = texts.withColumn("okey", F.col("doc_id"))
+        texts = texts.withColumn("okey", F.coalesce("doc_id", F.lit(0)))  # there are no nulls, and the column says so
     else:  # places by (id, text hash): dense numbers in that order, written before use
         keys = texts.select(F.coalesce("doc_id", F.lit(-(2**63))).alias("k"), "th").distinct().orderBy("k", "th")
         keys = ws.put("keys", keys.withColumn("okey", F.monotonically_increasing_id()))
         texts = texts.withColumn("k", F.coalesce("doc_id", F.lit(-(2**63)))).join(keys, ["k", "th"])
-    found = covers(texts, ws)
-    per_text = ws.put("covers", found.groupBy("okey").agg(F.collect_list(F.struct("s", "e")).alias("covers")))
+    # both joins below take these columns by okey, so one exchange of the texts serves both
+    texts = texts.select("okey", "doc_id", "text")
+    per_text = covers(texts, ws).groupBy("okey").agg(F.collect_list(F.struct("s", "e")).alias("covers"))
     joined = texts.join(per_text, "okey", "left").select("doc_id", "text", "covers")
     return joined.mapInArrow(_kept_rows, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
