@@ -43,7 +43,8 @@ from .workspace import Workspace, ship
 SPAN, GRAM = 100, 24
 WIDTH = SPAN - GRAM + 1  # grams of a string
 PIECE, MARGIN = 1 << 20, 512
-HOT_CONTEXTS = 20_000
+#: Contexts of one gram that one task may sort: about 2 KB of work space each.
+HOT_CONTEXTS = 50_000
 SORT_ROWS = 20_000
 
 ship(__name__)
@@ -391,7 +392,7 @@ def covers(texts: DataFrame, ws: Workspace) -> DataFrame:
     some = contexts(1).repartition(parts, "gram").sortWithinPartitions("gram").mapInArrow(_repeat_rows, "okey long, s long, e long")
     out = whole.unionByName(some)
     if not classes.filter("kind = 2").isEmpty():
-        rows = ws.put("strings", contexts(2).mapInArrow(_window_rows, "h1 long, h2 long, okey long, s long"))
+        rows = contexts(2).mapInArrow(_window_rows, "h1 long, h2 long, okey long, s long")
         first = rows.groupBy("h1", "h2").agg(F.min(F.struct("okey", "s")).alias("f"), F.count(F.lit(1)).alias("c")).filter("c > 1").select("h1", "h2", F.col("f.okey").alias("fk"), F.col("f.s").alias("fs"))
         later = rows.join(first, ["h1", "h2"]).filter("okey > fk or okey = fk and s > fs")
         out = out.unionByName(later.groupBy("okey", "s").agg(F.lit(1)).select("okey", "s", (F.col("s") + SPAN).alias("e")))
