@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.keep import keep
 from ..functions.rng import draw
 from ..plans.model import JoinQuery, Rel
 from ..plans.topology import join_tree
@@ -40,7 +41,7 @@ def full_join_sample(query: JoinQuery, k: int, rng: Rng, replace: bool = True) -
     chunk = F.pmod(F.xxhash64(*ids), F.lit(1024))
     from ..functions.prefix import running_total
 
-    ranked = running_total(joined, [], ids, F.lit(1), "rank", chunk_by=chunk).persist()
+    ranked = keep(running_total(joined, [], ids, F.lit(1), "rank", chunk_by=chunk))
     n = ranked.count()
     spark = query.rels[0].df.sparkSession
     if n == 0:

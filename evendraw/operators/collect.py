@@ -10,7 +10,9 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .levels import KEEP
+from ..functions.keep import keep
+
+
 
 MAX_WALKS = 400_000_000
 
@@ -63,7 +65,7 @@ def collect(k: int, draw_round: Callable[[int, int], DataFrame], w0: int, expect
         n = min(max_walks, math.ceil((k - got) / max(p, 1e-9) * 1.1) + 16)
         if walks + n > max_walks and walks:
             raise RuntimeError(f"{walks} walks gave {got} of {k} results")
-        df = draw_round(round_no, n).persist(KEEP)
+        df = keep(draw_round(round_no, n))
         accepted += df.count()
         kept.append(df)
         walks += n

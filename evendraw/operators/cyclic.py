@@ -8,6 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.keep import Scratch, keep
 from ..functions.prefix import running_total
 from ..functions.rng import draw
 from ..plans.model import JoinQuery, JoinTree
@@ -16,7 +17,7 @@ from . import stats as st
 from .collect import SampleResult, collect
 from .descend import Rng, numbered, position_index, walk_by_position, walk_down
 from .explore import pilot, size_estimate
-from .levels import EXACT, KEEP, Bounds, join_size, weigh
+from .levels import EXACT, Bounds, join_size, weigh
 
 
 def residual(query: JoinQuery, cut: Cut) -> tuple[DataFrame, list[str]]:
@@ -87,7 +88,7 @@ def orders(query: JoinQuery, cut: Cut, pilots: int = 2_000, seed: int = 7) -> li
 def residual_index(query: JoinQuery, cut: Cut) -> tuple[DataFrame, list[str], int]:
     rows, shared = residual(query, cut)
     ids = [F.col(f"rid_{a}") for a in cut.residual]
-    index = running_total(rows, shared, ids, F.lit(1), "pos").persist(KEEP)
+    index = keep(running_total(rows, shared, ids, F.lit(1), "pos"))
     m = index.agg(F.coalesce(F.max("pos") + 1, F.lit(0))).first()[0]
     return index, shared, m
 
@@ -124,8 +125,9 @@ def sample(query: JoinQuery, k: int, rng: Rng, method: str = "ew", cut: Cut | No
         from .explore import Explorer, confidence_bounds
 
         pos = position_index(cut.skeleton, tree, with_degrees=True)
-        walked = pilot(pos, numbered(spark, pilots or max(2_000, k), -1), Rng(rng.seed + 1, rng.mode)).persist(KEEP)
-        ex = Explorer(cut.skeleton, tree, rng, {a: d.persist(KEEP) for a, d in confidence_bounds(pos, walked).items()})
+        scratch = Scratch(spark)
+        walked = scratch.put(pilot(pos, numbered(spark, pilots or max(2_000, k), -1), Rng(rng.seed + 1, rng.mode)))
+        ex = Explorer(cut.skeleton, tree, rng, {a: scratch.put(d) for a, d in confidence_bounds(pos, walked).items()}, scratch)
         found = []
         while True:
             ex.start()
@@ -137,7 +139,7 @@ def sample(query: JoinQuery, k: int, rng: Rng, method: str = "ew", cut: Cut | No
                 return df
 
             out = _rounds(query, cut, base, ex.w0, k, rng, replace, ids)
-            worst = sum(ex.distrust(b) for b in found)
+            worst = ex.distrust(found)
             ex.violations += worst
             if not worst:
                 out.extra |= {"violations": ex.violations}

@@ -12,11 +12,12 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.keep import keep
 from ..functions.prefix import running_total
 from ..functions.rng import below, draw
 from ..plans.model import JoinQuery, JoinTree
 from . import stats as st
-from .levels import KEEP, Levels, bucket_of
+from .levels import Levels, bucket_of, intervals
 
 WIDE = 1 << 40
 
@@ -130,7 +131,7 @@ def position_index(query: JoinQuery, tree: JoinTree, stats: dict | None = None,
             for g in tree.children(a):
                 d = st.degrees(query.narrow(g, filtered), tree.keys[g]).withColumnRenamed("d", f"d_{g}")
                 df = df.join(d, tree.keys[g], "left").fillna(0, [f"d_{g}"])
-        index[a] = df.persist(KEEP)
+        index[a] = keep(df)
     return Positions(query, tree, stats, index)
 
 

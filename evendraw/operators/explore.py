@@ -11,18 +11,20 @@ in which results under that key came too rarely."""
 from __future__ import annotations
 
 import math
-from dataclasses import dataclass, field
+from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.keep import Scratch
 from ..functions.prefix import running_total
 from ..functions.rng import below, draw
 from ..plans.model import JoinQuery, JoinTree
 from . import stats as st
 from .collect import SampleResult, collect
 from .descend import Positions, Rng, numbered, position_index
-from .levels import KEEP, bucket_of
+from .levels import bucket_of
 
 THETA, Z = 64, 4.75
 
@@ -90,9 +92,10 @@ class Explorer:
     tree: JoinTree
     rng: Rng
     limits: dict[str, DataFrame]
+    scratch: Scratch
     violations: int = 0
-    memo: dict[str, DataFrame] = field(default_factory=dict)
     w0: int = 0
+    root_size: int = 1
     root_rows: DataFrame | None = None
 
     def weigh_rows(self, rows: DataFrame, alias: str) -> DataFrame:
@@ -111,8 +114,9 @@ class Explorer:
 
     def start(self) -> None:
         rows = self.query.narrow(self.tree.root).withColumn("exact", F.lit(False))
-        self.root_rows = self.weigh_rows(rows, self.tree.root).persist(KEEP)
-        self.w0 = int(self.root_rows.agg(F.coalesce(F.sum("W"), F.lit(0))).first()[0])
+        self.root_rows = self.scratch.put(self.weigh_rows(self.scratch.put(rows), self.tree.root))
+        got = self.root_rows.agg(F.coalesce(F.sum("W"), F.lit(0)), F.count(F.lit(1))).first()
+        self.w0, self.root_size = int(got[0]), max(1, got[1])
 
     def draw_round(self, round_no: int, n: int, spark: SparkSession) -> tuple[DataFrame, dict[str, DataFrame]]:
         """(accepted walks, keys whose limit is below their children's weight)."""
@@ -122,12 +126,13 @@ class Explorer:
         for a in tree.preorder():
             keys = tree.keys.get(a, [])
             if a == tree.root:
-                rows, size = self.root_rows, max(1, self.root_rows.count())
+                rows, size = self.root_rows, self.root_size
                 out = out.withColumn("_B", F.lit(self.w0).cast("decimal(38,0)"))
                 totals = None
             else:
+                out = self.scratch.put(out)  # this level reads it for the keys it occupies and again for the walks
                 occupied = out.select(*keys, F.col(f"exact_{a}").alias("exact")).distinct()
-                rows = self.weigh_rows(self.query.narrow(a).join(occupied, keys), a).persist(KEEP)
+                rows = self.scratch.put(self.weigh_rows(self.scratch.put(self.query.narrow(a).join(occupied, keys)), a))
                 totals = rows.groupBy(*keys, "exact").agg(F.sum("W").cast("decimal(38,0)").alias("_T"), F.count(F.lit(1)).alias("_d"))
                 out = out.withColumnRenamed(f"B_{a}", "_B").withColumnRenamed(f"exact_{a}", "exact").join(totals, [*keys, "exact"])
                 bad[a] = out.filter("_T > _B").select(*keys).distinct()
@@ -145,15 +150,18 @@ class Explorer:
             out = out.drop("_B", "_T", "_d", *([] if by else ["exact"])).join(guide, [*by, "_bucket"]).filter("_x >= lo and _x < hi").drop("_x", "_bucket", "lo", "hi", "exact")
         return out, bad
 
-    def distrust(self, bad: dict[str, DataFrame]) -> int:
-        """Drops the limits of the given keys; they are counted exactly from now on."""
-        n = 0
-        for a, keys in bad.items():
-            rows = keys.persist(KEEP)
-            if (c := rows.count()) > 0:
-                n += c
-                self.limits[a] = self.limits[a].join(rows, self.tree.keys[a], "left_anti").persist(KEEP)
-        return n
+    def distrust(self, rounds: list[dict[str, DataFrame]]) -> int:
+        """Drops the limits of the keys that any round found too low; they are counted
+        exactly from now on. One job looks at all of them."""
+        parts = [keys.agg(F.lit(a).alias("alias"), F.count(F.lit(1)).alias("n")) for bad in rounds for a, keys in bad.items()]
+        if not parts:
+            return 0
+        wrong = {r.alias: r.n for r in reduce(DataFrame.unionByName, parts).groupBy("alias").agg(F.sum("n").alias("n")).filter("n > 0").collect()}
+        for bad in rounds:
+            for a, keys in bad.items():
+                if a in wrong:
+                    self.limits[a] = self.scratch.put(self.limits[a].join(keys, self.tree.keys[a], "left_anti"))
+        return sum(wrong.values())
 
 
 def feedback(limits: DataFrame, keys: list[str], passed: DataFrame, frozen: str = "B", z: float = Z) -> DataFrame:
@@ -172,10 +180,11 @@ def sample(query: JoinQuery, tree: JoinTree, k: int, rng: Rng, pilots: int | Non
     own = pos is None
     pos = pos or position_index(query, tree, with_degrees=True)
     n = pilots or max(2_000, min(1_000_000, k))
-    walked = pilot(pos, numbered(spark, n, -1), Rng(rng.seed + 1, rng.mode)).persist(KEEP)
-    limits = {a: df.persist(KEEP) for a, df in confidence_bounds(pos, walked, theta, z).items()}
+    scratch = Scratch(spark)
+    walked = scratch.put(pilot(pos, numbered(spark, n, -1), Rng(rng.seed + 1, rng.mode)))
+    limits = {a: scratch.put(df) for a, df in confidence_bounds(pos, walked, theta, z).items()}
     guess = size_estimate(pos, walked).first()
-    ex = Explorer(query, tree, rng, limits)
+    ex = Explorer(query, tree, rng, limits, scratch)
     base = 0
     while True:
         ex.start()
@@ -188,7 +197,7 @@ def sample(query: JoinQuery, tree: JoinTree, k: int, rng: Rng, pilots: int | Non
 
         expected = min(1.0, max(guess["estimate"] or 0.0, 1.0) / ex.w0) if ex.w0 else None
         out = collect(k, one, ex.w0, expected)
-        worst = sum(ex.distrust(bad) for bad in found)
+        worst = ex.distrust(found)
         ex.violations += worst
         if not worst:
             break
@@ -196,7 +205,6 @@ def sample(query: JoinQuery, tree: JoinTree, k: int, rng: Rng, pilots: int | Non
     out.extra = {"violations": ex.violations, "pilot_estimate": guess["estimate"], "half_width": guess["half_width"], "limits": limits}
     if own:
         pos.release()
-    walked.unpersist()
     return out
 
 

@@ -15,15 +15,14 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.keep import keep as hold
 from ..functions.prefix import running_total
 from ..plans.model import JoinQuery, JoinTree
 from . import stats as st
 
-KEEP = StorageLevel.MEMORY_AND_DISK
 #: A key with more members than this is numbered in chunks.
 HOT_MEMBERS = 100_000
 
@@ -70,7 +69,7 @@ class Levels:
     def guide(self, alias: str) -> DataFrame:
         """(keys, bucket, lo, hi, rid, attributes, columns of children), kept."""
         if alias not in self.guides:
-            self.guides[alias] = guide_index(self, alias).persist(KEEP)
+            self.guides[alias] = hold(guide_index(self, alias))
         return self.guides[alias]
 
     def release(self) -> None:
@@ -90,7 +89,7 @@ def weigh(query: JoinQuery, tree: JoinTree, bounds: Bounds = EXACT, stats: dict
         for g in tree.children(a):
             w = (w * F.col(f"B_{g}")).cast(wtype)
         df = df.withColumn("W", w)
-        rows[a] = df.persist(KEEP) if keep else df
+        rows[a] = hold(df) if keep else df
         if a != tree.root:
             summary[a] = rows[a].groupBy(*tree.keys[a]).agg(F.sum("W").cast(wtype).alias(f"T_{a}"), F.count(F.lit(1)).alias(f"d_{a}"))
     out = Levels(query, tree, wtype, bounds, rows, summary, stats)

@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import functools
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .functions.keep import keep, release_all
 from .functions.rng import draw
 from .operators import baselines, bounds, collect, cyclic, delta, descend, estimate, explore, learn, levels, measure, predicates, reverse
 from .operators import stats as st
@@ -23,7 +26,12 @@ ORACLES: dict[str, str] = {}
 
 def query(sql: str | None = None, name: str | None = None):
     def add(f):
-        QUERIES[name or f.__name__] = f
+        @functools.wraps(f)
+        def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+            release_all()  # what the query before has kept
+            return f(spark, sf_dir)
+
+        QUERIES[name or f.__name__] = run
         if sql:
             ORACLES[name or f.__name__] = sql
         return f
@@ -82,7 +90,7 @@ def _cyclic_size(q: JoinQuery, gone: str) -> DataFrame:
     cut = _cut(q, gone)
     rows, shared = cyclic.residual(q, cut)
     closing = rows.groupBy(*shared).agg(F.count(F.lit(1)).alias("_r"))
-    order = cut.skeleton.aliases
+    order = topology.join_tree(cut.skeleton).preorder()
     out, seen = None, []
     for i, a in enumerate(order):
         part = q.narrow(a).groupBy(*q.attrs[a]).agg(F.count(F.lit(1)).alias("_n"))
@@ -188,10 +196,10 @@ def agm_chain(spark, sf_dir):
     return _rows(spark, [("q3", bounds.agm_chain(sizes)[0]), ("two", bounds.agm_chain(sizes[:2])[0])], "workload string, agm long")
 
 
-@query("select 'edges' as cover, sqrt(8.0 * 8.0 * 8.0) as bound")
+@query("select 'edges' as cover, round(sqrt(8.0 * 8.0 * 8.0), 6) as bound")
 def fractional_cover(spark, sf_dir):
     """The cover bound of a triangle with relations of 8 rows."""
-    return _rows(spark, [("edges", bounds.fractional_cover({"A": ["x", "y"], "B": ["y", "z"], "C": ["z", "x"]}, {"A": 8, "B": 8, "C": 8}))], "cover string, bound double")
+    return _rows(spark, [("edges", round(bounds.fractional_cover({"A": ["x", "y"], "B": ["y", "z"], "C": ["z", "x"]}, {"A": 8, "B": 8, "C": 8}), 6))], "cover string, bound double")
 
 
 def _chain_bounds(spark, q, tree, h):
@@ -518,10 +526,9 @@ def _holds(spark, results: list[tuple[str, int, int, int]]) -> DataFrame:
 
 
 def _checked(name: str, q: JoinQuery, df: DataFrame) -> tuple[str, int, int, int]:
-    df = df.persist()
+    df = keep(df)
     n = df.count()
     good = _strays(q, df).count()
-    df.unpersist()
     return name, n, n - good, 0
 
 
@@ -582,7 +589,7 @@ def ks_qt(spark, sf_dir):
     q = wl.qt(spark, sf_dir)
     from .functions.prefix import running_total
 
-    every = running_total(baselines.full_join(q).select(*descend.results(q)), [], [F.col(c) for c in descend.results(q)], F.lit(1), "rank", chunk_by=F.pmod(F.xxhash64(*descend.results(q)), F.lit(64))).persist()
+    every = keep(running_total(baselines.full_join(q).select(*descend.results(q)), [], [F.col(c) for c in descend.results(q)], F.lit(1), "rank", chunk_by=F.pmod(F.xxhash64(*descend.results(q)), F.lit(64))))
     size = every.count()
     rows = []
     for m in ("ew", "eo", "oe"):
@@ -597,7 +604,7 @@ def negative_controls(spark, sf_dir):
     q = wl.qx(spark, sf_dir)
     tree = topology.join_tree(q, "n")
     lv = levels.weigh(q, tree, keep=True)
-    pushed = baselines.naive_pushdown(q, 0.4, Rng(5)).persist()
+    pushed = keep(baselines.naive_pushdown(q, 0.4, Rng(5)))
     n = pushed.count()
     pairs = pushed.groupBy("rid_o").count().agg(F.sum(F.expr("count * (count - 1) / 2"))).first()[0] or 0
     whole = baselines.full_join(q).groupBy("rid_o").count().agg(F.sum(F.expr("count * (count - 1) / 2"))).first()[0]
@@ -616,7 +623,7 @@ def independence_qx(spark, sf_dir):
     tree = topology.join_tree(q, "n")
     lv = levels.weigh(q, tree, keep=True)
     k = 8000
-    df = cyclic.sample(q, k, Rng(41), "ew", root="n").df.persist()
+    df = keep(cyclic.sample(q, k, Rng(41), "ew", root="n").df)
     c = measure.collisions(df, descend.results(q), lv.total).first()
     exact = lv.rows["n"].select("rid_n", F.col("W").alias("n"))
     x = measure.chi_square(df, exact, ["rid_n"], k, lv.total).first()
@@ -676,7 +683,7 @@ def estimators_qx(spark, sf_dir):
     q = wl.qx(spark, sf_dir)
     tree = topology.join_tree(q, "n")
     size = int(levels.join_size(q, tree).first()[0])
-    s = q.payload(cyclic.sample(q, 5000, Rng(81), "ew", root="n").df, [("l", "l_quantity"), ("n", "n_regionkey")]).persist()
+    s = keep(q.payload(cyclic.sample(q, 5000, Rng(81), "ew", root="n").df, [("l", "l_quantity"), ("n", "n_regionkey")]))
     v, big = F.col("l_l_quantity"), F.col("l_l_quantity") > 25
     j = q.payload(baselines.full_join(q), [("l", "l_quantity"), ("n", "n_regionkey")])
     t = j.agg(F.count(F.when(big, 1)).alias("c"), F.sum(v).alias("s"), F.avg(v).alias("m")).first()
@@ -932,9 +939,9 @@ def svm_curve(spark, sf_dir):
     tree = topology.join_tree(q, "n")
     lv = levels.weigh(q, tree, keep=True)
     train = descend.walk_down(lv, descend.numbered(spark, 2000), Rng(91))
-    test = learn.features(q, descend.walk_down(lv, descend.numbered(spark, 2000), Rng(92))).persist()
+    test = keep(learn.features(q, descend.walk_down(lv, descend.numbered(spark, 2000), Rng(92))))
     feats = learn.features(q, train.select("walk", *descend.results(q)))
-    feats = feats.withColumn("walk", F.monotonically_increasing_id()).persist()
+    feats = keep(feats.withColumn("walk", F.monotonically_increasing_id()))
     feats = feats.withColumn("walk", F.row_number().over(Window.orderBy(F.xxhash64("walk"))) - 1)  # the training sample only
     out = learn.curve(feats, test, [500, 2000])
     return _rows(spark, [(r["size"], float(r["accuracy"])) for r in out], "size long, accuracy double")
