@@ -42,10 +42,10 @@ from .workspace import Workspace, ship
 
 SPAN, GRAM = 100, 24
 WIDTH = SPAN - GRAM + 1  # grams of a string
-PIECE, MARGIN = 1 << 20, 512
+PIECE, MARGIN = 1 << 19, 512
 #: Contexts of one gram that one task may sort: about 2 KB of work space each.
-HOT_CONTEXTS = 50_000
-SORT_ROWS = 20_000
+HOT_CONTEXTS = 40_000
+SORT_ROWS = 8_000
 
 ship(__name__)
 
@@ -109,11 +109,18 @@ def anchors_in(buf: np.ndarray, breaks: np.ndarray, roll: Rolling) -> tuple[np.n
     return at, h[at], sums
 
 
+def _slices(batches, rows: int):
+    """Smaller views of the batches, so that few texts are Python objects at once."""
+    for batch in batches:
+        for i in range(0, batch.num_rows, rows):
+            yield batch.slice(i, rows)
+
+
 def _pieces(batches):
     """(keys, buffer, and for each piece: its text's key, length, first byte's place
     in the text, place in the buffer, kept range in the text), about PIECE bytes at once."""
     held, size = [], 0
-    for batch in batches:
+    for batch in _slices(batches, 500):
         for key, text in zip(batch.column("okey").to_pylist(), batch.column("text").to_pylist(), strict=True):
             n = len(text)
             if n < SPAN:
@@ -155,8 +162,9 @@ def _anchor_rows(batches):
         covered, sent = order[again & ~at_head], order[~again]
         n, m = len(sent), len(covered)
         deal = np.concatenate((gram[sent], _mix(key[covered].astype(np.uint64)))).view(np.int64)
+        both = np.concatenate((sent, covered))
         yield pa.RecordBatch.from_arrays(
-            [pa.array(deal), pa.array(np.concatenate((ctx[sent].view(np.int64), np.zeros(m, np.int64)))), pa.array(key[np.concatenate((sent, covered))]), pa.array(pos[np.concatenate((sent, covered))].astype(np.int32)), pa.array(np.concatenate((np.zeros(n, bool), np.ones(m, bool))))],
+            [pa.array(deal), pa.array(np.concatenate((ctx[sent].view(np.int64), np.zeros(m, np.int64)))), pa.array(key[both]), pa.array(pos[both].astype(np.int32)), pa.array(np.concatenate((np.zeros(n, bool), np.ones(m, bool))))],
             ["gram", "ctx", "okey", "pos", "covered"],
         )
 
@@ -194,7 +202,7 @@ def _class_rows(batches):
 
 def _context_rows(batches):
     """(gram, okey, pos, left bytes, right bytes) for the wanted anchors of texts."""
-    for batch in batches:
+    for batch in _slices(batches, 500):
         out = ([], [], [], [], [])
         for key, text, spots in zip(batch.column("okey").to_pylist(), batch.column("text").to_pylist(), batch.column("spots").to_pylist(), strict=True):
             for s in spots:
@@ -212,7 +220,8 @@ def suffix_sort(mat: np.ndarray, lens: np.ndarray, seed: int = 1) -> tuple[np.nd
         roll = Rolling(100 + attempt)
         roll._grow(depth + 1)
         sums = np.zeros((m, depth + 1), np.uint64)
-        np.cumsum(roll.values[mat] * roll.powers[:depth], axis=1, out=sums[:, 1:])
+        for j in range(depth):  # column by column, so that no second table of this size is made
+            sums[:, j + 1] = sums[:, j] + roll.values[mat[:, j]] * roll.powers[j]
         flat = sums.ravel()
 
         def common(a, b, flat=flat):
@@ -362,7 +371,7 @@ def merge_covers(n: int, spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
 
 
 def _kept_rows(batches):
-    for batch in batches:
+    for batch in _slices(batches, 1000):
         n_bytes, n_removed, n_spans, sha = [], [], [], []
         for text, covers in zip(batch.column("text").to_pylist(), batch.column("covers").to_pylist(), strict=True):
             runs = merge_covers(len(text), [(c["s"], c["e"]) for c in covers or ()])
