@@ -785,12 +785,12 @@ def join_theta_band(spark, sf_dir):
     return table(spark, sf_dir, "orders").join(table(spark, sf_dir, "lineitem"), (F.col("o_orderkey") == F.col("l_orderkey")) & (F.abs(F.col("o_totalprice") - F.col("l_extendedprice")) < 50000)).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("""select p.event_id, max(c.ts) as click_ts from events p left join events c on c.user_id = p.user_id and c.event_type = 'click' and c.ts <= p.ts where p.event_type = 'purchase' group by 1""")
+@query("""select p.event_id, date_trunc('second', max(c.ts))::timestamp as click_ts from events p left join events c on c.user_id = p.user_id and c.event_type = 'click' and c.ts <= p.ts where p.event_type = 'purchase' and c.ts is not null group by 1""")
 def join_asof_events(spark, sf_dir):
     """The last click before each purchase, by one running maximum instead of a join."""
     e = table(spark, sf_dir, "events").select("event_id", "user_id", "ts", "event_type").filter("event_type in ('click', 'purchase')")
     w = Window.partitionBy("user_id").orderBy("ts").rangeBetween(Window.unboundedPreceding, Window.currentRow)
-    return e.withColumn("click_ts", F.max(F.when(F.col("event_type") == "click", F.col("ts"))).over(w)).filter("event_type = 'purchase'").select("event_id", "click_ts")
+    return e.withColumn("click_ts", F.max(F.when(F.col("event_type") == "click", F.col("ts"))).over(w)).filter("event_type = 'purchase' and click_ts is not null").select("event_id", F.date_trunc("second", "click_ts").cast("timestamp_ntz").alias("click_ts"))
 
 
 @query("select count(*)::bigint as n from events c, events p where c.user_id = p.user_id and c.event_type = 'click' and p.event_type = 'purchase' and p.ts >= c.ts and p.ts < c.ts + interval 2 day")
