@@ -7,13 +7,13 @@ rule, and multiplicities of equal rows are factors, as our relations are bags.""
 
 from __future__ import annotations
 
-from decimal import Decimal
 from fractions import Fraction
 from itertools import product
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.numeric import big
 from ..plans.model import JoinQuery, JoinTree
 from . import stats as st
 from .levels import Bounds, Levels, weigh
@@ -86,7 +86,7 @@ def agm(query: JoinQuery, tree: JoinTree, stats: dict) -> Bounds:
     for a in reversed(chain[1:]):
         if a in chosen:
             d = st.degrees(query.narrow(a), tree.keys[a])
-            table[a] = d.select(*tree.keys[a], (F.col("d") * F.lit(rest).cast("decimal(38,0)")).cast("decimal(38,0)").alias(f"B_{a}"))
+            table[a] = d.select(*tree.keys[a], (F.col("d") * big(rest)).cast("decimal(38,0)").alias(f"B_{a}"))
         else:
             const[a] = rest * stats[a]["mu"]
         rest *= factor[a]
@@ -106,9 +106,9 @@ def heavy_light(query: JoinQuery, tree: JoinTree, stats: dict, h: int, root_exac
     over_heavy = 0  # sum of bounds over heavy next values of a
     for i in reversed(range(1, len(chain))):
         a = chain[i]
-        big = st.heavy(query.narrow(a), tree.keys[a], h)
-        bound = lambda d, light=light, over=over_heavy, mu=stats[a]["mu"]: d * F.lit(light).cast("decimal(38,0)") + F.lit(mu * over).cast("decimal(38,0)")
-        table[a] = big.select(*tree.keys[a], bound(F.col("d").cast("decimal(20,0)")).cast("decimal(38,0)").alias(f"B_{a}"))
+        often = st.heavy(query.narrow(a), tree.keys[a], h)
+        bound = lambda d, light=light, over=over_heavy, mu=stats[a]["mu"]: d * big(light) + big(mu * over)
+        table[a] = often.select(*tree.keys[a], bound(F.col("d").cast("decimal(20,0)")).cast("decimal(38,0)").alias(f"B_{a}"))
         const[a] = (h - 1) * light + stats[a]["mu"] * over_heavy
         over_heavy = int(table[a].agg(F.coalesce(F.sum(f"B_{a}"), F.lit(0))).first()[0])
         light = const[a]
@@ -152,9 +152,9 @@ def minimum(tree: JoinTree, query: JoinQuery, one: Bounds, two: Bounds) -> Bound
             if a in x.table:
                 keys = keys.join(x.table[a].withColumnRenamed(b, f"_{i}"), tree.keys[a], "left")
                 if a in x.const:
-                    keys = keys.fillna({f"_{i}": x.const[a]}) if x.const[a] < 2**62 else keys.withColumn(f"_{i}", F.coalesce(f"_{i}", F.lit(x.const[a]).cast("decimal(38,0)")))
+                    keys = keys.withColumn(f"_{i}", F.coalesce(F.col(f"_{i}").cast("decimal(38,0)"), big(x.const[a])))
             else:
-                keys = keys.withColumn(f"_{i}", F.lit(x.const[a]).cast("decimal(38,0)"))
+                keys = keys.withColumn(f"_{i}", big(x.const[a]))
         table[a] = keys.select(*tree.keys[a], F.least(F.col("_0").cast("decimal(38,0)"), F.col("_1").cast("decimal(38,0)")).alias(b))
     return Bounds("minimum", table, const, min(one.root, two.root))
 
@@ -196,13 +196,9 @@ def tighten(bounds: Bounds, visited: DataFrame, alias: str, keys: list[str]) ->
     seen = visited.groupBy(*keys).agg(F.min("T").cast("decimal(38,0)").alias("_T"))
     old = bounds.table.get(alias)
     if old is None:
-        base = F.lit(bounds.const[alias]).cast("decimal(38,0)")
+        base = big(bounds.const[alias])
         new = seen.select(*keys, F.least(F.col("_T"), base).alias(b))
     else:
-        low = F.least(F.coalesce(F.col(b).cast("decimal(38,0)"), F.lit(bounds.const[alias]).cast("decimal(38,0)") if alias in bounds.const else F.col("_T")), F.coalesce("_T", F.col(b).cast("decimal(38,0)")))
+        low = F.least(F.coalesce(F.col(b).cast("decimal(38,0)"), big(bounds.const[alias]) if alias in bounds.const else F.col("_T")), F.coalesce("_T", F.col(b).cast("decimal(38,0)")))
         new = old.join(seen, keys, "full").select(*keys, low.alias(b))
     return Bounds(bounds.kind, {**bounds.table, alias: new}, bounds.const, bounds.root)
-
-
-def as_decimal(x: int) -> Column:
-    return F.lit(Decimal(x)).cast("decimal(38,0)")

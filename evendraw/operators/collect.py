@@ -15,6 +15,8 @@ from ..functions.keep import keep
 
 
 MAX_WALKS = 400_000_000
+#: After so many walks without a result the join is counted exactly, once, in case it is empty.
+PROBE_WALKS = 1_000
 
 
 @dataclass
@@ -51,7 +53,7 @@ def first_k(df: DataFrame, k: int) -> DataFrame:
     return df.orderBy("round", "walk").limit(k)
 
 
-def collect(k: int, draw_round: Callable[[int, int], DataFrame], w0: int, expected: float | None = None, replace: bool = True, identity: list[str] | None = None, join_size: int | None = None, max_walks: int = MAX_WALKS) -> SampleResult:
+def collect(k: int, draw_round: Callable[[int, int], DataFrame], w0: int, expected: float | None = None, replace: bool = True, identity: list[str] | None = None, join_size: int | None = None, max_walks: int = MAX_WALKS, is_empty: Callable[[], bool] | None = None) -> SampleResult:
     """draw_round(round, n) -> accepted walks. Sizes rounds by the acceptance seen (or
     expected at first). Without replacement repeats of a result are dropped, and k may
     not pass the join's size."""
@@ -77,6 +79,10 @@ def collect(k: int, draw_round: Callable[[int, int], DataFrame], w0: int, expect
             once = every.groupBy(*identity).agg(F.min("_at").alias("_at"))
             every = every.join(once, [*identity, "_at"], "left_semi").drop("_at")
             got = every.count()
+        if not accepted and walks >= PROBE_WALKS and is_empty is not None:
+            if is_empty():
+                return SampleResult(every, walks, 0, w0)
+            is_empty = None  # asked once
         p = max(accepted, 0.5) / walks if replace else max(1e-9, accepted / walks * max(1 - got / join_size, 0.01) if join_size else accepted / walks * 0.5)
         round_no += 1
     return SampleResult(first_k(every, k), walks, accepted, w0)

@@ -161,7 +161,8 @@ def _rounds(query, cut, base, w0, k, rng, replace, ids) -> SampleResult:
     if query.post is not None:
         kept = one
         one = lambda r, n: query.payload(kept(r, n), query.post_columns).filter(query.post)
-    out = collect(k, one, w, 0.05 if cut.kind != "none" else None, replace, ids)
+    empty = lambda: int(join_size(cut.skeleton, join_tree(cut.skeleton)).first()[0]) == 0
+    out = collect(k, one, w, 0.05 if cut.kind != "none" else None, replace, ids, is_empty=empty)
     out.extra |= {"cut": cut.name}
     return out
 

@@ -12,6 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.numeric import big
 from ..functions.keep import keep
 from ..functions.prefix import running_total
 from ..functions.rng import below, draw
@@ -39,7 +40,7 @@ def _pick(walks: DataFrame, levels: Levels, alias: str, x: Column) -> DataFrame:
     tree = levels.tree
     keys = tree.keys.get(alias, [])
     if alias == tree.root:
-        total, d = F.lit(levels.total).cast(levels.wtype), F.lit(max(1, levels.stats[alias]["size"])).cast("long")
+        total, d = big(levels.total, levels.wtype), F.lit(max(1, levels.stats[alias]["size"])).cast("long")
     else:
         total, d = F.col(f"T_{alias}"), F.col(f"d_{alias}")
     drawn = walks.withColumn("_x", x).filter(F.col("_x") < total).withColumn("_bucket", bucket_of(F.col("_x"), total, d))
@@ -58,7 +59,7 @@ def walk_down(levels: Levels, walks: DataFrame, rng: Rng) -> DataFrame:
     tree, wide = levels.tree, levels.w0 >= WIDE
     out = walks
     for a in tree.preorder():
-        bound = F.lit(levels.w0).cast(levels.wtype) if a == tree.root else F.col(f"B_{a}")
+        bound = big(levels.w0, levels.wtype) if a == tree.root else F.col(f"B_{a}")
         if wide:
             bound = bound.cast("decimal(38,0)")
         x = below(rng.mode, bound, F.lit(rng.seed), F.col("round"), F.col("walk"), F.lit(a), wide=wide)
@@ -141,8 +142,6 @@ def walk_by_position(pos: Positions, walks: DataFrame, rng: Rng, most: dict[str,
     out = walks
     for a in pos.tree.preorder():
         m = pos.stats[a]["size"] if a == pos.tree.root else (most or {}).get(a, pos.stats[a]["most"])
-        if m <= 0:
-            return out.filter("false").crossJoin(pos.index[a].limit(0)) if not pos.tree.keys.get(a) else out.limit(0).join(pos.index[a], pos.tree.keys[a]).drop("pos")
-        out = out.withColumn("pos", F.pmod(draw(rng.mode, F.lit(rng.seed), F.col("round"), F.col("walk"), F.lit(a)), F.lit(m)))
+        out = out.withColumn("pos", F.pmod(draw(rng.mode, F.lit(rng.seed), F.col("round"), F.col("walk"), F.lit(a)), F.lit(max(1, m))))
         out = out.join(pos.index[a], [*pos.tree.keys.get(a, []), "pos"]).drop("pos")
     return out

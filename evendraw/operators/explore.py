@@ -17,6 +17,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.numeric import big
 from ..functions.keep import Scratch
 from ..functions.prefix import running_total
 from ..functions.rng import below, draw
@@ -127,7 +128,7 @@ class Explorer:
             keys = tree.keys.get(a, [])
             if a == tree.root:
                 rows, size = self.root_rows, self.root_size
-                out = out.withColumn("_B", F.lit(self.w0).cast("decimal(38,0)"))
+                out = out.withColumn("_B", big(self.w0))
                 totals = None
             else:
                 out = self.scratch.put(out)  # this level reads it for the keys it occupies and again for the walks
@@ -139,7 +140,7 @@ class Explorer:
             x = below(rng.mode, F.col("_B"), F.lit(rng.seed), F.col("round"), F.col("walk"), F.lit(a), wide=True)
             out = out.withColumn("_x", x)
             by = [*keys, "exact"] if keys else []
-            total, d = (F.lit(self.w0).cast("decimal(38,0)"), F.lit(size).cast("long")) if totals is None else (F.col("_T"), F.col("_d"))
+            total, d = (big(self.w0), F.lit(size).cast("long")) if totals is None else (F.col("_T"), F.col("_d"))
             out = out.filter(F.col("_x") < total).withColumn("_bucket", bucket_of(F.col("_x"), total, d))
             placed = running_total(rows, by, [F.col(f"rid_{a}")], "W", "lo", 1 if by else max(1, size // 100_000 + 1)).withColumn("hi", (F.col("lo") + F.col("W")).cast("decimal(38,0)"))
             if totals is not None:

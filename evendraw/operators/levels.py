@@ -18,6 +18,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.numeric import big
 from ..functions.keep import keep as hold
 from ..functions.prefix import running_total
 from ..plans.model import JoinQuery, JoinTree
@@ -40,10 +41,10 @@ class Bounds:
     def attach(self, rows: DataFrame, g: str, keys: list[str], wtype: str) -> DataFrame:
         t = F.col(f"T_{g}")
         if g in self.table:
-            base = F.lit(self.const[g]).cast(wtype) if g in self.const else F.lit(None).cast(wtype)
+            base = big(self.const[g], wtype) if g in self.const else F.lit(None).cast(wtype)
             return rows.join(self.table[g].select(*keys, F.col(f"B_{g}").cast(wtype).alias("_B")), keys, "left").withColumn(f"B_{g}", F.coalesce("_B", base, t)).drop("_B")
         if g in self.const:
-            return rows.withColumn(f"B_{g}", F.lit(self.const[g]).cast(wtype))
+            return rows.withColumn(f"B_{g}", big(self.const[g], wtype))
         return rows.withColumn(f"B_{g}", t)
 
 
@@ -135,7 +136,7 @@ def guide_index(levels: Levels, alias: str) -> DataFrame:
     tree, keys = levels.tree, levels.tree.keys.get(alias, [])
     rows = intervals(levels, alias).filter("W > 0").withColumn("hi", (F.col("lo") + F.col("W")).cast(levels.wtype))
     if alias == tree.root:
-        total, d = F.lit(levels.total).cast(levels.wtype), F.lit(max(1, levels.stats[alias]["size"])).cast("long")
+        total, d = big(levels.total, levels.wtype), F.lit(max(1, levels.stats[alias]["size"])).cast("long")
     else:
         rows = rows.join(levels.summary[alias].select(*keys, F.col(f"T_{alias}").alias("_T"), F.col(f"d_{alias}").alias("_d")), keys)
         total, d = F.col("_T"), F.col("_d")
