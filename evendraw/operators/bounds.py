@@ -109,7 +109,7 @@ def heavy_light(query: JoinQuery, tree: JoinTree, stats: dict, h: int, root_exac
         often = st.heavy(query.narrow(a), tree.keys[a], h)
         bound = lambda d, light=light, over=over_heavy, mu=stats[a]["mu"]: d * big(light) + big(mu * over)
         table[a] = often.select(*tree.keys[a], bound(F.col("d").cast("decimal(20,0)")).cast("decimal(38,0)").alias(f"B_{a}"))
-        const[a] = (h - 1) * light + stats[a]["mu"] * over_heavy
+        const[a] = min(h - 1, stats[a]["most"]) * light + stats[a]["mu"] * over_heavy
         over_heavy = int(table[a].agg(F.coalesce(F.sum(f"B_{a}"), F.lit(0))).first()[0])
         light = const[a]
     first = chain[0]
