@@ -100,6 +100,8 @@ def exact_groups(docs: DataFrame, **kw) -> DataFrame:
     """One row per row of docs: doc_id, keep_id, group_size, kept, text_sha256."""
     named = identities(docs, **kw)
     groups = named.groupBy("level", "name").agg(F.max(F.struct(F.col("doc_id"), F.col("rid"))).alias("top"), F.count(F.lit(1)).alias("group_size"))
+    # written first, so that the join's sides are plain exchanges and a large group's rows can be split
+    groups = Workspace(docs.sparkSession).put("groups", groups)
     return named.join(groups, ["level", "name"]).select(
         "doc_id",
         F.col("top.doc_id").alias("keep_id"),
