@@ -29,7 +29,6 @@ from .textcols import word_count
 from .workspace import Workspace
 
 MAX_EPOCHS = 3
-CHUNK_ROWS = 50_000
 
 
 def default_weights(rank: Column) -> Column:
@@ -90,7 +89,7 @@ def mixed(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", sourc
     )
     sources = ws.put("sources", sized.groupBy("skey", "source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("rows")))
     most = sources.agg(F.max("rows")).first()[0] or 1
-    digits = max(1, math.ceil(math.log(max(1, most / CHUNK_ROWS), 16)) + 1)
+    digits = max(1, math.ceil(math.log(max(1, most), 16) / 2))  # about as many chunks as rows in each
     sized = sized.withColumn("chunk", F.substring("okey", 1, digits))
     in_order = Window.partitionBy("skey").orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)
     chunks = sized.groupBy("skey", "chunk").agg(F.sum("size").alias("words")).select("skey", "chunk", F.coalesce(F.sum("words").over(in_order), F.lit(0)).alias("offset"))
