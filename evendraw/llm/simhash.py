@@ -15,10 +15,20 @@ has at most 65 nodes around it, and each node links to the least of them. Both w
 are exact, and the work follows the number of nodes, not of pairs. Components come
 from alternating star contractions over written edge tables.
 
+``near_groups`` links by fingerprints alone. ``similar_groups`` goes on to texts whose
+word shingles have a Jaccard similarity of 0.8 or more, most of which differ in more
+bits: tables that cover ``WIDE_RADIUS`` give candidates, exact shingle sets decide.
+Of a component found before, one node for each of ``DELEGATES`` hash classes enters
+the tables, and in a bucket each node meets the ``NEIGHBOURS`` next ones in order of
+fingerprints: all of them, unless more components than that fall into one bucket. So
+a group of any size costs bounded work, and what is linked is similar without fail;
+what may be missed is a pair beyond the radius, which only some tables catch.
+
 Cases: null and empty texts, and texts of blanks only, have fingerprint zero and
 are linked like any other; repeated rows and ids are separate rows; a component
 without any id gets null; an empty table gives an empty result; extra columns are
-ignored. Only radius 2 is built, as the centre rule needs it.
+ignored. ``links`` has radius 2 only, as the centre rule needs it. Rows with null
+ids, and ids that repeat, get no further links from ``similar_groups``.
 """
 
 from __future__ import annotations
@@ -38,20 +48,30 @@ RADIUS = 2
 PAIR_BUCKET = 16
 SEED = 42
 
+#: The wide search: five-word shingles, their least similarity, and the tables.
+SIMILAR_WORDS, SIMILARITY = 5, 0.8
+WIDE_RADIUS, WIDEST_BITS = 6, 16
+DELEGATES, NEIGHBOURS = 64, 16
+
 ship(__name__)
 
 
-def fingerprint(text: bytes, k: int = SHINGLE_WORDS) -> int:
-    """Unsigned 64-bit fingerprint of a UTF-8 text."""
+def shingle_hashes(text: bytes, k: int, digest, dtype) -> np.ndarray:
+    """A hash of each shingle of k words; fewer words are one shingle."""
     words = text.lower().split()  # bytes: A-Z only, and exactly the blanks 0x09-0x0D and 0x20
     if not words:
-        return 0
+        return np.zeros(0, dtype)
     flat = b" ".join(words)
     ends = list(accumulate(map(len, words), lambda a, n: a + n + 1))
     n = max(1, len(words) - k + 1)
     starts, stops = [0, *[e + 1 for e in ends[: n - 1]]], ends[-n:]
-    digest = xxhash.xxh64_intdigest
-    hashes = np.fromiter(map(digest, map(flat.__getitem__, map(slice, starts, stops)), repeat(SEED)), np.uint64, n)
+    return np.fromiter(map(digest, map(flat.__getitem__, map(slice, starts, stops)), repeat(SEED)), dtype, n)
+
+
+def fingerprint(text: bytes, k: int = SHINGLE_WORDS) -> int:
+    """Unsigned 64-bit fingerprint of a UTF-8 text."""
+    hashes = shingle_hashes(text, k, xxhash.xxh64_intdigest, np.uint64)
+    n = len(hashes)
     ones = np.zeros(64, np.int64)
     for i in range(0, n, 255):  # byte sums stay below 256
         bits = np.unpackbits(hashes[i : i + 255].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
@@ -67,12 +87,16 @@ def _fingerprints(batches):
 
 
 def masks(radius: int = RADIUS, bits: int = 64) -> list[int]:
-    """The covering tables' masks, as signed 64-bit integers."""
-    size = 2 ** (radius + 1) - 1
+    """The covering tables' masks, as signed 64-bit integers. Where there are vectors
+    enough, all positions get one of those outside one hyperplane: then every table
+    keeps half of the bits (the one that would keep all is left out, as no two
+    different fingerprints meet there)."""
+    size, apart = 2 ** (radius + 1) - 1, 2**radius >= bits
     out = []
     for v in range(1, size + 1):
-        m = sum(1 << i for i in range(bits) if bin((1 + i % size) & v).count("1") % 2)
-        out.append(m - (1 << 64) if m >> 63 else m)
+        m = sum(1 << i for i in range(bits) if bin((2**radius + i if apart else 1 + i % size) & v).count("1") % 2)
+        if m != (1 << bits) - 1:
+            out.append(m - (1 << 64) if m >> 63 else m)
     return out
 
 
@@ -127,18 +151,102 @@ def components(edges: DataFrame, ws: Workspace | None = None, max_rounds: int =
     return cur.groupBy("a").agg(F.min("b").alias("root")).select(F.col("a").alias("node"), "root")
 
 
-def near_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """One row per row of docs: doc_id, fp (long), component_id (least doc_id of the
-    component)."""
-    ws = Workspace(docs.sparkSession)
+def _rooted(docs: DataFrame, text_col: str, id_col: str, ws: Workspace) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, fp) of each row, and (fp, low, root) of each fingerprint."""
     fps = ws.put("fps", docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(_fingerprints, "doc_id long, fp long"))
     nodes = ws.put("nodes", fps.groupBy("fp").agg(F.min("doc_id").alias("low")))
     found = ws.put("roots", components(ws.put("links", links(nodes, ws=ws)), ws))
-    rooted = nodes.join(found, nodes.fp == found.node, "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
+    return fps, nodes.join(found, nodes.fp == found.node, "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
+
+
+def _grouped(fps: DataFrame, rooted: DataFrame, ws: Workspace) -> DataFrame:
     lows = rooted.groupBy("root").agg(F.min("low").alias("component_id"))
     named = ws.put("named", rooted.join(lows, "root").select("fp", "component_id"))
     return fps.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
+def near_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
+    """One row per row of docs: doc_id, fp (long), component_id (least doc_id of the
+    component)."""
+    ws = Workspace(docs.sparkSession)
+    return _grouped(*_rooted(docs, text_col, id_col, ws), ws)
+
+
+def _table_rows(radius: int):
+    """Fingerprints -> a row for each table of the radius: a name of the bucket, fp."""
+    each = np.array(masks(radius), np.int64).view(np.uint64)
+    names = np.arange(1, len(each) + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+
+    def rows(batches):
+        for batch in batches:
+            for at in range(0, batch.num_rows, 1000):
+                fp = batch.column("fp").slice(at, 1000).to_numpy().view(np.uint64)
+                x = (fp[:, None] & each) ^ names  # odd multiples: tables differ, and the mix is one to one
+                x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+                x ^= x >> np.uint64(29)
+                yield pa.RecordBatch.from_arrays([pa.array(x.ravel().view(np.int64)), pa.array(np.repeat(fp, len(each)).view(np.int64))], ["bucket", "fp"])
+
+    return rows
+
+
+def _neighbour_rows(batches):
+    """Rows in order of (bucket, fp) -> pairs of a bucket that are close enough."""
+    bucket, fp = np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    for batch in batches:
+        old = len(bucket)
+        bucket = np.concatenate((bucket, batch.column("bucket").to_numpy()))
+        fp = np.concatenate((fp, batch.column("fp").to_numpy().view(np.uint64)))
+        a, b = [], []
+        for step in range(1, min(NEIGHBOURS, len(bucket) - 1) + 1):
+            later = np.arange(max(step, old), len(bucket))  # pairs whose second row is new
+            same = later[bucket[later] == bucket[later - step]]
+            if not len(same):
+                break
+            close = same[np.bitwise_count(fp[same] ^ fp[same - step]) <= WIDEST_BITS]
+            a.append(fp[close - step])
+            b.append(fp[close])
+        if a:
+            pairs = np.unique(np.stack((np.concatenate(a).view(np.int64), np.concatenate(b).view(np.int64)), 1), axis=0)
+            yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0].copy()), pa.array(pairs[:, 1].copy())], ["fa", "fb"])
+        bucket, fp = bucket[-NEIGHBOURS:], fp[-NEIGHBOURS:]
+
+
+def _shingle_sets(words: int):
+    def rows(batches):
+        for batch in batches:
+            texts = batch.column("text").cast(pa.binary()).to_pylist()
+            sets = [np.unique(shingle_hashes(t or b"", words, xxhash.xxh32_intdigest, np.uint32)).view(np.int32) for t in texts]
+            yield pa.RecordBatch.from_arrays([batch.column("k"), pa.array(sets, pa.list_(pa.int32()))], ["k", "s"])
+
+    return rows
+
+
+def similar_pairs(docs: DataFrame, rooted: DataFrame, ws: Workspace, text_col: str, id_col: str, words: int, similarity: float, radius: int) -> DataFrame:
+    """(a, b): roots of components that hold similar texts."""
+    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    sent = rooted.groupBy("root", F.pmod(F.xxhash64("fp"), F.lit(DELEGATES)).alias("c")).agg(F.min("fp").alias("fp")).select("fp")
+    near = sent.mapInArrow(_table_rows(radius), "bucket long, fp long").repartition(parts, "bucket").sortWithinPartitions("bucket", "fp").mapInArrow(_neighbour_rows, "fa long, fb long").distinct()
+    side = lambda x: rooted.filter("low is not null").select(F.col("fp").alias(f"f{x}"), F.col("low").alias(f"k{x}"), F.col("root").alias(f"r{x}"))
+    pairs = ws.put("pairs", near.join(side("a"), "fa").join(side("b"), "fb").filter("ra <> rb").select("ka", "kb", "ra", "rb"))
+    wanted = ws.put("wanted", pairs.select(F.explode(F.array("ka", "kb")).alias("k")).distinct())
+    texts = docs.select(F.col(id_col).cast("long").alias("k"), F.col(text_col).alias("text")).join(wanted, "k")
+    sets = ws.put("sets", texts.mapInArrow(_shingle_sets(words), "k long, s array<int>"))
+    of = lambda x: sets.select(F.col("k").alias(f"k{x}"), F.col("s").alias(f"s{x}"))
+    both = pairs.join(of("a"), "ka").join(of("b"), "kb")
+    shared = both.withColumn("i", F.size(F.array_intersect("sa", "sb")))
+    return shared.filter((F.col("i") > 0) & (F.col("i") >= similarity * (F.size("sa") + F.size("sb") - F.col("i")))).select(F.col("ra").alias("a"), F.col("rb").alias("b")).distinct()
+
+
+def similar_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", words: int = SIMILAR_WORDS, similarity: float = SIMILARITY, radius: int = WIDE_RADIUS) -> DataFrame:
+    """As ``near_groups``, with texts of the given similarity linked as well."""
+    ws = Workspace(docs.sparkSession)
+    fps, rooted = _rooted(docs, text_col, id_col, ws)
+    rooted = ws.put("rooted", rooted)
+    wide = Workspace(docs.sparkSession)
+    more = wide.put("more", similar_pairs(docs, rooted, ws, text_col, id_col, words, similarity, radius))
+    top = wide.put("top", components(more, wide).select(F.col("node").alias("root"), F.col("root").alias("top")))
+    return _grouped(fps, rooted.join(top, "root", "left").select("fp", "low", F.coalesce("top", "root").alias("root")), ws)
+
+
 def hex_fingerprint(fp) -> object:
     return F.lower(F.lpad(F.hex(fp), 16, "0"))

@@ -45,10 +45,11 @@ def exact(docs: DataFrame) -> DataFrame:
 
 
 def near(docs: DataFrame) -> DataFrame:
-    """Keeps the document with the smallest id of each group of near duplicates."""
+    """Keeps the document with the smallest id of each group of near duplicates: texts
+    with close fingerprints, or with five-word shingles of similarity 0.8 or more."""
     ws = Workspace(docs.sparkSession)
     rows = keyed(docs, ws)
-    return without(rows, simhash.near_groups(rows, id_col=KEY).filter("doc_id <> component_id").select("doc_id"), ws, docs.columns)
+    return without(rows, simhash.similar_groups(rows, id_col=KEY).filter("doc_id <> component_id").select("doc_id"), ws, docs.columns)
 
 
 def clean_of_benchmark(docs: DataFrame, benchmark: DataFrame) -> DataFrame:

@@ -373,11 +373,61 @@ def bench(spark):
     return spark.read.parquet(f"{SF}/benchmark.parquet")
 
 
+def test_wide_masks():
+    """Six differing bits always leave a table in which a pair meets; tables keep half of the bits."""
+    m = [v & (2**64 - 1) for v in simhash.masks(6)]
+    assert len(m) == 126 and {bin(v).count("1") for v in m} == {32}
+    x = 1
+    for _ in range(2000):
+        diff = 0
+        for _ in range(6):
+            x = x * 6364136223846793005 + 1442695040888963407 & 2**64 - 1
+            diff |= 1 << (x >> 58)
+        assert any(not v & diff for v in m)
+
+
+def test_similar_groups(spark):
+    """Edited copies in groups from 2 to 120: nothing dissimilar is linked, and no
+    similar pair within the radius is missed."""
+    texts, n = {}, 0
+    for g, size in enumerate([2, 3, 5, 8, 13, 120, 2, 2, 1, 1]):
+        base = prose(1000 + g, 150 + 40 * g).split()
+        for c in range(size):
+            w = list(base)
+            for e in range(c % 5):
+                w[(c * 37 + e * 61) % len(w)] = f"edit{g}x{c}x{e}"
+            texts[n] = " ".join(w)
+            n += 1
+    texts[n], texts[n + 1], texts[n + 2] = "", None, "two words"
+    fps = {d: simple_fingerprint(t) for d, t in texts.items()}
+    words = {d: lower_az(t).split() for d, t in texts.items()}
+    sets = {d: {" ".join(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set() for d, w in words.items()}
+
+    def groups(linked):
+        root = {d: d for d in texts}
+        for a in texts:
+            for b in range(a):
+                if root[a] != root[b] and linked(a, b):
+                    old, new = max(root[a], root[b]), min(root[a], root[b])
+                    root = {d: new if r == old else r for d, r in root.items()}
+        return root
+
+    bits = lambda a, b: bin(fps[a] ^ fps[b]).count("1")
+    alike = lambda a, b: len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]) > 0
+    most = groups(lambda a, b: bits(a, b) <= 2 or alike(a, b))
+    least = groups(lambda a, b: bits(a, b) <= 2 or bits(a, b) <= 6 and alike(a, b))
+    got = {d: r["component_id"] for d, r in by_id(simhash.similar_groups(spark.createDataFrame(list(texts.items()), "doc_id long, text string"))).items()}
+    assert all(most[d] == most[r] for d, r in got.items())
+    assert all(got[d] == got[r] for d, r in least.items())
+    assert len(set(least.values())) < 30 and len(set(groups(lambda a, b: bits(a, b) <= 2).values())) > len(set(got.values()))
+
+
 def every(bench, tok_path):
     yield lambda d: decontaminate.contamination(d, bench)
     yield exact_dedup.exact_groups
     yield mixing.mixed
     yield simhash.near_groups
+    yield simhash.similar_groups
     yield lambda d: token_counts.token_counts(d, tok_path)
     yield secrets.digest
     yield pii.digest
@@ -403,7 +453,7 @@ def test_stages(spark, docs, empty, repeated, bench):
     left = {r.doc_id for r in stages.exact(docs).collect()}
     assert left == {r.doc_id for r in exact_dedup.exact_groups(docs).filter("kept").collect()}
     near = {r.doc_id for r in stages.near(docs).collect()}
-    assert near == {r.component_id for r in simhash.near_groups(docs).collect()}
+    assert near == {r.component_id for r in simhash.similar_groups(docs).collect()}
     assert stages.exact(repeated).count() == 3
     for stage in (stages.by_language, stages.exact, stages.near, lambda d: stages.clean_of_benchmark(d, bench), stages.mix):
         assert stage(empty).count() == 0
