@@ -20,9 +20,10 @@ word shingles have a Jaccard similarity of 0.8 or more, most of which differ in
 bits: tables that cover ``WIDE_RADIUS`` give candidates, exact shingle sets decide.
 Of a component found before, one node for each of ``DELEGATES`` hash classes enters
 the tables, and in a bucket each node meets the ``NEIGHBOURS`` next ones in order of
-fingerprints: all of them, unless more components than that fall into one bucket. So
-a group of any size costs bounded work, and what is linked is similar without fail;
-what may be missed is a pair beyond the radius, which only some tables catch.
+fingerprints. So a group of any size costs bounded work, and each link added here is
+of similar texts. It is no complete search: it may miss pairs beyond the radius,
+which only some tables catch, pairs of nodes that are no delegates, and pairs further
+apart in a bucket than the neighbours.
 
 Cases: null and empty texts, and texts of blanks only, have fingerprint zero and
 are linked like any other; repeated rows and ids are separate rows; a component
