@@ -15,21 +15,23 @@ has at most 65 nodes around it, and each node links to the least of them. Both w
 are exact, and the work follows the number of nodes, not of pairs. Components come
 from alternating star contractions over written edge tables.
 
-``near_groups`` links by fingerprints alone. ``similar_groups`` goes on to texts whose
-word shingles have a Jaccard similarity of 0.8 or more, most of which differ in more
-bits: tables that cover ``WIDE_RADIUS`` give candidates, exact shingle sets decide.
-Of a component found before, one node for each of ``DELEGATES`` hash classes enters
-the tables, and in a bucket each node meets the ``NEIGHBOURS`` next ones in order of
-fingerprints. So a group of any size costs bounded work, and each link added here is
-of similar texts. It is no complete search: it may miss pairs beyond the radius,
-which only some tables catch, pairs of nodes that are no delegates, and pairs further
-apart in a bucket than the neighbours.
+``near_groups`` links by fingerprints alone. ``similar_groups`` links all texts whose
+sets of five-word shingles have a Jaccard similarity of 0.8 or more as well, by an exact
+join of sets; no candidate is capped. Texts with equal sets are one class. A set's
+shingles are put in a fixed order, common ones last, and its first n - ceil(0.8 n) + 1
+go to lists, one a shingle: two similar sets meet in the list of the first shingle they
+share. In a list, pairs of different components whose lengths and places allow the
+similarity are candidates; whole sets decide. A first round tries neighbours only, so
+that a family of near copies becomes one component before the second tries all pairs of
+different components. The order comes from counts in a sample of ``ORDER_DOCS`` texts;
+it decides the work, not the result. A shingle expected in more than ``LIST_ROWS``
+texts gets a list for each pair of blocks of them.
 
 Cases: null and empty texts, and texts of blanks only, have fingerprint zero and
 are linked like any other; repeated rows and ids are separate rows; a component
 without any id gets null; an empty table gives an empty result; extra columns are
-ignored. ``links`` has radius 2 only, as the centre rule needs it. Rows with null
-ids, and ids that repeat, get no further links from ``similar_groups``.
+ignored. ``links`` has radius 2 only, as the centre rule needs it. Shingles are
+64-bit hashes, classes 128-bit hashes of the sets.
 """
 
 from __future__ import annotations
@@ -49,10 +51,14 @@ RADIUS = 2
 PAIR_BUCKET = 16
 SEED = 42
 
-#: The wide search: five-word shingles, their least similarity, and the tables.
+#: The join of sets: words of a shingle, least similarity, texts that give the order,
+#: common shingles kept of them, rows of a list before it is dealt to blocks.
 SIMILAR_WORDS, SIMILARITY = 5, 0.8
-WIDE_RADIUS, WIDEST_BITS = 6, 16
-DELEGATES, NEIGHBOURS = 64, 16
+ORDER_DOCS, ORDER_SHINGLES = 40_000, 500_000
+LIST_ROWS = 4096
+PAIRS_AT_ONCE = 1 << 20
+WANTED_BITS = 1 << 22
+SLACK = 1e-9
 
 ship(__name__)
 
@@ -152,9 +158,11 @@ def components(edges: DataFrame, ws: Workspace | None = None, max_rounds: int =
     return cur.groupBy("a").agg(F.min("b").alias("root")).select(F.col("a").alias("node"), "root")
 
 
-def _rooted(docs: DataFrame, text_col: str, id_col: str, ws: Workspace) -> tuple[DataFrame, DataFrame]:
-    """(doc_id, fp) of each row, and (fp, low, root) of each fingerprint."""
-    fps = ws.put("fps", docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(_fingerprints, "doc_id long, fp long"))
+def _rooted(docs: DataFrame, text_col: str, id_col: str, ws: Workspace, words: int = 0) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, fp) of each row, with its class c if shingles of so many words are asked
+    for, and (fp, low, root) of each fingerprint."""
+    rows, schema = (_classed(words), "doc_id long, fp long, c binary") if words else (_fingerprints, "doc_id long, fp long")
+    fps = ws.put("fps", docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(rows, schema))
     nodes = ws.put("nodes", fps.groupBy("fp").agg(F.min("doc_id").alias("low")))
     found = ws.put("roots", components(ws.put("links", links(nodes, ws=ws)), ws))
     return fps, nodes.join(found, nodes.fp == found.node, "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
@@ -173,80 +181,244 @@ def near_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id")
     return _grouped(*_rooted(docs, text_col, id_col, ws), ws)
 
 
-def _table_rows(radius: int):
-    """Fingerprints -> a row for each table of the radius: a name of the bucket, fp."""
-    each = np.array(masks(radius), np.int64).view(np.uint64)
-    names = np.arange(1, len(each) + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+def shingle_set(text: bytes, words: int) -> np.ndarray:
+    return np.unique(shingle_hashes(text, words, xxhash.xxh3_64_intdigest, np.uint64))
+
+
+def _sets(batch, words: int) -> tuple[list[np.ndarray], pa.Array]:
+    """The texts' sets, and their classes."""
+    sets = [shingle_set(t or b"", words) for t in batch.column("text").cast(pa.binary()).to_pylist()]
+    return sets, pa.array([xxhash.xxh3_128_digest(s.tobytes()) for s in sets], pa.binary())
+
+
+def _classed(words: int):
+    def rows(batches):
+        for batch in batches:
+            for found in _fingerprints([batch]):
+                yield found.append_column("c", _sets(batch, words)[1])
+
+    return rows
+
+
+def _counted(words: int):
+    """Texts -> shingles and in how many texts of the batch they are."""
+
+    def rows(batches):
+        for batch in batches:
+            sets = _sets(batch, words)[0]
+            x, n = np.unique(np.concatenate(sets) if sets else np.zeros(0, np.uint64), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)), pa.array(n.astype(np.int64))], ["x", "n"])
+
+    return rows
+
+
+def shingle_order(texts: DataFrame, rows: int, words: int) -> tuple[np.ndarray, np.ndarray, float]:
+    """(shingles in order of their hashes, texts of the sample they are in, the sample's
+    share): the commonest ones of a sample; all others rank below them."""
+    share = min(1.0, ORDER_DOCS / max(1, rows))
+    sample = texts.filter(F.pmod(F.xxhash64("text"), F.lit(1_000_000)) < share * 1_000_000)
+    seen = sample.mapInArrow(_counted(words), "x long, n long").groupBy("x").agg(F.sum("n").alias("n")).filter("n > 2").orderBy(F.desc("n"), "x").limit(ORDER_SHINGLES).toArrow()
+    x, n = seen.column("x").to_numpy().view(np.uint64), seen.column("n").to_numpy()
+    at = np.argsort(x)
+    return x[at], n[at], share
+
+
+def _mix(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    x = (x ^ (y * np.uint64(0x9E3779B97F4A7C15))) * np.uint64(0xBF58476D1CE4E5B9)
+    return x ^ (x >> np.uint64(29))
+
+
+def _listed(sent, words: int, similarity: float):
+    """Texts -> a row for each list the text's set enters: the list, the class, the set's
+    size, how many of its shingles come from here on, and the side in a list of two
+    blocks (2: one block)."""
 
     def rows(batches):
+        common, often, share = sent.value
         for batch in batches:
-            for at in range(0, batch.num_rows, 1000):
-                fp = batch.column("fp").slice(at, 1000).to_numpy().view(np.uint64)
-                x = (fp[:, None] & each) ^ names  # odd multiples: tables differ, and the mix is one to one
-                x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
-                x ^= x >> np.uint64(29)
-                yield pa.RecordBatch.from_arrays([pa.array(x.ravel().view(np.int64)), pa.array(np.repeat(fp, len(each)).view(np.int64))], ["bucket", "fp"])
+            sets, classes = _sets(batch, words)
+            n = np.array([len(s) for s in sets], np.int64)
+            if not n.sum():
+                continue
+            x, doc = np.concatenate(sets), np.repeat(np.arange(len(sets)), n)
+            freq = np.zeros(len(x), np.int64)
+            if len(common):
+                at = np.minimum(np.searchsorted(common, x), len(common) - 1)
+                freq = np.where(common[at] == x, often[at], 0)
+            by = np.lexsort((x, freq, doc))
+            place = np.arange(len(x)) - np.repeat(np.cumsum(n) - n, n)
+            head = place < (n - np.ceil(similarity * n - SLACK).astype(np.int64) + 1)[doc]
+            by, doc, place = by[head], doc[head], place[head]
+            x, blocks = x[by], np.maximum(1, np.ceil(freq[by] / share / LIST_ROWS).astype(np.int64))
+            own = np.array([xxhash.xxh3_64_intdigest(c) for c in classes.to_pylist()], np.uint64)
+            mine = (own[doc] % blocks.astype(np.uint64)).astype(np.int64)
+            other = np.arange(blocks.sum()) - np.repeat(np.cumsum(blocks) - blocks, blocks)
+            x, doc, place, mine = (np.repeat(v, blocks) for v in (x, doc, place, mine))
+            name = _mix(_mix(x, np.minimum(mine, other).astype(np.uint64)), np.maximum(mine, other).astype(np.uint64))
+            side = np.where(mine == other, 2, mine > other)
+            for i in range(0, len(x), 100_000):
+                cut = slice(i, i + 100_000)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(name[cut].view(np.int64)), classes.take(pa.array(doc[cut])), pa.array(n[doc[cut]]), pa.array((n[doc] - place)[cut]), pa.array(side[cut].astype(np.int32))],
+                    ["list", "c", "n", "rest", "side"],
+                )
 
     return rows
 
 
-def _neighbour_rows(batches):
-    """Rows in order of (bucket, fp) -> pairs of a bucket that are close enough."""
-    bucket, fp = np.zeros(0, np.int64), np.zeros(0, np.uint64)
+def _whole_lists(batches):
+    """Rows sorted by list -> tables that hold each list whole."""
+    held = []
     for batch in batches:
-        old = len(bucket)
-        bucket = np.concatenate((bucket, batch.column("bucket").to_numpy()))
-        fp = np.concatenate((fp, batch.column("fp").to_numpy().view(np.uint64)))
-        a, b = [], []
-        for step in range(1, min(NEIGHBOURS, len(bucket) - 1) + 1):
-            later = np.arange(max(step, old), len(bucket))  # pairs whose second row is new
-            same = later[bucket[later] == bucket[later - step]]
-            if not len(same):
-                break
-            close = same[np.bitwise_count(fp[same] ^ fp[same - step]) <= WIDEST_BITS]
-            a.append(fp[close - step])
-            b.append(fp[close])
-        if a:
-            pairs = np.unique(np.stack((np.concatenate(a).view(np.int64), np.concatenate(b).view(np.int64)), 1), axis=0)
-            yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0].copy()), pa.array(pairs[:, 1].copy())], ["fa", "fb"])
-        bucket, fp = bucket[-NEIGHBOURS:], fp[-NEIGHBOURS:]
-
-
-def _shingle_sets(words: int):
+        if not batch.num_rows:
+            continue
+        x = batch.column("list").to_numpy()
+        others = np.flatnonzero(x != x[-1])
+        last = int(others[-1]) + 1 if len(others) else 0  # where the last list begins
+        if last:
+            held.append(batch.slice(0, last))
+        elif held and held[-1].column("list")[-1].as_py() == x[0]:  # it goes on
+            held.append(batch)
+            continue
+        if held:
+            yield pa.Table.from_batches(held)
+        held = [batch.slice(last)]
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def _coded(c: pa.ChunkedArray) -> tuple[np.ndarray, pa.Array]:
+    """Numbers for the classes, and the classes."""
+    coded = pa.concat_arrays(c.chunks).dictionary_encode()
+    return coded.indices.to_numpy().astype(np.int64), coded.dictionary
+
+
+def _runs(*keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For each row of sorted keys the number of its run, and each run's end."""
+    new = np.zeros(len(keys[0]), bool)
+    for k in keys:
+        new[1:] |= k[1:] != k[:-1]
+    return np.cumsum(new), np.append(np.flatnonzero(new), len(new))
+
+
+def _shared_lists(batches):
+    """One row a class of each list; lists of one class are dropped."""
+    for t in _whole_lists(batches):
+        x, code = t.column("list").to_numpy(), _coded(t.column("c"))[0]
+        at = np.lexsort((code, x))
+        run, end = _runs(x[at], code[at])
+        at = at[np.concatenate(([0], end[:-1]))]
+        run, end = _runs(x[at])
+        alone = np.diff(end, prepend=0) < 2
+        yield from t.take(pa.array(at[~alone[run]])).to_batches(max_chunksize=100_000)
+
+
+def _candidates(similarity: float, every: bool):
+    """Lists -> pairs of classes that may be similar, of different components: all of
+    them, or only neighbours in order of size."""
+
+    def rows(batches):
+        for t in _whole_lists(batches):
+            x, r, n, rest, side = (t.column(c).to_numpy() for c in ("list", "r", "n", "rest", "side"))
+            at = np.lexsort((r, x) if every else (n, x))
+            x, r, n, rest, side = (v[at] for v in (x, r, n, rest, side))
+            code, names = _coded(t.column("c"))
+            code = code[at]
+            run, end = _runs(x)
+            stop = end[run]
+            if every:
+                own, owns = _runs(x, r)
+                first = owns[own]  # rows of the own component are skipped, not compared
+            else:
+                first = np.arange(1, len(x) + 1)
+                stop = np.minimum(stop, first + 1)
+            many = np.maximum(stop - first, 0)
+            upto = np.cumsum(many)
+            i = 0
+            while i < len(x):
+                j = max(i + 1, int(np.searchsorted(upto, (upto[i - 1] if i else 0) + PAIRS_AT_ONCE, "right")))
+                a = np.repeat(np.arange(i, j), many[i:j])
+                b = np.arange(len(a)) - np.repeat(np.cumsum(many[i:j]) - many[i:j], many[i:j]) + first[a]
+                i = j
+                na, nb = n[a], n[b]
+                ok = (r[a] != r[b]) & ((side[a] == 2) | (side[a] != side[b])) & (np.minimum(na, nb) >= similarity * np.maximum(na, nb) - SLACK)
+                ok &= np.minimum(rest[a], rest[b]) >= similarity / (1 + similarity) * (na + nb) - SLACK
+                a, b = a[ok], b[ok]
+                if not len(a):
+                    continue
+                a, b = np.where(r[a] < r[b], a, b), np.where(r[a] < r[b], b, a)
+                _, one = np.unique(code[a] * len(names) + code[b], return_index=True)
+                a, b = a[one], b[one]
+                yield pa.RecordBatch.from_arrays([names.take(pa.array(code[a])), names.take(pa.array(code[b])), pa.array(r[a]), pa.array(r[b])], ["ca", "cb", "ra", "rb"])
+
+    return rows
+
+
+def _wanted_sets(sent, words: int):
+    """Texts -> classes and sets, of the wanted classes and few others."""
+
     def rows(batches):
         for batch in batches:
-            texts = batch.column("text").cast(pa.binary()).to_pylist()
-            sets = [np.unique(shingle_hashes(t or b"", words, xxhash.xxh32_intdigest, np.uint32)).view(np.int32) for t in texts]
-            yield pa.RecordBatch.from_arrays([batch.column("k"), pa.array(sets, pa.list_(pa.int32()))], ["k", "s"])
+            sets, classes = _sets(batch, words)
+            keep = [i for i, c in enumerate(classes.to_pylist()) if sent.value[xxhash.xxh3_64_intdigest(c) % WANTED_BITS]]
+            yield pa.RecordBatch.from_arrays([classes.take(pa.array(keep, pa.int64())), pa.array([sets[i].view(np.int64) for i in keep], pa.list_(pa.int64()))], ["c", "s"])
 
     return rows
 
 
-def similar_pairs(docs: DataFrame, rooted: DataFrame, ws: Workspace, text_col: str, id_col: str, words: int, similarity: float, radius: int) -> DataFrame:
-    """(a, b): roots of components that hold similar texts."""
-    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    sent = rooted.groupBy("root", F.pmod(F.xxhash64("fp"), F.lit(DELEGATES)).alias("c")).agg(F.min("fp").alias("fp")).select("fp")
-    near = sent.mapInArrow(_table_rows(radius), "bucket long, fp long").repartition(parts, "bucket").sortWithinPartitions("bucket", "fp").mapInArrow(_neighbour_rows, "fa long, fb long").distinct()
-    side = lambda x: rooted.filter("low is not null").select(F.col("fp").alias(f"f{x}"), F.col("low").alias(f"k{x}"), F.col("root").alias(f"r{x}"))
-    pairs = ws.put("pairs", near.join(side("a"), "fa").join(side("b"), "fb").filter("ra <> rb").select("ka", "kb", "ra", "rb"))
-    wanted = ws.put("wanted", pairs.select(F.explode(F.array("ka", "kb")).alias("k")).distinct())
-    texts = docs.select(F.col(id_col).cast("long").alias("k"), F.col(text_col).alias("text")).join(wanted, "k")
-    sets = ws.put("sets", texts.mapInArrow(_shingle_sets(words), "k long, s array<int>"))
-    of = lambda x: sets.select(F.col("k").alias(f"k{x}"), F.col("s").alias(f"s{x}"))
-    both = pairs.join(of("a"), "ka").join(of("b"), "kb")
-    shared = both.withColumn("i", F.size(F.array_intersect("sa", "sb")))
+def _places(batches):
+    for batch in batches:
+        yield pa.RecordBatch.from_arrays([pa.array(np.unique([xxhash.xxh3_64_intdigest(c) % WANTED_BITS for c in batch.column("c").to_pylist()]).astype(np.int64))], ["at"])
+
+
+def similar_pairs(texts: DataFrame, pairs: DataFrame, ws: Workspace, name: str, words: int, similarity: float) -> DataFrame:
+    """(a, b): components of those pairs of classes whose sets are similar."""
+    wanted = ws.put(f"wanted{name}", pairs.select(F.explode(F.array("ca", "cb")).alias("c")).distinct())
+    bits = np.zeros(WANTED_BITS, bool)
+    bits[wanted.mapInArrow(_places, "at long").distinct().toArrow().column("at").to_numpy()] = True
+    sent = texts.sparkSession.sparkContext.broadcast(bits)
+    sets = texts.mapInArrow(_wanted_sets(sent, words), "c binary, s array<long>").join(wanted, "c", "left_semi").dropDuplicates(["c"])
+    sets = ws.put(f"sets{name}", sets)
+    of = lambda x: sets.select(F.col("c").alias(f"c{x}"), F.col("s").alias(f"s{x}"))
+    shared = pairs.join(of("a"), "ca").join(of("b"), "cb").withColumn("i", F.size(F.array_intersect("sa", "sb")))
     return shared.filter((F.col("i") > 0) & (F.col("i") >= similarity * (F.size("sa") + F.size("sb") - F.col("i")))).select(F.col("ra").alias("a"), F.col("rb").alias("b")).distinct()
 
 
-def similar_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", words: int = SIMILAR_WORDS, similarity: float = SIMILARITY, radius: int = WIDE_RADIUS) -> DataFrame:
+def similar_roots(texts: DataFrame, known: DataFrame, roots: DataFrame, ws: Workspace, words: int, similarity: float) -> DataFrame:
+    """(root, top): each root's component when similar sets are linked too. known:
+    (c, root) of each text."""
+    spark = texts.sparkSession
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+    def topped(name: str, edges: DataFrame) -> DataFrame:
+        found = components(edges, Workspace(spark)).select("node", F.col("root").alias("top"))
+        return ws.put(name, roots.join(found, roots.root == found.node, "left").select("root", F.coalesce("top", "root").alias("top")))
+
+    def by_list(rows: DataFrame) -> DataFrame:
+        return rows.repartition(parts, "list").sortWithinPartitions("list")
+
+    order = spark.sparkContext.broadcast(shingle_order(texts, known.count(), words))
+    schema = "list long, c binary, n long, rest long, side int"
+    lists = ws.put("lists", by_list(texts.mapInArrow(_listed(order, words, similarity), schema)).mapInArrow(_shared_lists, schema))
+    least = ws.put("classes", known.groupBy("c").agg(F.min("root").alias("r")))
+    edges = ws.put("edges0", known.join(least, "c").filter("root <> r").select(F.col("root").alias("a"), F.col("r").alias("b")).distinct())
+    top = topped("top0", edges)
+    for name, every in (("1", False), ("2", True)):
+        named = least.join(top, least.r == top.root).select("c", F.col("top").alias("r"))
+        pairs = ws.put(f"pairs{name}", by_list(lists.join(named, "c")).mapInArrow(_candidates(similarity, every), "ca binary, cb binary, ra long, rb long").distinct())
+        edges = ws.put(f"edges{name}", edges.unionByName(similar_pairs(texts, pairs, ws, name, words, similarity)))
+        top = topped(f"top{name}", edges)
+    return top
+
+
+def similar_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", words: int = SIMILAR_WORDS, similarity: float = SIMILARITY) -> DataFrame:
     """As ``near_groups``, with texts of the given similarity linked as well."""
     ws = Workspace(docs.sparkSession)
-    fps, rooted = _rooted(docs, text_col, id_col, ws)
+    fps, rooted = _rooted(docs, text_col, id_col, ws, words)
     rooted = ws.put("rooted", rooted)
-    wide = Workspace(docs.sparkSession)
-    more = wide.put("more", similar_pairs(docs, rooted, ws, text_col, id_col, words, similarity, radius))
-    top = wide.put("top", components(more, wide).select(F.col("node").alias("root"), F.col("root").alias("top")))
-    return _grouped(fps, rooted.join(top, "root", "left").select("fp", "low", F.coalesce("top", "root").alias("root")), ws)
+    known = ws.put("known", fps.join(rooted, "fp").select("c", "root"))
+    top = similar_roots(docs.select(F.col(text_col).alias("text")), known, rooted.select("root").distinct(), ws, words, similarity)
+    return _grouped(fps, rooted.join(top, "root").select("fp", "low", F.col("top").alias("root")), ws)
 
 
 def hex_fingerprint(fp) -> object:

@@ -422,6 +422,45 @@ def test_similar_groups(spark):
     assert len(set(least.values())) < 30 and len(set(groups(lambda a, b: bits(a, b) <= 2).values())) > len(set(got.values()))
 
 
+def test_similar_groups_whole(spark, monkeypatch):
+    """No similar pair is missed: copies far apart in bits, in a family of hundreds that
+    are not similar to each other, with equal sets, and in lists dealt to blocks."""
+    passage, rows = prose(77, 100).split(), {}
+    for c in range(300):
+        rows[c] = " ".join([*passage, *prose(5000 + c, 20).split()])  # any two: under 0.75
+    for c in range(0, 300, 7):
+        w = rows[c].split()
+        rows[1000 + c] = " ".join([*w[:-3], "other", "last", "words"])  # similar to its own text only
+    for c in range(40):
+        base = prose(9000 + c, 14 + c).split()
+        rows[2000 + 2 * c], rows[2001 + 2 * c] = " ".join(base), " ".join([*base[:-1], f"x{c}"])
+    rows[3000], rows[3001] = " ".join(passage[:50] * 2), " ".join(passage[:50] * 3)  # equal sets
+    sets = {d: {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for d, w in ((d, t.split()) for d, t in rows.items())}
+    fps = {d: simple_fingerprint(t) for d, t in rows.items()}
+    root = {d: d for d in rows}
+
+    def top(d):
+        while root[d] != d:
+            d = root[d]
+        return d
+
+    far = 0
+    for a in rows:
+        for b in rows:
+            if b < a:
+                bits, alike = bin(fps[a] ^ fps[b]).count("1"), 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b])
+                far += alike and bits > 6
+                if alike or bits <= 2:
+                    x, y = sorted((top(a), top(b)))
+                    root[y] = x
+    frame = spark.createDataFrame(list(rows.items()), "doc_id long, text string").repartition(3)
+    want = {d: top(d) for d in rows}
+    assert far and len(set(want.values())) > 300
+    for per_list in (4096, 50):
+        monkeypatch.setattr(simhash, "LIST_ROWS", per_list)
+        assert {r.doc_id: r.component_id for r in simhash.similar_groups(frame).collect()} == want
+
+
 def every(bench, tok_path):
     yield lambda d: decontaminate.contamination(d, bench)
     yield exact_dedup.exact_groups
