@@ -53,12 +53,13 @@ def trigram_buckets(text: bytes) -> np.ndarray:
 
 def fit(labelled: DataFrame, text_col: str, lang_col: str, id_col: str, train_rows: int = TRAIN_ROWS) -> tuple[list[str], np.ndarray]:
     """(languages, table[bucket, language] of log probabilities in bits); the last
-    column is "und". Rows are drawn by a hash of their ids, so refits agree."""
-    sizes = {r[lang_col]: r["n"] for r in labelled.filter(F.col(lang_col).isNotNull()).groupBy(lang_col).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), lang_col).limit(64).collect()}
+    column is "und". Every label present is fitted: the table takes BUCKETS x 4 bytes
+    (128 KB) a label. Rows are drawn by a hash of their ids, so refits agree."""
+    sizes = {r[lang_col]: r["n"] for r in labelled.filter(F.col(lang_col).isNotNull()).groupBy(lang_col).agg(F.count(F.lit(1)).alias("n")).collect()}
     langs = sorted(sizes)
     if not langs:
         return [], np.full((BUCKETS, 1), -UND_BITS, np.float32)
-    share = F.coalesce(*[F.when(F.col(lang_col) == k, F.lit(min(1.0, train_rows / n))) for k, n in sizes.items()])
+    share = F.create_map(*[F.lit(x) for k, n in sizes.items() for x in (k, min(1.0, train_rows / n))])[F.col(lang_col)]
     drawn = labelled.filter(F.pmod(F.xxhash64(F.col(id_col).cast("string")), F.lit(1_000_000)) < share * 1_000_000).select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text"))
 
     def counts(batches):
@@ -72,12 +73,15 @@ def fit(labelled: DataFrame, text_col: str, lang_col: str, id_col: str, train_ro
             at = np.flatnonzero(v)
             yield pa.RecordBatch.from_arrays([pa.array([k] * len(at), pa.string()), pa.array(at, pa.int64()), pa.array(v[at], pa.int64())], ["lang", "bucket", "n"])
 
-    table = np.zeros((BUCKETS, len(langs)), np.float64)
+    table, place = np.zeros((BUCKETS, len(langs) + 1), np.float32), {k: j for j, k in enumerate(langs)}
     total = drawn.mapInArrow(counts, "lang string, bucket long, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
     for r in total.toLocalIterator():  # at most BUCKETS rows a language
-        table[r["bucket"], langs.index(r["lang"])] = r["n"]
-    table = np.log2((table + 0.2) / (table.sum(0) + 0.2 * BUCKETS))
-    return langs, np.concatenate([table, np.full((BUCKETS, 1), -UND_BITS)], 1).astype(np.float32)
+        table[r["bucket"], place[r["lang"]]] = r["n"]
+    for j in range(len(langs)):
+        n = table[:, j].astype(np.float64) + 0.2
+        table[:, j] = np.log2(n / n.sum())
+    table[:, -1] = -UND_BITS
+    return langs, table
 
 
 def text_scores(df: DataFrame, text_col: str, table: np.ndarray, keep: list[str]) -> DataFrame:

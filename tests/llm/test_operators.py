@@ -323,6 +323,18 @@ def test_language(spark, docs, empty, repeated):
     assert sum(seen[p]["lang"] == k for p, k in named.items()) >= 0.97 * len(named)
 
 
+def test_language_many_labels(spark):
+    """Languages beyond the 64 commonest labels are fitted and accepted as well."""
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    labels = [a + b for a in letters[:3] for b in letters][:70]
+    rows = []
+    for i, k in enumerate(labels):
+        words = [letters[(i * 7 + j * j) % 26] + k + letters[(i + 3 * j) % 26] + k[::-1] for j in range(20)]
+        rows += [(100 * i + c, " ".join(words[c:] + words), k, "s", 0, "") for c in range(3 if i < 64 else 2)]
+    found = by_id(language_id.documents_language(spark.createDataFrame(rows, SCHEMA)))
+    assert {d for d, _, k, *_ in rows if (found[d]["lang"], found[d]["accepted"]) != (k, True)} == set()
+
+
 def brute_repeats(texts):
     seen, out = set(), {}
     for d in sorted(texts):
