@@ -62,12 +62,18 @@ def op9_language(spark, sf_dir):
     return found.select("doc_id", "declared", "lang", "confidence", "accepted")
 
 
+def op9_page_language(spark, sf_dir):
+    """The pages, by their markup, address suffix and host."""
+    found = language_id.pages_language(_table(spark, sf_dir, "pages"), _documents(spark, sf_dir, "doc_id", "text", "lang"))
+    return found.select("page_id", "declared", "lang", "confidence")
+
+
 def op10_suffix_dedup(spark, sf_dir):
     return suffix_dedup.removals(_documents(spark, sf_dir, "doc_id", "text"))
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_decontaminate, op2_exact_dedup, op3_source_mixing, op4_simhash, op5_token_counts, op6_secret_scan, op7_html_text, op8_personal_data, op9_language, op10_suffix_dedup)}
+    return {f.__name__: f for f in (op1_decontaminate, op2_exact_dedup, op3_source_mixing, op4_simhash, op5_token_counts, op6_secret_scan, op7_html_text, op8_personal_data, op9_language, op9_page_language, op10_suffix_dedup)}
 
 
 OP2_SQL = f"""

@@ -335,6 +335,16 @@ def test_language_many_labels(spark):
     assert {d for d, _, k, *_ in rows if (found[d]["lang"], found[d]["accepted"]) != (k, True)} == set()
 
 
+def test_page_language_query(spark):
+    from evendraw.llm import queries
+
+    pages = spark.read.parquet(f"{SF}/pages.parquet")
+    seen = by_id(queries.queries()["op9_page_language"](spark, SF), "page_id")
+    named = {r.page_id: r.html[:200].split('lang="')[1][:2] for r in pages.collect()}
+    assert seen.keys() == named.keys() and {p: r["declared"] for p, r in seen.items()} == named
+    assert sum(seen[p]["lang"] == k for p, k in named.items()) >= 0.97 * len(named)
+
+
 def brute_repeats(texts):
     seen, out = set(), {}
     for d in sorted(texts):
