@@ -275,6 +275,18 @@ def test_personal_data(docs, texts):
     assert any(k == "card" and s > 0.8 for k, _, s in found)
 
 
+def test_account_numbers(spark):
+    """A number ends where its country's does, whatever follows; the digest has scores."""
+    a, b = "DE89370400440532013000", "DE89 3704 0044 0532 0130 00"
+    texts = [f"{a} BIC COBADEFF", f"bank {b} BIC", "GB82WEST12345698765432 USD 100", f"AB12 {b} X", f"{a} GB82WEST12345698765432", "DE89370400440532013001 BIC", None]
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = ["iban:0:22", "iban:5:32", "iban:0:22", "iban:5:32", "iban:0:22,iban:23:45", "", ""]
+    got = by_id(pii.digest(rows))
+    assert [",".join(x for x in got[i]["spans"].split(",") if x.startswith("iban")) for i in range(7)] == want
+    assert got[1]["scores"].split(",")[got[1]["spans"].split(",").index("iban:5:32")] == "1.0"
+    assert all(len(r["scores"].split(",")) == len(r["spans"].split(",")) for r in got.values())
+
+
 def test_html():
     page = """<html lang=en><head><title>no</title><style>p{}</style></head><body><header><h1>Site</h1></header><nav><a href=x>menu</a></nav>
     <div class="cookie-notice">We use cookies, many of them, always and everywhere, for ever.</div>
