@@ -8,8 +8,8 @@ lengths the tokenizer gives once on the driver; its size is bounded by the
 vocabulary's and it is broadcast. Tier two is a cache in each Python worker, kept
 over tasks and bounded, that encodes what tier one misses. Nothing is shuffled.
 
-A text that holds a special token's string, or a control or other blank that
-could join or split differently, is encoded whole by the library.
+A text that holds a special token's string, as it is or lower-cased, or a control
+character or a blank beyond ASCII, is encoded whole by the library.
 
 Cases: null counts as empty and has no tokens; repeated rows, ties and extra
 columns need no care; an empty table gives an empty result.
@@ -18,6 +18,7 @@ columns need no care; an empty table gives an empty result.
 from __future__ import annotations
 
 import json
+import re
 import sys
 import types
 
@@ -31,6 +32,8 @@ from .workspace import ship
 LIMIT_TOKENS = 2048
 CACHE_ENTRIES = 400_000
 LONG_BYTES = 200
+#: Control characters but ASCII blanks, and other blanks, in UTF-8.
+ODD = re.compile(rb"[\x00-\x08\x0e-\x1f\x7f]|\xc2[\x80-\xa0]|\xe1\x9a\x80|\xe2\x80[\x80-\x8a\xa8\xa9\xaf]|\xe2\x81\x9f|\xe3\x80\x80")
 
 ship(__name__)
 
@@ -74,9 +77,10 @@ def counter(model_json: str, table: dict[bytes, int]):
     lengths = Lengths()
 
     def count(text: bytes) -> int:
-        if any(s in text for s in special):
+        low = text.lower()
+        if any(s in text or s in low for s in special) or ODD.search(text):
             return len(tok.encode(text.decode(), add_special_tokens=False).ids)
-        return sum(map(lengths.__getitem__, text.lower().split()))
+        return sum(map(lengths.__getitem__, low.split()))
 
     home.counters = {**getattr(home, "counters", {}), key: count}
     return count

@@ -256,6 +256,17 @@ def test_ledger(spark, docs):
     assert again.count() == len(seen) + new.count()
 
 
+def test_special_strings_in_capitals(spark):
+    _tokenizer_assets = pytest.importorskip("evendraw._tokenizer_assets")
+    from tokenizers import Tokenizer
+
+    path = str(_tokenizer_assets.path("word_bpe_49k.json"))
+    tok = Tokenizer.from_file(path)
+    texts = ["<|ENDOFTEXT|>", "a <|EndOfText|> b", "<|endoftext|>", "x\u00a0y\u3000z \x07q"]
+    got = by_id(token_counts.token_counts(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), path))
+    assert [got[i]["n_tokens"] for i in range(4)] == [len(tok.encode(t, add_special_tokens=False).ids) for t in texts]
+
+
 def luhn(x):
     return sum(sum(divmod(int(c) * (1 + i % 2), 10)) for i, c in enumerate(reversed(x))) % 10 == 0
 
