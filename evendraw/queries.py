@@ -400,12 +400,12 @@ j as (select c_custkey::bigint as rid_c, o_orderkey::bigint as rid_o, li.rid::bi
       from customer, orders, li where c_custkey = o_custkey and o_orderkey = l_orderkey)"""
 
 
-@query(f"{_RANKED} select rank::bigint as rank, rid_c, rid_o, rid_l from j where rank % 37 = 0")
+@query(f"{_RANKED} select rank::bigint as rank, rid_c, rid_o, rid_l from j")
 def result_at_q3(spark, sf_dir):
-    """Every 37th result by its rank."""
+    """Every result by its rank."""
     q = wl.q3(spark, sf_dir)
     lv = levels.weigh(q, topology.join_tree(q, "c"), keep=True, wtype="bigint")
-    ranks = spark.range(0, lv.total, 37).select(F.col("id").alias("rank"))
+    ranks = spark.range(0, lv.total).select(F.col("id").alias("rank"))
     return descend.results_at(lv, ranks).select(F.col("rank").cast("long").alias("rank"), "rid_c", "rid_o", "rid_l")
 
 
@@ -916,10 +916,10 @@ def win_prefix_weight(spark, sf_dir):
     return running_total(df, ["l_partkey"], [F.col("rid")], "q", "lo").select("rid", "lo")
 
 
-@query("select c_custkey, ntile(10) over (order by c_acctbal, c_custkey)::bigint as tile, (c_acctbal - lag(c_acctbal) over (order by c_acctbal, c_custkey)) as gap from customer where c_nationkey < 5")
+@query("select c_custkey, ntile(10) over (order by c_acctbal, c_custkey)::bigint as tile, (c_acctbal - lag(c_acctbal) over (order by c_acctbal, c_custkey)) as gap from customer")
 def win_ntile_lag(spark, sf_dir):
     w = Window.orderBy("c_acctbal", "c_custkey")
-    return table(spark, sf_dir, "customer").filter("c_nationkey < 5").select("c_custkey", F.ntile(10).over(w).cast("long").alias("tile"), (F.col("c_acctbal") - F.lag("c_acctbal").over(w)).alias("gap"))
+    return table(spark, sf_dir, "customer").select("c_custkey", F.ntile(10).over(w).cast("long").alias("tile"), (F.col("c_acctbal") - F.lag("c_acctbal").over(w)).alias("gap"))
 
 
 @query("select o_orderkey, sum(o_custkey) over (partition by o_custkey order by o_orderkey rows between 2 preceding and current row)::bigint as s from orders")

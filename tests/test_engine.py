@@ -392,3 +392,12 @@ def test_degree_stream(spark, tmp_path):
     index = running_total(VIEWS["follows"](spark, SF), ["src"], [F.col("rid")], F.lit(1), "pos").withColumnRenamed("src", "user_id")
     joined = ev.run_to_end(ev.sampled_join(stream.select("event_id", "user_id"), index.select("user_id", "pos", "dst"), ["user_id"], 14), "append")
     assert 0 < joined.count() <= 1000
+
+
+def test_queries_cover_all_rows(spark):
+    from evendraw.queries import QUERIES
+
+    got = {tuple(r) for r in QUERIES["result_at_q3"](spark, SF).collect()}
+    assert got == {tuple(r) for r in QUERIES["rank_of_q3"](spark, SF).collect()} and len(got) == size(wl.q3(spark, SF))
+    tiles = Counter(r.tile for r in QUERIES["win_ntile_lag"](spark, SF).collect())
+    assert tiles == {i: 15 for i in range(1, 11)} and spark.read.parquet(f"{SF}/customer.parquet").count() == 150
