@@ -274,26 +274,60 @@ def contamination(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
 
 def removed(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", window: int = WINDOW, shard_words: int = SHARD_WORDS, block_chars: int = BLOCK_CHARS) -> DataFrame:
     """docs with the removal spans cut out of the texts, columns as before; texts
-    without hits, nulls too, stay as they are. A benchmark of several blocks is cut
-    block by block, each on what the one before has left."""
-    out = docs
-    for block in benchmark_blocks(benchmark, block_chars):
-        sent = docs.sparkSession.sparkContext.broadcast(Phrases(block, window))
+    without hits, nulls too, stay as they are. Of a benchmark of several blocks the hit
+    words of all blocks, found on the input, meet by the row's key and are cut once."""
+    blocks = benchmark_blocks(benchmark, block_chars)
+    spark = docs.sparkSession
+
+    def cut(batch, found):
+        """The batch without the removal spans of found, (place, hit words) of its rows."""
+        if not found:
+            return batch
+        texts = batch.column(text_col).cast(pa.binary()).to_pylist()
+        for i, hit in found:
+            left, at = [], 0
+            for a, b in removal_spans(texts[i], hit):
+                left.append(texts[i][at:a])
+                at = b
+            texts[i] = b"".join([*left, texts[i][at:]])
+        where = batch.schema.get_field_index(text_col)
+        return batch.set_column(where, batch.schema.field(where), pa.array(texts, pa.binary()).cast(batch.schema.field(where).type))
+
+    if len(blocks) == 1:
+        sent = spark.sparkContext.broadcast(Phrases(blocks[0], window))
 
-        def rows(batches, sent=sent):
+        def rows(batches):
             for batch, hits in _shards(batches, sent.value, text_col, shard_words):
-                if any(len(items) for _, items in hits):
-                    texts = batch.column(text_col).cast(pa.binary()).to_pylist()
-                    for i, (hit, items) in enumerate(hits):
-                        if items:
-                            left, at = [], 0
-                            for a, b in removal_spans(texts[i], hit):
-                                left.append(texts[i][at:a])
-                                at = b
-                            texts[i] = b"".join([*left, texts[i][at:]])
-                    where = batch.schema.get_field_index(text_col)
-                    batch = batch.set_column(where, batch.schema.field(where), pa.array(texts, pa.binary()).cast(batch.schema.field(where).type))
-                yield batch
-
-        out = out.mapInArrow(rows, out.schema)
-    return out
+                yield cut(batch, [(i, hit) for i, (hit, items) in enumerate(hits) if items])
+
+        return docs.mapInArrow(rows, docs.schema)
+    ws = Workspace(spark)
+    keyed = ws.put("keyed", docs.withColumn("__rid", F.monotonically_increasing_id()))
+    parts = None
+    for i, block in enumerate(blocks):
+        sent = spark.sparkContext.broadcast(Phrases(block, window))
+
+        def found(batches, sent=sent):
+            for batch, hits in _shards(batches, sent.value, text_col, shard_words):
+                at = [k for k, (_, items) in enumerate(hits) if items]
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column("__rid").take(pa.array(at, pa.int64())), pa.array([len(hits[k][0]) for k in at], pa.int64()), pa.array([np.flatnonzero(hits[k][0]).tolist() for k in at], pa.list_(pa.int64()))],
+                    ["__rid", "__n", "__at"],
+                )
+
+        part = ws.put(f"block{i}", keyed.select("__rid", text_col).mapInArrow(found, "__rid long, __n long, __at array<long>"))
+        parts = part if parts is None else parts.unionByName(part)
+    merged = parts.groupBy("__rid").agg(F.max("__n").alias("__n"), F.array_distinct(F.flatten(F.collect_list("__at"))).alias("__at"))
+
+    def cut_all(batches):
+        for batch in batches:
+            hits = []
+            for i, (n, at) in enumerate(zip(batch.column("__n").to_pylist(), batch.column("__at").to_pylist(), strict=True)):
+                if n is not None:
+                    hit = np.zeros(n, bool)
+                    hit[at] = True
+                    hits.append((i, hit))
+            yield cut(batch.select(docs_columns), hits)
+
+    docs_columns = docs.columns
+    return keyed.join(merged, "__rid", "left").mapInArrow(cut_all, docs.schema)

@@ -99,6 +99,17 @@ def test_decontamination(spark, docs, texts):
         assert got[d]["n_hit"] or t == texts[d]
 
 
+def test_removal_over_blocks(spark):
+    """Passages of different blocks that overlap in a text are cut as those of one block."""
+    words = [f"word{i}" for i in range(60)]
+    items = spark.createDataFrame([("a", " ".join(words[:25])), ("b", " ".join(words[20:32]))], "item_id string, text string")
+    rows = [(1, "x y " + " ".join(words[:45]) + " z"), (2, "nothing here"), (3, None), (3, " ".join(words[20:60]))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    cut = lambda **kw: sorted((r.doc_id, r.text or "-") for r in decontaminate.removed(docs, items, **kw).collect())
+    assert len(decontaminate.benchmark_blocks(items, 100)) == 2
+    assert cut(block_chars=100) == cut() != sorted((d, t or "-") for d, t in rows)
+
+
 def test_exact_dedup(docs, texts):
     groups = defaultdict(list)
     for d, t in texts.items():
