@@ -23,9 +23,9 @@ go to lists, one a shingle: two similar sets meet in the list of the first shing
 share. In a list, pairs of different components whose lengths and places allow the
 similarity are candidates; whole sets decide. A first round tries neighbours only, so
 that a family of near copies becomes one component before the second tries all pairs of
-different components. The order comes from counts in a sample of ``ORDER_DOCS`` texts;
-it decides the work, not the result. A shingle expected in more than ``LIST_ROWS``
-texts gets a list for each pair of blocks of them.
+different components. The order comes from counts over all texts, in a sketch of
+``SKETCH`` cells (8 MB); it decides the work, not the result. A shingle whose cell holds
+``LIST_ROWS`` more than cells usually do gets a list for each pair of blocks of texts.
 
 Cases: null and empty texts, and texts of blanks only, have fingerprint zero and
 are linked like any other; repeated rows and ids are separate rows; a component
@@ -36,25 +36,26 @@ ignored. ``links`` has radius 2 only, as the centre rule needs it. Shingles are
 
 from __future__ import annotations
 
-from itertools import accumulate, repeat
-
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .suffix_dedup import Rolling
 from .workspace import Workspace, ship
 
 SHINGLE_WORDS = 3
 RADIUS = 2
 PAIR_BUCKET = 16
 SEED = 42
+#: Bytes of text and shingles worked on at once.
+PORTION, VOTES = 1 << 20, 1 << 17
 
-#: The join of sets: words of a shingle, least similarity, texts that give the order,
-#: common shingles kept of them, rows of a list before it is dealt to blocks.
+#: The join of sets: words of a shingle, least similarity, cells of the sketch that gives
+#: the order, rows of a list before it is dealt to blocks.
 SIMILAR_WORDS, SIMILARITY = 5, 0.8
-ORDER_DOCS, ORDER_SHINGLES = 40_000, 500_000
+SKETCH = 1 << 20
 LIST_ROWS = 4096
 PAIRS_AT_ONCE = 1 << 20
 WANTED_BITS = 1 << 22
@@ -63,33 +64,99 @@ SLACK = 1e-9
 ship(__name__)
 
 
-def shingle_hashes(text: bytes, k: int, digest, dtype) -> np.ndarray:
-    """A hash of each shingle of k words; fewer words are one shingle."""
-    words = text.lower().split()  # bytes: A-Z only, and exactly the blanks 0x09-0x0D and 0x20
-    if not words:
-        return np.zeros(0, dtype)
-    flat = b" ".join(words)
-    ends = list(accumulate(map(len, words), lambda a, n: a + n + 1))
-    n = max(1, len(words) - k + 1)
-    starts, stops = [0, *[e + 1 for e in ends[: n - 1]]], ends[-n:]
-    return np.fromiter(map(digest, map(flat.__getitem__, map(slice, starts, stops)), repeat(SEED)), dtype, n)
-
-
-def fingerprint(text: bytes, k: int = SHINGLE_WORDS) -> int:
-    """Unsigned 64-bit fingerprint of a UTF-8 text."""
-    hashes = shingle_hashes(text, k, xxhash.xxh64_intdigest, np.uint64)
-    n = len(hashes)
-    ones = np.zeros(64, np.int64)
-    for i in range(0, n, 255):  # byte sums stay below 256
-        bits = np.unpackbits(hashes[i : i + 255].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-        ones += np.add.reduce(bits, axis=0, dtype=np.uint8)
-    return int(sum(1 << int(i) for i in np.flatnonzero(2 * ones > n)))
+class Words:
+    """The words of some texts in one buffer, lower-cased and blank-joined, a line a
+    text. n: words of each text."""
+
+    def __init__(self, texts: list[bytes]):
+        # lower() of bytes knows A-Z only, and split() exactly the blanks 0x09-0x0D and 0x20
+        self.flat = b"".join([b" ".join(t.lower().split()) + b"\n" for t in texts])
+        self.buf = np.frombuffer(self.flat, np.uint8)
+        stop = np.flatnonzero((self.buf == 32) | (self.buf == 10))
+        begin = np.concatenate((np.zeros(1, np.int64), stop[:-1] + 1))
+        real = stop > begin  # an empty line holds no word
+        self.begin, self.stop = begin[real], stop[real]
+        self.n = np.diff(np.searchsorted(self.stop, np.flatnonzero(self.buf == 10), side="right"), prepend=0)
+
+    def shingles(self, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(first byte, byte after the last) of each shingle of k words, and shingles a
+        text; a text of fewer words is one shingle."""
+        many = np.where(self.n > 0, np.maximum(self.n - k + 1, 1), 0)
+        upto = np.cumsum(self.n)
+        first = np.arange(many.sum()) + np.repeat(upto - self.n - (np.cumsum(many) - many), many)
+        last = np.minimum(first + k - 1, np.repeat(upto, many) - 1)
+        return self.begin[first], self.stop[last], many
+
+
+# The primes of XXH64.
+P1, P2, P3, P4, P5 = (np.uint64(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
+
+
+def _turn(x: np.ndarray, bits: int) -> np.ndarray:
+    return (x << np.uint64(bits)) | (x >> np.uint64(64 - bits))
+
+
+def xxh64(words: Words, a: np.ndarray, b: np.ndarray, seed: int = SEED) -> np.ndarray:
+    """XXH64 of the byte strings [a, b) of the buffer: those below 32 bytes all at
+    once, the others one by one."""
+    size = b - a
+    padded = np.concatenate((words.buf, np.zeros(8, np.uint8)))
+    eights, fours = np.ndarray(len(words.buf), "<u8", padded, strides=(1,)), np.ndarray(len(words.buf), "<u4", padded, strides=(1,))
+    h = np.uint64(seed) + P5 + size.astype(np.uint64)
+    at, short = a.copy(), size < 32
+    for _ in range(3):
+        on = np.flatnonzero(short & (b - at >= 8))
+        h[on] = _turn(h[on] ^ (_turn(eights[at[on]] * P2, 31) * P1), 27) * P1 + P4
+        at[on] += 8
+    on = np.flatnonzero(short & (b - at >= 4))
+    h[on] = _turn(h[on] ^ (fours[at[on]].astype(np.uint64) * P1), 23) * P2 + P3
+    at[on] += 4
+    for _ in range(3):
+        on = np.flatnonzero(short & (b > at))
+        h[on] = _turn(h[on] ^ (words.buf[at[on]].astype(np.uint64) * P5), 11) * P1
+        at[on] += 1
+    h = (h ^ (h >> np.uint64(33))) * P2
+    h = (h ^ (h >> np.uint64(29))) * P3
+    h ^= h >> np.uint64(32)
+    for i in np.flatnonzero(~short).tolist():
+        h[i] = xxhash.xxh64_intdigest(words.flat[a[i] : b[i]], seed)
+    return h
+
+
+def portions(texts: list, size: int = PORTION):
+    """Consecutive parts of a list of texts with about so many bytes each."""
+    part, held = [], 0
+    for t in texts:
+        part.append(t or b"")
+        held += len(part[-1])
+        if held >= size:
+            yield part
+            part, held = [], 0
+    if part:
+        yield part
+
+
+def fingerprints(texts: list, k: int = SHINGLE_WORDS) -> np.ndarray:
+    """Unsigned 64-bit fingerprints of UTF-8 texts."""
+    out = [np.zeros(0, np.uint64)]
+    for part in portions(texts):
+        words = Words(part)
+        a, b, many = words.shingles(k)
+        ones = np.zeros((len(part), 64), np.int64)
+        text = np.repeat(np.arange(len(part)), many)
+        for i in range(0, len(a), VOTES):
+            bits = np.unpackbits(xxh64(words, a[i : i + VOTES], b[i : i + VOTES]).view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+            of = text[i : i + VOTES]
+            head = np.flatnonzero(np.concatenate(([True], of[1:] != of[:-1])))
+            lone = np.concatenate([np.arange(x, y, 255) for x, y in zip(head, [*head[1:], len(of)], strict=True)])  # byte sums stay below 256
+            np.add.at(ones, of[lone], np.add.reduceat(bits, lone, axis=0, dtype=np.uint8))
+        out.append(np.packbits(2 * ones > many[:, None], axis=1, bitorder="little").view(np.uint64)[:, 0])
+    return np.concatenate(out)
 
 
 def _fingerprints(batches):
     for batch in batches:
-        texts = batch.column("text").cast(pa.binary()).to_pylist()
-        out = np.array([fingerprint(t or b"") for t in texts], np.uint64)
+        out = fingerprints(batch.column("text").cast(pa.binary()).to_pylist())
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(out.view(np.int64))], ["doc_id", "fp"])
 
 
@@ -155,6 +222,8 @@ def components(edges: DataFrame, ws: Workspace | None = None, max_rounds: int =
         cur, was, mark = nxt, mark, sign(nxt)
         if tuple(was) == tuple(mark):
             break
+    else:
+        raise RuntimeError(f"{max_rounds} rounds did not settle the components")
     return cur.groupBy("a").agg(F.min("b").alias("root")).select(F.col("a").alias("node"), "root")
 
 
@@ -181,46 +250,77 @@ def near_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id")
     return _grouped(*_rooted(docs, text_col, id_col, ws), ws)
 
 
-def shingle_set(text: bytes, words: int) -> np.ndarray:
-    return np.unique(shingle_hashes(text, words, xxhash.xxh3_64_intdigest, np.uint64))
-
-
-def _sets(batch, words: int) -> tuple[list[np.ndarray], pa.Array]:
-    """The texts' sets, and their classes."""
-    sets = [shingle_set(t or b"", words) for t in batch.column("text").cast(pa.binary()).to_pylist()]
-    return sets, pa.array([xxhash.xxh3_128_digest(s.tobytes()) for s in sets], pa.binary())
+class Sets:
+    """The sets of shingles of some texts: x, their hashes in order, text after text; n,
+    how many a text has; classes, 128-bit hashes of the sets. A shingle's hash is a
+    polynomial of its bytes."""
+
+    def __init__(self, texts: list, k: int, roll: Rolling | None = None):
+        roll = roll or Rolling(31)
+        hashes, sizes = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
+        for part in portions(texts):
+            words = Words(part)
+            a, b, many = words.shingles(k)
+            h = np.empty(len(a), np.uint64)
+            for i in range(0, len(a), VOTES):
+                p, q = a[i : i + VOTES], b[i : i + VOTES]
+                h[i : i + VOTES] = roll.spans(roll.prefixes(words.buf[p[0] : q[-1]]), p - p[0], q - p[0])
+            end = np.cumsum(many)
+            for i, j in zip((end - many).tolist(), end.tolist(), strict=True):
+                h[i:j].sort()
+            fresh = np.ones(len(h), bool)
+            fresh[1:] = h[1:] != h[:-1]
+            fresh[(end - many)[many > 0]] = True
+            kept = np.concatenate(([0], np.cumsum(fresh)))
+            hashes.append(h[fresh])
+            sizes.append(kept[end] - kept[end - many])
+        self.x, self.n = np.concatenate(hashes), np.concatenate(sizes)
+        self.end = np.cumsum(self.n)
+
+    def each(self) -> list[np.ndarray]:
+        return [self.x[e - n : e] for e, n in zip(self.end.tolist(), self.n.tolist(), strict=True)]
+
+    @property
+    def classes(self) -> list[bytes]:
+        return [xxhash.xxh3_128_digest(s.tobytes()) for s in self.each()]
+
+
+def _texts(batch) -> list:
+    return batch.column("text").cast(pa.binary()).to_pylist()
 
 
 def _classed(words: int):
     def rows(batches):
+        roll = Rolling(31)
         for batch in batches:
             for found in _fingerprints([batch]):
-                yield found.append_column("c", _sets(batch, words)[1])
+                yield found.append_column("c", pa.array(Sets(_texts(batch), words, roll).classes, pa.binary()))
 
     return rows
 
 
 def _counted(words: int):
-    """Texts -> shingles and in how many texts of the batch they are."""
+    """Texts -> the sketch of a task: cells and how many texts' shingles fall there."""
 
     def rows(batches):
+        roll, cells = Rolling(31), np.zeros(SKETCH, np.int64)
         for batch in batches:
-            sets = _sets(batch, words)[0]
-            x, n = np.unique(np.concatenate(sets) if sets else np.zeros(0, np.uint64), return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)), pa.array(n.astype(np.int64))], ["x", "n"])
+            cells += np.bincount((Sets(_texts(batch), words, roll).x % np.uint64(SKETCH)).astype(np.int64), minlength=SKETCH)
+        at = np.flatnonzero(cells)
+        for i in range(0, len(at), 100_000):
+            part = at[i : i + 100_000]
+            yield pa.RecordBatch.from_arrays([pa.array(part.astype(np.int32)), pa.array(cells[part])], ["cell", "n"])
 
     return rows
 
 
-def shingle_order(texts: DataFrame, rows: int, words: int) -> tuple[np.ndarray, np.ndarray, float]:
-    """(shingles in order of their hashes, texts of the sample they are in, the sample's
-    share): the commonest ones of a sample; all others rank below them."""
-    share = min(1.0, ORDER_DOCS / max(1, rows))
-    sample = texts.filter(F.pmod(F.xxhash64("text"), F.lit(1_000_000)) < share * 1_000_000)
-    seen = sample.mapInArrow(_counted(words), "x long, n long").groupBy("x").agg(F.sum("n").alias("n")).filter("n > 2").orderBy(F.desc("n"), "x").limit(ORDER_SHINGLES).toArrow()
-    x, n = seen.column("x").to_numpy().view(np.uint64), seen.column("n").to_numpy()
-    at = np.argsort(x)
-    return x[at], n[at], share
+def shingle_order(texts: DataFrame, words: int) -> np.ndarray:
+    """How many texts' shingles fall into each cell of a sketch of all texts: common
+    shingles are in full cells, and rank last. SKETCH numbers, whatever the input."""
+    seen = texts.mapInArrow(_counted(words), "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(SKETCH, np.int64)
+    out[seen.column("cell").to_numpy()] = seen.column("n").to_numpy()
+    return out
 
 
 def _mix(x: np.ndarray, y: np.ndarray) -> np.ndarray:
@@ -234,22 +334,21 @@ def _listed(sent, words: int, similarity: float):
     blocks (2: one block)."""
 
     def rows(batches):
-        common, often, share = sent.value
+        cells, roll = sent.value, Rolling(31)
+        load = cells.mean()
+        usual = load + 4 * load**0.5
         for batch in batches:
-            sets, classes = _sets(batch, words)
-            n = np.array([len(s) for s in sets], np.int64)
-            if not n.sum():
+            sets = Sets(_texts(batch), words, roll)
+            n, x, classes = sets.n, sets.x, pa.array(sets.classes, pa.binary())
+            if not len(x):
                 continue
-            x, doc = np.concatenate(sets), np.repeat(np.arange(len(sets)), n)
-            freq = np.zeros(len(x), np.int64)
-            if len(common):
-                at = np.minimum(np.searchsorted(common, x), len(common) - 1)
-                freq = np.where(common[at] == x, often[at], 0)
+            doc = np.repeat(np.arange(len(n)), n)
+            freq = cells[(x % np.uint64(SKETCH)).astype(np.int64)]
             by = np.lexsort((x, freq, doc))
             place = np.arange(len(x)) - np.repeat(np.cumsum(n) - n, n)
             head = place < (n - np.ceil(similarity * n - SLACK).astype(np.int64) + 1)[doc]
             by, doc, place = by[head], doc[head], place[head]
-            x, blocks = x[by], np.maximum(1, np.ceil(freq[by] / share / LIST_ROWS).astype(np.int64))
+            x, blocks = x[by], np.maximum(1, np.ceil((freq[by] - usual) / LIST_ROWS).astype(np.int64))
             own = np.array([xxhash.xxh3_64_intdigest(c) for c in classes.to_pylist()], np.uint64)
             mine = (own[doc] % blocks.astype(np.uint64)).astype(np.int64)
             other = np.arange(blocks.sum()) - np.repeat(np.cumsum(blocks) - blocks, blocks)
@@ -358,10 +457,11 @@ def _wanted_sets(sent, words: int):
     """Texts -> classes and sets, of the wanted classes and few others."""
 
     def rows(batches):
+        roll = Rolling(31)
         for batch in batches:
-            sets, classes = _sets(batch, words)
-            keep = [i for i, c in enumerate(classes.to_pylist()) if sent.value[xxhash.xxh3_64_intdigest(c) % WANTED_BITS]]
-            yield pa.RecordBatch.from_arrays([classes.take(pa.array(keep, pa.int64())), pa.array([sets[i].view(np.int64) for i in keep], pa.list_(pa.int64()))], ["c", "s"])
+            sets = Sets(_texts(batch), words, roll)
+            found = [(c, s) for c, s in zip(sets.classes, sets.each(), strict=True) if sent.value[xxhash.xxh3_64_intdigest(c) % WANTED_BITS]]
+            yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in found], pa.binary()), pa.array([s.view(np.int64) for _, s in found], pa.list_(pa.int64()))], ["c", "s"])
 
     return rows
 
@@ -397,7 +497,7 @@ def similar_roots(texts: DataFrame, known: DataFrame, roots: DataFrame, ws: Work
     def by_list(rows: DataFrame) -> DataFrame:
         return rows.repartition(parts, "list").sortWithinPartitions("list")
 
-    order = spark.sparkContext.broadcast(shingle_order(texts, known.count(), words))
+    order = spark.sparkContext.broadcast(shingle_order(texts, words))
     schema = "list long, c binary, n long, rest long, side int"
     lists = ws.put("lists", by_list(texts.mapInArrow(_listed(order, words, similarity), schema)).mapInArrow(_shared_lists, schema))
     least = ws.put("classes", known.groupBy("c").agg(F.min("root").alias("r")))
