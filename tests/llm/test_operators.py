@@ -323,6 +323,26 @@ def test_html():
     assert html_extract.main_text("just text &amp; more") == "just text & more"
 
 
+def test_html_pages_without_help():
+    """Quotes and tags that never end, comments as articles, names that only look like
+    page furniture, containers beside each other, and pages that cost much if read badly."""
+    import time
+
+    text, p = html_extract.main_text, "One, two, three, a paragraph of some length that counts, and goes on."
+    assert text(f'<body><p>{p}</p><p class="a>Hello</p>') == p == text(f'<body><p>{p}</p><a href="http://x')
+    assert text(f'<main><article><p>{p}</p></article><article class="comment"><p>A reader, and many, many, many words.</p></article></main>') == p
+    assert text(f'<article><div class="product-header"><p>Kept.</p></div><div class="share-of-voice"><p>Kept too.</p></div><div class="share-buttons">Not this</div><p>{p}</p></article>') == f"Kept. Kept too. {p}"
+    assert text(f'<body><div class="post"><p>{p}</p><p>{p}</p></div><div class="post"><p>Short one.</p></div><div class=menu><a href=1>x</a></div>') == f"{p} {p} Short one."
+    assert text(f'<form id=f><div class="wrap has-sidebar"><article><h1>T</h1><p>{p}</p></article></div></form>') == f"T {p}"
+    assert text(f"<head><title>x</title><body><p>{p}</p>") == p
+    assert text(f'<div id=page><div class="site-header"><h1>Site</h1></div><div class=row><div class=left><h2>Title</h2><p>{p}<p>{p}</div></div><div id=footer>foot</div></div>') == f"Title {p} {p}"
+    hostile = [lambda n: "<a " * n + '"', lambda n: "<b>" * n + "<p></p>" * n, lambda n: "<div>" * n + "</x>" * n, lambda n: "<ul><li><ol>" + "<b>" * n + "<li></li>" * n, lambda n: "<!--" * n, lambda n: "<" * n, lambda n: "<p class=\"x" * n]
+    for page in hostile:
+        began = time.process_time()
+        text(page(100_000))
+        assert time.process_time() - began < 20  # reading it badly takes hours
+
+
 def test_html_table(spark):
     pages = spark.read.parquet(f"{SF}/pages.parquet")
     got = html_extract.extract(pages).collect()
