@@ -1,6 +1,7 @@
 """Every operator against a brute-force version, on sf0.001 and on awkward rows."""
 
 import hashlib
+import random
 import re
 from collections import defaultdict
 
@@ -234,7 +235,9 @@ def test_token_counts(docs, texts):
     got = by_id(token_counts.token_counts(docs, path))
     for d, t in texts.items():
         n = len(tok.encode(t or "", add_special_tokens=False).ids)
-        assert got[d] == {"doc_id": d, "n_bytes": len((t or "").encode()), "n_tokens": n, "over_limit": n > 2048}, d
+        assert {**got[d], "n_frequent": 0} == {"doc_id": d, "n_bytes": len((t or "").encode()), "n_tokens": n, "over_limit": n > 2048, "n_frequent": 0}, d
+    own = [r for d, r in got.items() if d < 10_000]
+    assert sum(r["n_frequent"] for r in own) > 0.2 * sum(len((texts[r["doc_id"]] or "").split()) for r in own)
 
 
 def spans_digest(kinds):
@@ -273,9 +276,11 @@ def test_special_strings_in_capitals(spark):
 
     path = str(_tokenizer_assets.path("word_bpe_49k.json"))
     tok = Tokenizer.from_file(path)
-    texts = ["<|ENDOFTEXT|>", "a <|EndOfText|> b", "<|endoftext|>", "x\u00a0y\u3000z \x07q"]
+    texts = ["<|ENDOFTEXT|>", "a <|EndOfText|> b", "<|endoftext|>", "x\u00a0y\u3000z \x07q", "<|STARTOFTEXT|>", "J\u030cabc", "\u0130stanbul I\u0307 K\u0327", "It'S WE'RE \x85 a\x1cb"]
+    bits, draw = [*"aAzJjKIi09'!-<|>", *"  \n\t", "\u030c", "\u0307", "\u0327", "\u0130", "é", "É", "ß", "Σ", "ς", "\u00a0", "\u200b", "\u2028", "日", "\U0001f600", "\x00", "\x1c", "\x85", "'s", "'LL", "<|endoftext|>", "<|StartOfText|>", "endoftext|>"], random.Random(5)
+    texts += ["".join(draw.choice(bits) for _ in range(draw.randrange(1, 14))) for _ in range(3000)]
     got = by_id(token_counts.token_counts(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), path))
-    assert [got[i]["n_tokens"] for i in range(4)] == [len(tok.encode(t, add_special_tokens=False).ids) for t in texts]
+    assert [got[i]["n_tokens"] for i in range(len(texts))] == [len(tok.encode(t, add_special_tokens=False).ids) for t in texts]
 
 
 def luhn(x):
