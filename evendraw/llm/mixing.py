@@ -1,9 +1,11 @@
 """Mixing sources to target weights by a time-varying curriculum, native.
 
-Each source has a weight schedule over training time 0..1, piecewise constant.
-The source's share of the demand at a time is its weight over all weights there;
-the integral over the run gives its part of the tokens, capped at a number of
-epochs of the source with the excess reshared by weight. A document copy sits in
+Each source has a weight schedule over training time 0..1, piecewise constant. Its
+integral over the run is the source's weight, which gives its part of the tokens,
+capped at a number of epochs of the source with the excess reshared by weight; around a
+time the sources come in proportion to their schedules there. The default curriculum
+starts broad and ends on the heavy sources: weights 1, 2, 3 by turns, as 1.5, 2, 2.5 in
+the first half and 0.5, 2, 3.5 in the second. A document copy sits in
 its source's queue behind the tokens before it; inverting the source's cumulative
 demand at that point gives the copy's training position, and the mix is the copies
 with positions below 1, range-sorted by position.
@@ -15,7 +17,8 @@ one task; the number of sources is the number of mixture components.
 
 Cases: null or empty texts have size 0 and are never taken; sources without words
 have target 0; a null source is a source of its own, last in order; repeated rows
-are separate documents next to each other; an empty table gives an empty result.
+are separate documents next to each other; columns of docs stay as they are, whatever
+their names; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -29,22 +32,30 @@ from .textcols import word_count
 from .workspace import Workspace
 
 MAX_EPOCHS = 3
+PHASES = [0.5, 1.0]
 
 
-def default_weights(rank: Column) -> Column:
-    """1, 2, 3, repeating, by the source's rank from 0, as a one-phase schedule."""
-    return F.array((rank % 3 + 1).cast("double"))
+def curriculum(rank: Column) -> Column:
+    """Integrals 1, 2, 3, repeating, by the source's rank from 0; a weight for each of
+    PHASES."""
+    turn = (rank % 3).cast("double")
+    return F.array(F.lit(1.5) + turn * 0.5, F.lit(0.5) + turn * 1.5)
 
 
-def source_targets(sources: DataFrame, phases: list[float], weights=default_weights, max_epochs: int = MAX_EPOCHS) -> DataFrame:
+def fresh(name: str, columns: list[str]) -> str:
+    """The name, lengthened until no column has it."""
+    while name.lower() in {c.lower() for c in columns}:
+        name = f"mix_{name}"
+    return name
+
+
+def source_targets(sources: DataFrame, phases: list[float], weights=curriculum, max_epochs: int = MAX_EPOCHS) -> DataFrame:
     """sources (skey, source, source_size) -> with target and the source's own
     cumulative demand curve (fractions at the phase ends)."""
     ends, starts = phases, [0.0, *phases[:-1]]
     ranked = sources.withColumn("rank", F.row_number().over(Window.orderBy(F.col("source").asc_nulls_last())) - 1).withColumn("w", weights(F.col("rank")))
     everyone = Window.partitionBy(F.lit(0))
-    share = ranked.withColumn(
-        "part", F.array(*[F.col("w")[i] / F.greatest(F.sum(F.col("w")[i]).over(everyone), F.lit(1e-300)) * F.lit(e - s) for i, (s, e) in enumerate(zip(starts, ends, strict=True))])
-    ) if len(phases) > 1 else ranked.withColumn("part", F.col("w"))
+    share = ranked.withColumn("part", F.array(*[F.col("w")[i] * F.lit(e - b) for i, (b, e) in enumerate(zip(starts, ends, strict=True))]))
     share = share.withColumn("weight", F.aggregate("part", F.lit(0.0), lambda a, x: a + x)).withColumn("cap", (F.col("source_size") * max_epochs).cast("double"))
     by_fill = Window.partitionBy(F.lit(0)).orderBy(F.col("cap") / F.col("weight"), "rank")
     filled = (
@@ -70,13 +81,13 @@ def _position(fraction: Column, phases: list[float]) -> Column:
     return out
 
 
-def mixed(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", source_col: str = "source", phases: list[float] | None = None, weights=default_weights, max_epochs: int = MAX_EPOCHS) -> DataFrame:
+def mixed(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", source_col: str = "source", phases: list[float] | None = None, weights=curriculum, max_epochs: int = MAX_EPOCHS) -> DataFrame:
     """One row per row of docs: doc_id, skey, okey, size, source_size, target,
     copies, taken, first_position, and before, the queue's words ahead of it.
 
     weights(rank) gives a source's weights, one for each phase; phases are the
     phases' ends in (0, 1], the last of them 1."""
-    phases = phases or [1.0]
+    phases = phases or PHASES
     ws = Workspace(docs.sparkSession)
     source = F.col(source_col).cast("string")
     sized = ws.put(
@@ -114,26 +125,29 @@ def mixed(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", sourc
 
 
 def training_order(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", source_col: str = "source", phases: list[float] | None = None, **kw) -> DataFrame:
-    """The mix itself: all columns of docs for each copy taken, with copy (from 0)
-    and position, range-sorted by position."""
-    phases = phases or [1.0]
+    """The mix itself: all columns of docs for each copy taken, with copy (from 0) and
+    position (mix_copy and mix_position if docs has such columns), range-sorted by
+    position."""
+    phases = phases or PHASES
     ws = Workspace(docs.sparkSession)
     plan = ws.put("plan", mixed(docs, text_col, id_col, source_col, phases, **kw))
     unique = plan.groupBy("doc_id").count().filter("count > 1 or doc_id is null").isEmpty()
     copies = plan.filter("copies > 0").select("doc_id", "size", "source", F.explode(F.sequence(F.lit(0).cast("long"), F.col("copies") - 1)).alias("copy"), "before", "source_size", "target", "curve")
     middle = F.col("copy") * F.col("source_size") + F.col("before") + F.col("size") / F.lit(2.0)
+    at, copy, position = (fresh(c, docs.columns) for c in ("_id", "copy", "position"))
+    origin, length, twin = (fresh(c, docs.columns) for c in ("_source", "_size", "_twin"))
     placed = copies.select(
-        F.col("doc_id").alias("_id"), F.col("size").alias("_size"), F.col("source").alias("_source"), F.col("copy"),
-        F.coalesce(_position(middle / F.nullif(F.col("target"), F.lit(0.0)), phases), F.lit(1.0)).alias("position"),
+        F.col("doc_id").alias(at), F.col("size").alias(length), F.col("source").alias(origin), F.col("copy").alias(copy),
+        F.coalesce(_position(middle / F.nullif(F.col("target"), F.lit(0.0)), phases), F.lit(1.0)).alias(position),
     )
-    keyed = docs.withColumn("_id", F.col(id_col).cast("long"))
+    keyed = docs.withColumn(at, F.col(id_col).cast("long"))
     if unique:
-        same = [F.col("d._id") == F.col("p._id")]
+        same = [F.col(f"d.{at}") == F.col(f"p.{at}")]
     else:  # rows that repeat an id (or have none) are numbered alike on both sides, so that each meets its own copies
-        placed = placed.withColumn("_twin", F.row_number().over(Window.partitionBy("_id", "_source", "_size", "copy").orderBy("position")))
-        keyed = keyed.withColumn("_source", F.col(source_col).cast("string")).withColumn("_size", word_count(F.col(text_col)))
-        keyed = keyed.withColumn("_twin", F.row_number().over(Window.partitionBy("_id", "_source", "_size").orderBy(F.xxhash64(text_col))))
-        same = [F.col(f"d.{c}").eqNullSafe(F.col(f"p.{c}")) for c in ("_id", "_source", "_size", "_twin")]
+        placed = placed.withColumn(twin, F.row_number().over(Window.partitionBy(at, origin, length, copy).orderBy(position)))
+        keyed = keyed.withColumn(origin, F.col(source_col).cast("string")).withColumn(length, word_count(F.col(text_col)))
+        keyed = keyed.withColumn(twin, F.row_number().over(Window.partitionBy(at, origin, length).orderBy(F.xxhash64(text_col))))
+        same = [F.col(f"d.{c}").eqNullSafe(F.col(f"p.{c}")) for c in (at, origin, length, twin)]
     joined = keyed.alias("d").join(placed.alias("p"), same)
-    out = joined.select(*[F.col(f"d.`{c}`") for c in docs.columns if c not in ("copy", "position")], F.col("p.copy"), F.col("p.position"))
-    return out.repartitionByRange(F.col("position")).sortWithinPartitions("position", id_col)
+    out = joined.select(*[F.col(f"d.`{c}`") for c in docs.columns], F.col(f"p.{copy}"), F.col(f"p.{position}"))
+    return out.repartitionByRange(F.col(position)).sortWithinPartitions(position, id_col)

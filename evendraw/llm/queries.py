@@ -29,7 +29,8 @@ def op2_exact_dedup(spark, sf_dir):
 
 def op3_source_mixing(spark, sf_dir):
     plan = mixing.mixed(_documents(spark, sf_dir, "doc_id", "text", "source"))
-    return plan.select("doc_id", "size", "source_size", "target", "taken", "first_position")
+    plan = plan.select("doc_id", "size", "source_size", "target", "taken", "first_position")
+    return plan.repartitionByRange(F.col("first_position").asc_nulls_last()).sortWithinPartitions(F.col("first_position").asc_nulls_last(), "doc_id")
 
 
 def op4_simhash(spark, sf_dir):
@@ -49,6 +50,13 @@ def op6_secret_scan(spark, sf_dir):
     return secrets.digest(_documents(spark, sf_dir, "doc_id", "text"))
 
 
+def op6_ledger_increments(spark, sf_dir):
+    """Blobs scanned when the English documents come first, then all, then a new version
+    of the rules; documents scanned before are not scanned again."""
+    docs = _documents(spark, sf_dir, "doc_id", "text", "lang")
+    return secrets.increments([("english", docs.filter("lang = 'en'"), 1), ("all", docs, 1), ("all, new rules", docs, 2)])
+
+
 def op7_html_text(spark, sf_dir):
     return html_extract.extract(_table(spark, sf_dir, "pages").select("page_id", "url", "html"))
 
@@ -73,7 +81,7 @@ def op10_suffix_dedup(spark, sf_dir):
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_decontaminate, op2_exact_dedup, op3_source_mixing, op4_simhash, op5_token_counts, op6_secret_scan, op7_html_text, op8_personal_data, op9_language, op9_page_language, op10_suffix_dedup)}
+    return {f.__name__: f for f in (op1_decontaminate, op2_exact_dedup, op3_source_mixing, op4_simhash, op5_token_counts, op6_secret_scan, op6_ledger_increments, op7_html_text, op8_personal_data, op9_language, op9_page_language, op10_suffix_dedup)}
 
 
 OP2_SQL = f"""
@@ -94,17 +102,27 @@ f as (select *, coalesce(sum(cap) over (order by cap / weight, rnk rows between
              sum(weight) over (order by cap / weight, rnk rows between current row and unbounded following) as open_weight from w),
 l as (select *, (total - capped) / open_weight as scale from f),
 v as (select scale as lev from l where scale * weight <= cap order by cap / weight, rnk limit 1),
-t as (select l.source, l.source_size, least(l.cap, v.lev * l.weight) as target from l, v),
-q as (select d.doc_id, d.size, t.source_size, t.target,
+t as (select l.source, l.source_size, least(l.cap, v.lev * l.weight) as target, (1.5 + (l.rnk % 3) * 0.5::double) * 0.5::double / l.weight as half from l, v),
+q as (select d.doc_id, d.size, t.source_size, t.target, t.half,
              coalesce(sum(d.size) over (partition by d.source order by d.okey, d.doc_id rows between unbounded preceding and 1 preceding), 0)::bigint as bef,
              case when t.source_size > 0 then floor(t.target / t.source_size) else 0 end as epochs
       from sized d join t on d.source is not distinct from t.source),
-c as (select *, case when size = 0 then 0 else epochs + case when bef + size / 2.0 <= target - epochs * source_size then 1 else 0 end end as copies from q)
+c as (select *, case when size = 0 then 0 else epochs + case when bef + size / 2.0 <= target - epochs * source_size then 1 else 0 end end as copies,
+             (bef + size / 2.0::double) / nullif(target, 0.0) as part from q)
 select doc_id, size, source_size, target, (size * copies)::bigint as taken,
-       case when copies > 0 then least((bef + size / 2.0) / nullif(target, 0.0), 1.0) end as first_position
+       case when copies > 0 then least(case when part < half then part / half * 0.5::double when part < 1 then 0.5::double + (part - half) / (1.0::double - half) * 0.5::double else 1.0::double end, 1.0::double) end as first_position
 from c
 """
 
 
+OP6_LEDGER_SQL = """
+with b as (select distinct sha256(coalesce(text, '')) as blob, coalesce(lang, '') = 'en' as en from documents),
+n as (select count(distinct blob) as every, count(distinct case when en then blob end) as english from b)
+select 1::bigint as step, 'english' as what, english::bigint as blobs, english::bigint as scanned from n
+union all select 2::bigint as step, 'all' as what, every::bigint as blobs, (every - english)::bigint as scanned from n
+union all select 3::bigint as step, 'all, new rules' as what, every::bigint as blobs, every::bigint as scanned from n
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op2_exact_dedup": OP2_SQL, "op3_source_mixing": OP3_SQL}
+    return {"op6_ledger_increments": OP6_LEDGER_SQL, "op2_exact_dedup": OP2_SQL, "op3_source_mixing": OP3_SQL}

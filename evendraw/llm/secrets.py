@@ -5,7 +5,8 @@ ledger lists which blobs were scanned by which rule version and what was found;
 run scans only pairs of blob and rule version that it lacks, each distinct blob
 once, and joins the ledger's findings back to all rows.
 
-Blobs meet in one shuffle by name, copies collapse before it, and the anti-join
+The ledger is a table in the shared folder, a folder for each rule version, to which runs
+append. Blobs meet in one shuffle by name, copies collapse before it, and the anti-join
 against the ledger and the scan follow without another one.
 
 Cases: null counts as empty; repeated rows are rows of their own with the same
@@ -14,7 +15,10 @@ findings; an empty table gives an empty result; extra columns are dropped.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+import uuid
+from functools import reduce
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .spans import add_spans, joined_spans
@@ -70,19 +74,55 @@ def update_ledger(docs: DataFrame, ledger: DataFrame | None = None, version: int
     return scan_blobs(blobs, version)
 
 
-def findings(docs: DataFrame, ledger: DataFrame | None = None, version: int = RULE_VERSION, text_col: str = "text", id_col: str = "doc_id") -> tuple[DataFrame, DataFrame]:
-    """(one row per row of docs with its spans, the new ledger rows). The new rows are
-    written before they are joined; append them to the ledger kept."""
-    ws = Workspace(docs.sparkSession)
-    new = ws.put("new", update_ledger(docs, ledger, version, text_col, id_col))
-    known = new if ledger is None else new.unionByName(ledger.filter(F.col("version") == version))
+class Ledger:
+    """The table of scanned pairs of blob and rule version. Without a path it lives as
+    long as the session's scratch tables."""
+
+    def __init__(self, spark: SparkSession, path: str | None = None):
+        self.spark, self.path = spark, path or f"{Workspace(spark).root}/ledger"
+        self.started = path is not None
+
+    def read(self, version: int) -> DataFrame | None:
+        """The rows of a rule version; None if the ledger has not been begun."""
+        if not self.started:
+            return None
+        return self.spark.read.schema(scan_blobs(self._blank()).schema).parquet(self.path).filter(F.col("version") == version)
+
+    def _blank(self) -> DataFrame:
+        return self.spark.createDataFrame([], "blob string, text string")
+
+    def scan(self, docs: DataFrame, version: int = RULE_VERSION, **kw) -> DataFrame:
+        """Scans what the ledger lacks of the texts of docs, appends it and returns it."""
+        run = f"{self.path}/run={uuid.uuid4().hex}"
+        schema = scan_blobs(self._blank()).schema
+        update_ledger(docs, self.read(version), version, **kw).write.parquet(run)
+        self.started = True
+        return self.spark.read.schema(schema).parquet(run)
+
+
+def findings(docs: DataFrame, ledger: Ledger | None = None, version: int = RULE_VERSION, text_col: str = "text", id_col: str = "doc_id") -> tuple[DataFrame, DataFrame]:
+    """(one row per row of docs with its spans, the ledger rows that this run added)."""
+    ledger = ledger or Ledger(docs.sparkSession)
+    new = ledger.scan(docs, version, text_col=text_col, id_col=id_col)
     kinds = (*BASE_KINDS, *ADDED_KINDS)
-    hits = known.filter(" or ".join(f"size({k}) > 0" for k in kinds))
-    rows = named_blobs(docs, text_col, id_col).select("doc_id", "blob").join(hits.drop("version"), "blob", "left")
+    hits = ledger.read(version).filter(" or ".join(f"size({k}) > 0" for k in kinds)).select("blob", *kinds)
+    rows = named_blobs(docs, text_col, id_col).select("doc_id", "blob").join(hits, "blob", "left")
     none = F.array().cast("array<struct<s:bigint,e:bigint>>")
     return rows.select("doc_id", "blob", *[F.coalesce(k, none).alias(k) for k in kinds]), new
 
 
+def increments(runs: list[tuple[str, DataFrame, int]], ledger: Ledger | None = None) -> DataFrame:
+    """Scans (name, documents, rule version) one after another over one ledger: step,
+    what, blobs of its documents, and those scanned in it."""
+    spark = runs[0][1].sparkSession
+    ledger, out = ledger or Ledger(spark), []
+    for i, (what, docs, version) in enumerate(runs, 1):
+        new = ledger.scan(docs, version)
+        blobs = named_blobs(docs).agg(F.count_distinct("blob").alias("blobs"))
+        out.append(blobs.crossJoin(new.agg(F.count(F.lit(1)).alias("scanned"))).select(F.lit(i).cast("long").alias("step"), F.lit(what).alias("what"), "blobs", "scanned"))
+    return reduce(DataFrame.unionByName, out)
+
+
 def digest(docs: DataFrame, **kw) -> DataFrame:
     """One row per row of docs: counts, the base spans' hash and all spans."""
     found, _ = findings(docs, **kw)

@@ -257,17 +257,24 @@ def test_secrets(docs, texts):
         assert got[d]["base_sha256"] == spans_digest([("assign", a), ("access", b), ("hex", c)])
 
 
-def test_ledger(spark, docs):
-    first, rest = docs.filter("doc_id % 2 = 0"), docs
-    _, led = secrets.findings(first)
-    ledger = spark.createDataFrame(led.collect(), led.schema)
-    rows, new = secrets.findings(rest, ledger)
-    seen = {r.blob for r in ledger.collect()}
+def test_ledger(spark, docs, tmp_path):
+    first = docs.filter("doc_id % 2 = 0")
+    ledger = secrets.Ledger(spark)
+    _, led = secrets.findings(first, ledger)
+    seen = {r.blob for r in led.collect()}
+    assert seen == {sha(r.text or "") for r in first.collect()}
+    rows, new = secrets.findings(docs, ledger)
     assert seen.isdisjoint({r.blob for r in new.collect()})
-    whole, _ = secrets.findings(docs)
+    whole, all_blobs = secrets.findings(docs)
     assert by_id(rows) == by_id(whole)
-    _, again = secrets.findings(docs, ledger.unionByName(new), version=2)
-    assert again.count() == len(seen) + new.count()
+    _, none = secrets.findings(docs, ledger)
+    assert none.count() == 0
+    _, again = secrets.findings(docs, ledger, version=2)
+    assert again.count() == len(seen) + new.count() == all_blobs.count()
+    kept = str(tmp_path / "ledger")
+    led.write.parquet(f"file://{kept}/run=0")
+    _, rest = secrets.findings(docs, secrets.Ledger(spark, f"file://{kept}"))
+    assert rest.count() == new.count()
 
 
 def test_special_strings_in_capitals(spark):
@@ -568,6 +575,20 @@ def test_empty_and_repeated(spark, empty, repeated, bench):
     assert sorted(r.n_removed for r in gone.collect()) == [0, 0, len(PASSAGE), len(PASSAGE)]
 
 
+def test_clashing_names(spark, bench):
+    """Columns named like the operators' own come back as they were."""
+    names = ["__row", "_id", "_source", "_size", "_twin", "position", "copy", "text_sha256", "fp", "size", "rid", "k"]
+    for ids in ([1, 2, 3, 4], [1, 1, None, 4]):
+        rows = [(d, t, "en", "s", 1, *[f"{c}{i}" for c in names]) for i, (d, t) in enumerate(zip(ids, [prose(3, 80), prose(4, 70), prose(3, 80), prose(8, 90)], strict=True))]
+        df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"`{c}` string" for c in names))
+        was = {tuple(r) for r in df.collect()}
+        for stage in (stages.by_language, stages.exact, stages.mix) + ((stages.near,) if None in ids else ()):
+            out = stage(df)
+            assert out.columns[: len(df.columns)] == df.columns and {tuple(r)[: len(df.columns)] for r in out.collect()} <= was
+        assert stages.mix(df).columns[-2:] == ["mix_copy", "mix_position"]
+        assert stages.clean_of_benchmark(df, bench).columns == df.columns
+
+
 def test_stages(spark, docs, empty, repeated, bench):
     assert sorted(stages.exact(docs).columns) == sorted(docs.columns)
     left = {r.doc_id for r in stages.exact(docs).collect()}
