@@ -31,7 +31,8 @@ from .workspace import Workspace, ship
 
 WINDOW = 10
 SHARD_WORDS = 3_000_000
-BLOCK_CHARS = 64_000_000
+#: A block's phrases take up to 40 bytes a character while they are made.
+BLOCK_CHARS = 8_000_000
 SAMPLE = 8
 
 ship(__name__)

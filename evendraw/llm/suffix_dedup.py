@@ -8,8 +8,8 @@ string holds one; a fortieth of all positions are anchors.
 
 1. Anchors of whole texts, with a hash of the gram and one of the full context that
    strings around the anchor can reach. Equal contexts within a batch give one row.
-2. By gram: all but the first of equal contexts are covered wholly. Grams with one
-   context only are done. First members of grams with several contexts go on.
+2. By gram and context: all but the first of equal contexts are covered wholly. Grams
+   with one context only are done. First members of grams with several contexts go on.
 3. Their contexts' bytes are cut from the texts and the suffixes at their anchors
    sorted: prefix polynomial hashes and binary search give the common extension of
    two suffixes, and with it their order, in a mergesort over all runs at once. Common
@@ -170,34 +170,26 @@ def _anchor_rows(batches):
 
 
 def _class_rows(batches):
-    """One partition of anchors, all of a gram together -> covers and first members."""
-    parts = [[b.column(i).to_numpy(zero_copy_only=False) for i in range(5)] for b in batches]
-    if not parts:
-        return
-    gram, ctx, key, pos, covered = (np.concatenate(x) for x in zip(*parts, strict=True))
-    del parts
-    done = np.flatnonzero(covered)
-    live = np.flatnonzero(~covered)
-    g = np.sort(gram[live])
-    many = np.unique(g[1:][g[1:] == g[:-1]])
-    at = np.searchsorted(many, gram[live])
-    live = live[many[np.minimum(at, len(many) - 1)] == gram[live]] if len(many) else live[:0]
-    order = live[np.lexsort((pos[live], key[live], ctx[live], gram[live]))]
-    g, c = gram[order], ctx[order]
-    new_gram = np.concatenate(([True], g[1:] != g[:-1])) if len(order) else np.zeros(0, bool)
-    new = new_gram | np.concatenate(([True], c[1:] != c[:-1])) if len(order) else new_gram
-    first = np.flatnonzero(new)
-    head = first[np.cumsum(new) - 1] if len(order) else first
-    other = (key[order] != key[order][head]) | (pos[order] != pos[order][head])
-    gid = np.cumsum(new_gram)[first] - 1 if len(order) else first
-    count = np.bincount(gid) if len(gid) else np.zeros(0, np.int64)
-    reps = order[first[count[gid] > 1]]
-    hot = count[gid[count[gid] > 1]] > HOT_CONTEXTS
-    rows = np.concatenate((done, order[other], reps))
-    kind = np.concatenate((np.zeros(len(done) + int(other.sum()), np.int8), np.where(hot, 2, 1).astype(np.int8)))
-    for i in range(0, len(rows), 100_000):
-        s = slice(i, i + 100_000)
-        yield pa.RecordBatch.from_arrays([pa.array(kind[s]), pa.array(key[rows[s]]), pa.array(pos[rows[s]]), pa.array(gram[rows[s]])], ["kind", "okey", "pos", "gram"])
+    """Anchors sorted by gram, context and place -> covers (kind 0) and the first member
+    of each context (kind 1). Only the last context's first member is carried along."""
+    last = (0, 0, 0, 0, False)
+    for batch in batches:
+        n = batch.num_rows
+        if not n:
+            continue
+        gram, ctx, key, pos, covered = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(5))
+        new = np.ones(n, bool)
+        new[1:] = (gram[1:] != gram[:-1]) | (ctx[1:] != ctx[:-1]) | covered[:-1]
+        goes_on = last[4] and not covered[0] and (gram[0], ctx[0]) == last[:2]
+        new[0] = not goes_on
+        head = np.maximum.accumulate(np.where(new, np.arange(n), -1))
+        hkey, hpos = np.where(head < 0, last[2], key[head]), np.where(head < 0, last[3], pos[head])
+        cover = covered | ~new & ((key != hkey) | (pos != hpos))
+        rows = np.concatenate((np.flatnonzero(cover), np.flatnonzero(new & ~covered)))
+        kind = np.zeros(len(rows), np.int8)
+        kind[int(cover.sum()) :] = 1
+        last = (gram[-1], ctx[-1], hkey[-1], hpos[-1], not covered[-1])
+        yield pa.RecordBatch.from_arrays([pa.array(kind), pa.array(key[rows]), pa.array(pos[rows]), pa.array(gram[rows])], ["kind", "okey", "pos", "gram"])
 
 
 def _context_rows(batches):
@@ -391,16 +383,21 @@ def covers(texts: DataFrame, ws: Workspace) -> DataFrame:
     """texts (okey, text as bytes) -> (okey, s, e): bytes to remove, overlapping."""
     parts = int(texts.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     found = texts.select("okey", "text").mapInArrow(_anchor_rows, "gram long, ctx long, okey long, pos int, covered boolean")
-    classes = ws.put("classes", found.repartition(parts, "gram").mapInArrow(_class_rows, "kind byte, okey long, pos int, gram long"))
+    # dealt by gram and context, so that a gram with any number of contexts meets in no task
+    placed = found.repartition(parts, "gram", "ctx").sortWithinPartitions("covered", "gram", "ctx", "okey", "pos")
+    classes = ws.put("classes", placed.mapInArrow(_class_rows, "kind byte, okey long, pos int, gram long"))
+    firsts = classes.filter("kind = 1").select("okey", "pos", "gram")
+    several = firsts.groupBy("gram").agg(F.count(F.lit(1)).alias("c")).filter("c > 1")
+    spread = ws.put("spread", firsts.join(several, "gram").select("okey", "pos", "gram", F.when(F.col("c") > HOT_CONTEXTS, 2).otherwise(1).alias("kind")))
     whole = classes.filter("kind = 0").select("okey", F.greatest(F.col("pos") - (WIDTH - 1), F.lit(0)).cast("long").alias("s"), (F.col("pos") + SPAN).cast("long").alias("e"))
 
     def contexts(kind: int) -> DataFrame:
-        spots = classes.filter(F.col("kind") == kind).groupBy("okey").agg(F.collect_list(F.struct("pos", "gram")).alias("spots"))
+        spots = spread.filter(F.col("kind") == kind).groupBy("okey").agg(F.collect_list(F.struct("pos", "gram")).alias("spots"))
         return texts.join(spots, "okey").mapInArrow(_context_rows, "gram long, okey long, pos int, lft binary, rgt binary")
 
     some = contexts(1).repartition(parts, "gram").sortWithinPartitions("gram").mapInArrow(_repeat_rows, "okey long, s long, e long")
     out = whole.unionByName(some)
-    if not classes.filter("kind = 2").isEmpty():
+    if not spread.filter("kind = 2").isEmpty():
         rows = contexts(2).mapInArrow(_window_rows, "h1 long, h2 long, okey long, s long")
         first = rows.groupBy("h1", "h2").agg(F.min(F.struct("okey", "s")).alias("f"), F.count(F.lit(1)).alias("c")).filter("c > 1").select("h1", "h2", F.col("f.okey").alias("fk"), F.col("f.s").alias("fs"))
         later = rows.join(first, ["h1", "h2"]).filter("okey > fk or okey = fk and s > fs")
