@@ -38,6 +38,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -136,6 +137,16 @@ def portions(texts: list, size: int = PORTION):
         yield part
 
 
+def bites(batches):
+    """Slices of the batches with about PORTION bytes of text each."""
+    for batch in batches:
+        size = pc.fill_null(pc.binary_length(batch.column("text")), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+        part = np.cumsum(size) // PORTION
+        edges = [0, *(np.flatnonzero(part[1:] != part[:-1]) + 1).tolist(), batch.num_rows]
+        for i, j in zip(edges[:-1], edges[1:], strict=True):
+            yield batch.slice(i, j - i)
+
+
 def fingerprints(texts: list, k: int = SHINGLE_WORDS) -> np.ndarray:
     """Unsigned 64-bit fingerprints of UTF-8 texts."""
     out = [np.zeros(0, np.uint64)]
@@ -155,7 +166,7 @@ def fingerprints(texts: list, k: int = SHINGLE_WORDS) -> np.ndarray:
 
 
 def _fingerprints(batches):
-    for batch in batches:
+    for batch in bites(batches):
         out = fingerprints(batch.column("text").cast(pa.binary()).to_pylist())
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(out.view(np.int64))], ["doc_id", "fp"])
 
@@ -292,9 +303,9 @@ def _texts(batch) -> list:
 def _classed(words: int):
     def rows(batches):
         roll = Rolling(31)
-        for batch in batches:
-            for found in _fingerprints([batch]):
-                yield found.append_column("c", pa.array(Sets(_texts(batch), words, roll).classes, pa.binary()))
+        for batch in bites(batches):
+            fp = fingerprints(_texts(batch)).view(np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(fp), pa.array(Sets(_texts(batch), words, roll).classes, pa.binary())], ["doc_id", "fp", "c"])
 
     return rows
 
@@ -304,7 +315,7 @@ def _counted(words: int):
 
     def rows(batches):
         roll, cells = Rolling(31), np.zeros(SKETCH, np.int64)
-        for batch in batches:
+        for batch in bites(batches):
             cells += np.bincount((Sets(_texts(batch), words, roll).x % np.uint64(SKETCH)).astype(np.int64), minlength=SKETCH)
         at = np.flatnonzero(cells)
         for i in range(0, len(at), 100_000):
@@ -337,7 +348,7 @@ def _listed(sent, words: int, similarity: float):
         cells, roll = sent.value, Rolling(31)
         load = cells.mean()
         usual = load + 4 * load**0.5
-        for batch in batches:
+        for batch in bites(batches):
             sets = Sets(_texts(batch), words, roll)
             n, x, classes = sets.n, sets.x, pa.array(sets.classes, pa.binary())
             if not len(x):
@@ -458,7 +469,7 @@ def _wanted_sets(sent, words: int):
 
     def rows(batches):
         roll = Rolling(31)
-        for batch in batches:
+        for batch in bites(batches):
             sets = Sets(_texts(batch), words, roll)
             found = [(c, s) for c, s in zip(sets.classes, sets.each(), strict=True) if sent.value[xxhash.xxh3_64_intdigest(c) % WANTED_BITS]]
             yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in found], pa.binary()), pa.array([s.view(np.int64) for _, s in found], pa.list_(pa.int64()))], ["c", "s"])
