@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.keep import keep
@@ -11,7 +11,7 @@ from ..plans.model import JoinQuery, Rel
 from ..plans.topology import join_tree
 from . import bounds as bd
 from . import stats as st
-from .collect import SampleResult, collect
+from .collect import SampleResult, collect, first_k
 from .descend import Rng, numbered, position_index, results, walk_by_position, walk_down
 from .levels import EXACT, Bounds, weigh
 
@@ -37,7 +37,9 @@ def full_join_sample(query: JoinQuery, k: int, rng: Rng, replace: bool = True) -
     joined = full_join(query)
     ids = [F.col(c) for c in results(query)]
     if not replace:
-        return joined.withColumn("_h", draw(rng.mode, F.lit(rng.seed), *ids)).orderBy("_h", *ids).limit(k).drop("_h")
+        # the hash stands for the walk's number: the results with the k least
+        hashed = keep(joined.withColumn("round", F.lit(0).cast("long")).withColumn("walk", draw(rng.mode, F.lit(rng.seed), *ids)))
+        return first_k(hashed, k).drop("round", "walk")
     chunk = F.pmod(F.xxhash64(*ids), F.lit(1024))
     from ..functions.prefix import running_total
 
@@ -88,7 +90,3 @@ def by_bounds(query: JoinQuery, k: int, rng: Rng, bounds: Bounds, root: str | No
     # the pass can only lower W0 below the bound of the virtual root, never raise it
     spark = query.rels[0].df.sparkSession
     return collect(k, lambda r, n: walk_down(levels, numbered(spark, n, r), rng), levels.w0)
-
-
-def distinct_rank(df: DataFrame, columns: list[str]) -> DataFrame:
-    return df.withColumn("place", F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(*columns)))

@@ -7,8 +7,7 @@ rule, and multiplicities of equal rows are factors, as our relations are bags.""
 
 from __future__ import annotations
 
-from fractions import Fraction
-from itertools import product
+import math
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -58,19 +57,35 @@ def agm_chain(sizes: list[int]) -> tuple[int, list[int]]:
     return best[True]
 
 
-def fractional_cover(attrs: dict[str, list[str]], sizes: dict[str, int]) -> float:
-    """The least product of sizes ** weight over edge covers with weights 0, 1/2, 1,
-    which are enough for relations of two attributes: a bound on any query's size."""
-    names = list(attrs)
-    every = sorted({x for s in attrs.values() for x in s})
-    best = None
-    for w in product((Fraction(0), Fraction(1, 2), Fraction(1)), repeat=len(names)):
-        if all(sum(w[i] for i, a in enumerate(names) if x in attrs[a]) >= 1 for x in every):
-            value = 1.0
-            for i, a in enumerate(names):
-                value *= float(sizes[a]) ** float(w[i])
-            best = value if best is None else min(best, value)
-    return best if best is not None else 0.0
+def packing(attrs: dict[str, list[str]], cost: dict[str, float]) -> tuple[float, dict[str, float]]:
+    """The largest sum of attribute weights of which no relation holds more than its
+    cost, and the relations' shadow prices: the cheapest fractional cover, by the
+    simplex method with the lowest index first, which cannot cycle."""
+    rows, cols = list(attrs), sorted({x for s in attrs.values() for x in s})
+    n = len(cols)
+    table = [[float(x in attrs[a]) for x in cols] + [float(i == j) for j in range(len(rows))] + [cost[a]] for i, a in enumerate(rows)]
+    gain = [1.0] * n + [0.0] * (len(rows) + 1)
+    basis = [n + i for i in range(len(rows))]
+    while (enter := next((j for j in range(n + len(rows)) if gain[j] > 1e-12), None)) is not None:
+        ratios = [(row[-1] / row[enter], basis[i], i) for i, row in enumerate(table) if row[enter] > 1e-12]
+        if not ratios:
+            break
+        leave = min(ratios)[2]
+        pivot = [x / table[leave][enter] for x in table[leave]]
+        table = [pivot if i == leave else [x - row[enter] * y for x, y in zip(row, pivot, strict=True)] for i, row in enumerate(table)]
+        gain = [x - gain[enter] * y for x, y in zip(gain, pivot, strict=True)]
+        basis[leave] = enter
+    return -gain[-1], {a: -gain[n + i] for i, a in enumerate(rows)}
+
+
+def fractional_cover(attrs: dict[str, list[str]], sizes: dict[str, int], multiplicity: dict[str, int] | None = None) -> float:
+    """The least product of sizes ** weight over fractional edge covers: a bound on any
+    query's size, cyclic or not, with relations of any number of attributes. Relations
+    that repeat rows count with their distinct rows and the most equal ones."""
+    if any(n == 0 for n in sizes.values()):
+        return 0.0
+    value, _ = packing(attrs, {a: math.log(n) for a, n in sizes.items()})
+    return math.exp(value) * math.prod((multiplicity or {}).values())
 
 
 def agm(query: JoinQuery, tree: JoinTree, stats: dict) -> Bounds:
@@ -96,12 +111,13 @@ def agm(query: JoinQuery, tree: JoinTree, stats: dict) -> Bounds:
     return Bounds("agm", table, const, root)
 
 
-def heavy_light(query: JoinQuery, tree: JoinTree, stats: dict, h: int, root_exact: bool = False) -> Bounds:
-    """Degrees of heavy values (at least h rows) are known, others are below h. The
+def heavy_light(query: JoinQuery, tree: JoinTree, stats: dict, h: int | None = None) -> Bounds:
+    """Degrees of heavy values (at least h rows) are known, others are below h (by default
+    the least that leaves few heavy values). The
     bound of a key adds what its light children can reach and, over all heavy values
     that its children can meet, what those reach. Heavy tables have at most size/h
     rows."""
-    chain = chain_of(tree)
+    chain, h = chain_of(tree), h or default_threshold(query, tree)
     light, table, const = 1, {}, {}  # light: bound of a tuple of a whose next value is light
     over_heavy = 0  # sum of bounds over heavy next values of a
     for i in reversed(range(1, len(chain))):

@@ -47,10 +47,39 @@ class SampleResult:
         raise ValueError("results that project to equal rows are separate results; a projection with duplicate removal is not uniform")
 
 
+#: So many results may meet in one task to be put in order.
+GATHERED = 100_000
+#: Cells of a histogram of walk numbers.
+CELLS = 4096
+
+
 def first_k(df: DataFrame, k: int) -> DataFrame:
     """The first k accepted in order of rounds and walks, not the first to finish,
     as finishing early goes with small degrees."""
-    return df.orderBy("round", "walk").limit(k)
+    return df.orderBy("round", "walk").limit(k) if k <= GATHERED else up_to(df, k)
+
+
+def up_to(df: DataFrame, k: int) -> DataFrame:
+    """As ``first_k``, without gathering the results: the round that holds the k-th and
+    its walk number are found from counts, then the rest is filtered out."""
+    before = 0
+    for r in df.groupBy("round").agg(F.count(F.lit(1)).alias("n"), F.max("walk").alias("top")).orderBy("round").collect():  # a row a round
+        if before + r["n"] <= k:
+            before += r["n"]
+            continue
+        low, high = 0, r["top"] + 1
+        while high - low > 1:
+            width = -(-(high - low) // CELLS)
+            cell = F.floor((F.col("walk") - low) / width).cast("long")
+            for c in df.filter((F.col("round") == r["round"]) & (F.col("walk") >= low) & (F.col("walk") < high)).groupBy(cell.alias("cell")).agg(F.count(F.lit(1)).alias("n")).orderBy("cell").collect():  # CELLS rows
+                if before + c["n"] > k:
+                    low, high = low + c["cell"] * width, min(high, low + (c["cell"] + 1) * width)
+                    break
+                before += c["n"]
+            else:
+                low = high
+        return df.filter((F.col("round") < r["round"]) | (F.col("round") == r["round"]) & (F.col("walk") < low))
+    return df
 
 
 def collect(k: int, draw_round: Callable[[int, int], DataFrame], w0: int, expected: float | None = None, replace: bool = True, identity: list[str] | None = None, join_size: int | None = None, max_walks: int = MAX_WALKS, is_empty: Callable[[], bool] | None = None) -> SampleResult:
@@ -98,4 +127,5 @@ def where(result: SampleResult, condition: Column) -> SampleResult:
     """A condition as a late selection: what passes is uniform over the results that
     pass."""
     df = result.df.filter(condition)
-    return SampleResult(df, result.walks, -1, result.w0, result.extra)
+    kept, passed = result.df.count(), df.count()
+    return SampleResult(df, result.walks, round(result.accepted * passed / kept) if kept else 0, result.w0, result.extra)

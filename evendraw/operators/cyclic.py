@@ -14,27 +14,44 @@ from ..functions.rng import draw
 from ..plans.model import JoinQuery, JoinTree
 from ..plans.topology import Cut, cuts_by_condition, cuts_by_relation, join_tree
 from . import stats as st
+from .bounds import agm, fractional_cover, max_degree, minimum
 from .collect import SampleResult, collect
 from .descend import Rng, numbered, position_index, walk_by_position, walk_down
 from .explore import pilot, size_estimate
-from .levels import EXACT, Bounds, join_size, weigh
+from .levels import EXACT, HOT_MEMBERS, Bounds, join_size, weigh
 
 
-def residual(query: JoinQuery, cut: Cut) -> tuple[DataFrame, list[str]]:
-    """(the relations taken out, joined; the attributes they share with the skeleton)."""
-    parts = [query.narrow(a) for a in cut.residual]
-    out = parts[0]
-    for p in parts[1:]:
-        shared = [c for c in p.columns if c in out.columns]
-        out = out.join(p, shared) if shared else out.crossJoin(p)
+def residual(query: JoinQuery, cut: Cut) -> list[tuple[DataFrame, list[str], list[str]]]:
+    """The relations taken out, in parts: (joined rows, the attributes shared with the
+    skeleton, aliases). Relations that share attributes beyond the skeleton's are one
+    part; given a skeleton result, parts are chosen apart from each other."""
     skeleton = {x for s in cut.skeleton.attrs.values() for x in s}
-    return out, sorted({x for a in cut.residual for x in query.attrs[a]} & skeleton)
+    inner = {a: set(query.attrs[a]) - skeleton for a in cut.residual}
+    parts: list[list[str]] = []
+    for a in cut.residual:
+        near = [p for p in parts if any(inner[a] & inner[b] for b in p)]
+        parts = [p for p in parts if p not in near] + [[b for p in near for b in p] + [a]]
+    out = []
+    for part in parts:
+        todo = part[1:]
+        rows = query.narrow(part[0])
+        while todo:  # in an order that stays connected
+            a = next(x for x in todo if set(query.attrs[x]) & set(rows.columns))
+            todo.remove(a)
+            rows = rows.join(query.narrow(a), [c for c in query.attrs[a] if c in rows.columns])
+        out.append((rows, sorted({x for a in part for x in query.attrs[a]} & skeleton), part))
+    return out
 
 
 def residual_max(query: JoinQuery, cut: Cut) -> DataFrame:
-    """One row m: the most residual rows for one value of the shared attributes."""
-    rows, shared = residual(query, cut)
-    return rows.groupBy(*shared).agg(F.count(F.lit(1)).alias("d")).agg(F.coalesce(F.max("d"), F.lit(0)).alias("m"))
+    """One row m: the most residual rows for one skeleton result; over several parts the
+    product of their most."""
+    most = None
+    for i, (rows, shared, _) in enumerate(residual(query, cut)):
+        m = rows.groupBy(*shared).agg(F.count(F.lit(1)).alias("d")).agg(F.coalesce(F.max("d"), F.lit(0)).alias(f"m{i}"))
+        most = m if most is None else most.crossJoin(m).select((F.col("m") * F.col(f"m{i}")).alias("m"))  # of one row each
+        most = most.withColumnRenamed("m0", "m")
+    return most
 
 
 @dataclass
@@ -49,13 +66,16 @@ class CutScore:
 
 
 def score_cuts(query: JoinQuery, cuts: list[Cut], estimator: str = "exact", pilots: int = 2_000, seed: int = 7) -> list[CutScore]:
-    """M_r and the skeleton's size for each cut: exact, or by pilot walks, which cost
-    little and are part of a sampler's total time."""
+    """M_r and the skeleton's size for each cut: exact, by pilot walks, which cost little
+    and are part of a sampler's total time, or by the cover bound of the sizes."""
     out = []
     for c in cuts:
         m = 1 if c.kind == "condition" else residual_max(query, c).first()[0]
         tree = join_tree(c.skeleton)
-        if estimator == "exact":
+        if estimator == "cover":
+            stats = st.edge_stats(c.skeleton, tree)
+            size = fractional_cover(c.skeleton.attrs, {a: s["size"] for a, s in stats.items()}, {a: s["mu"] for a, s in stats.items()})
+        elif estimator == "exact":
             size = float(join_size(c.skeleton, tree).first()[0])
         else:
             pos = position_index(c.skeleton, tree, with_degrees=True)
@@ -74,37 +94,77 @@ def choose_cut(query: JoinQuery, estimator: str = "walk", conditions: bool = Tru
     return min(score_cuts(query, cuts, estimator, **kw), key=lambda s: (s.score, s.cut.kind != "relation", s.cut.name)).cut
 
 
-def orders(query: JoinQuery, cut: Cut, pilots: int = 2_000, seed: int = 7) -> list[tuple[float, JoinTree]]:
-    """Walk orders of a cut's skeleton by the product of sizes and degrees they start
-    from, the smallest first."""
+@dataclass
+class OrderScore:
+    """A walk order: the weight that maximum degrees start from, the size that pilot walks
+    along it estimate, and how far off that may be (z = 1.96)."""
+
+    tree: JoinTree
+    w0: float
+    size: float
+    half_width: float
+
+    @property
+    def tries(self) -> float:
+        """Walks for a result, as estimated."""
+        return self.w0 / max(self.size - self.half_width, 1.0)
+
+
+def orders(query: JoinQuery, cut: Cut, pilots: int = 2_000, seed: int = 7) -> list[OrderScore]:
+    """Walk orders of a cut's skeleton, one for each root, by the walks that a result
+    takes: the weight they start from over the size that pilot walks surely see."""
     out = []
     for a in cut.skeleton.aliases:
         tree = join_tree(cut.skeleton, a)
-        stats = st.edge_stats(cut.skeleton, tree)
-        out.append((float(st.max_degree_product(tree, stats)), tree))
-    return sorted(out, key=lambda x: (x[0], x[1].root))
-
-
-def residual_index(query: JoinQuery, cut: Cut) -> tuple[DataFrame, list[str], int]:
-    rows, shared = residual(query, cut)
-    ids = [F.col(f"rid_{a}") for a in cut.residual]
-    index = keep(running_total(rows, shared, ids, F.lit(1), "pos"))
-    m = index.agg(F.coalesce(F.max("pos") + 1, F.lit(0))).first()[0]
-    return index, shared, m
+        pos = position_index(cut.skeleton, tree, with_degrees=True)
+        seen = size_estimate(pos, pilot(pos, numbered(query.rels[0].df.sparkSession, pilots), Rng(seed))).first()
+        out.append(OrderScore(tree, float(st.max_degree_product(tree, pos.stats)), float(seen["estimate"] or 0.0), float(seen["half_width"] or 0.0)))
+        pos.release()
+    return sorted(out, key=lambda x: (x.tries, x.tree.root))
+
+
+def residual_index(query: JoinQuery, cut: Cut) -> tuple[list[tuple[DataFrame, list[str], int]], int]:
+    """([(positions of a part's rows by shared key, the key, most rows of one)], M_r). A
+    hot key is numbered in chunks."""
+    out, m = [], 1
+    for rows, shared, part in residual(query, cut):
+        most = rows.groupBy(*shared).agg(F.count(F.lit(1)).alias("d")).agg(F.coalesce(F.max("d"), F.lit(0))).first()[0]
+        index = keep(running_total(rows, shared, [F.col(f"rid_{a}") for a in part], F.lit(1), "pos", max(1, -(-most // HOT_MEMBERS))))
+        out.append((index, shared, most))
+        m *= most
+    return out, m
+
+
+def residual_step(walks: DataFrame, parts: list[tuple[DataFrame, list[str], int]], rng: Rng) -> DataFrame:
+    """For each part a position below its most rows is drawn for each skeleton result; a
+    missing one rejects it, so acceptance and the uniform choice are one join on
+    (shared key, position)."""
+    out = walks
+    for i, (index, shared, most) in enumerate(parts):
+        pos = F.pmod(draw(rng.mode, F.lit(rng.seed), F.col("round"), F.col("walk"), F.lit(f"residual{i or ''}")), F.lit(max(1, most)))
+        out = out.withColumn("pos", pos).join(index, [*shared, "pos"]).drop("pos")
+    return out
 
 
-def residual_step(walks: DataFrame, index: DataFrame, shared: list[str], m: int, rng: Rng) -> DataFrame:
-    """A position below M_r is drawn for each skeleton result; a missing one rejects it,
-    so acceptance and the uniform choice are one join on (shared key, position)."""
-    pos = F.pmod(draw(rng.mode, F.lit(rng.seed), F.col("round"), F.col("walk"), F.lit("residual")), F.lit(max(1, m)))
-    return walks.withColumn("pos", pos).join(index, [*shared, "pos"]).drop("pos")
+def weak_bounds(query: JoinQuery, tree: JoinTree, stats: dict) -> Bounds:
+    """The weak sampler's bounds: the lesser of the cover's and the degrees' at each key.
+    Covers are for chains; elsewhere, and where their start is no lower, degrees serve."""
+    product = max_degree(tree, stats)
+    if not tree.is_chain() or len(tree.preorder()) < 2:
+        return product
+    cover = agm(query, tree, stats)
+    return minimum(tree, query, product, cover) if cover.root < product.root else product
 
 
 def skeleton_sampler(skeleton: JoinQuery, tree: JoinTree, method: str, rng: Rng, bounds: Bounds | None = None):
-    """(draw(round, n), W0) for the skeleton: "ew" exact weights, "eo" maximum degrees,
-    "bound" any given bounds."""
+    """(draw(round, n), W0) for the skeleton: "ew" exact weights, "eo" the lesser of
+    maximum degrees and covers, "md" maximum degrees, "bound" any given bounds."""
     spark = skeleton.rels[0].df.sparkSession
     if method == "eo":
+        stats = st.edge_stats(skeleton, tree)
+        bounds = weak_bounds(skeleton, tree, stats)
+        method = "md" if bounds.kind == "max_degree" else "bound"
+    if method == "md":
         pos = position_index(skeleton, tree)
         return lambda r, n: walk_by_position(pos, numbered(spark, n, r), rng), st.max_degree_product(tree, pos.stats)
     levels = weigh(skeleton, tree, bounds if method == "bound" else EXACT, keep=True)
@@ -112,14 +172,15 @@ def skeleton_sampler(skeleton: JoinQuery, tree: JoinTree, method: str, rng: Rng,
 
 
 def sample(query: JoinQuery, k: int, rng: Rng, method: str = "ew", cut: Cut | None = None, root: str | None = None, replace: bool = True, estimator: str = "walk", pilots: int | None = None) -> SampleResult:
-    """k results of a cyclic query (an acyclic one is its own skeleton)."""
+    """k results of a cyclic query (an acyclic one is its own skeleton). root "best": the
+    order in which a result takes the fewest walks by maximum degrees."""
     spark = query.rels[0].df.sparkSession
     from ..plans.topology import is_acyclic
 
     if is_acyclic(query.attrs) and cut is None:
         cut = Cut("none", "acyclic", query)
     cut = cut or choose_cut(query, estimator)
-    tree = join_tree(cut.skeleton, root)
+    tree = orders(query, cut)[0].tree if root == "best" else join_tree(cut.skeleton, root)
     ids = [f"rid_{a}" for a in query.aliases]
     if method == "oe":
         from .explore import Explorer, confidence_bounds
@@ -128,30 +189,16 @@ def sample(query: JoinQuery, k: int, rng: Rng, method: str = "ew", cut: Cut | No
         scratch = Scratch(spark)
         walked = scratch.put(pilot(pos, numbered(spark, pilots or max(2_000, k), -1), Rng(rng.seed + 1, rng.mode)))
         ex = Explorer(cut.skeleton, tree, rng, {a: scratch.put(d) for a, d in confidence_bounds(pos, walked).items()}, scratch)
-        found = []
-        while True:
-            ex.start()
-            found.clear()
-
-            def base(r, n):
-                df, bad = ex.draw_round(r, n, spark)
-                found.append(bad)
-                return df
-
-            out = _rounds(query, cut, base, ex.w0, k, rng, replace, ids)
-            worst = ex.distrust(found)
-            ex.violations += worst
-            if not worst:
-                out.extra |= {"violations": ex.violations}
-                return out
+        pos.release()
+        return ex.run(lambda base, w0: _rounds(query, cut, base, w0, k, rng, replace, ids))
     draw_skeleton, w0 = skeleton_sampler(cut.skeleton, tree, method, rng)
     return _rounds(query, cut, draw_skeleton, w0, k, rng, replace, ids)
 
 
 def _rounds(query, cut, base, w0, k, rng, replace, ids) -> SampleResult:
     if cut.kind == "relation":
-        index, shared, m = residual_index(query, cut)
-        one, w = lambda r, n: residual_step(base(r, n), index, shared, m, rng), w0 * m
+        parts, m = residual_index(query, cut)
+        one, w = lambda r, n: residual_step(base(r, n), parts, rng), w0 * m
     elif cut.kind == "condition":
         (a, x), (b, y) = cut.demoted
         left, right = cut.skeleton.columns[(a, x)], cut.skeleton.columns[(b, y)]

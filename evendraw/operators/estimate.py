@@ -26,10 +26,9 @@ def mean(sample: DataFrame, value: Column) -> DataFrame:
 def quantiles(sample: DataFrame, value: Column, probs: list[float], accuracy: int = 10_000) -> DataFrame:
     """(p, value, low, high): with the band that holds for all quantiles at once."""
     band = F.sqrt(F.log(F.lit(2 / 0.05)) / (2 * F.count(value)))
-    got = sample.agg(band.alias("band"))
+    b = sample.agg(band.alias("band")).first()["band"] or 0.0
     out = None
     for p in probs:
-        b = got.first()["band"]
         q = sample.agg(*[F.percentile_approx(value, min(1.0, max(0.0, x)), accuracy).alias(n) for n, x in (("value", p), ("low", p - b), ("high", p + b))]).select(F.lit(p).alias("p"), "value", "low", "high")
         out = q if out is None else out.unionByName(q)
     return out

@@ -10,8 +10,8 @@ in which results under that key came too rarely."""
 
 from __future__ import annotations
 
-import math
-from dataclasses import dataclass
+from collections.abc import Callable
+from dataclasses import dataclass, field
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
@@ -28,6 +28,8 @@ from .descend import Positions, Rng, numbered, position_index
 from .levels import bucket_of
 
 THETA, Z = 64, 4.75
+#: Walks past a key before the share of completed ones may lower its limit.
+FEEDBACK_WALKS = 256
 
 
 def pilot(pos: Positions, walks: DataFrame, rng: Rng) -> DataFrame:
@@ -98,6 +100,10 @@ class Explorer:
     w0: int = 0
     root_size: int = 1
     root_rows: DataFrame | None = None
+    improving: bool = True
+    raised: int = 0
+    visited: dict = field(default_factory=dict)
+    history: list = field(default_factory=list)
 
     def weigh_rows(self, rows: DataFrame, alias: str) -> DataFrame:
         """rows with a flag exact -> for each child g: B_g and exact_g, and W. Under a key
@@ -113,6 +119,67 @@ class Explorer:
             w = (w * F.col(f"B_{g}")).cast("decimal(38,0)")
         return rows.withColumn("W", w).filter("W > 0")
 
+    def repair(self) -> int:
+        """Raises limits below their children's total weight to it, from the leaves up, so
+        that every limit holds before the first round. Returns how many were raised."""
+        raised = 0
+        for a in [x for x in self.tree.postorder() if x != self.tree.root and self.tree.children(x)]:
+            keys, lim = self.tree.keys[a], self.limits[a]
+            rows = self.scratch.put(self.query.narrow(a).join(lim.select(*keys), keys, "left_semi").withColumn("exact", F.lit(False)))
+            total = self.weigh_rows(rows, a).groupBy(*keys).agg(F.sum("W").cast("decimal(38,0)").alias("_T"))
+            new = lim.join(total, keys, "left").withColumn("_up", F.coalesce(F.col("_T") > F.col("B"), F.lit(False)))
+            new = self.scratch.put(new.withColumn("B", F.when(F.col("_up"), F.col("_T")).otherwise(F.col("B").cast("decimal(38,0)"))).drop("_T"))
+            raised += new.filter("_up").count()
+            self.limits[a] = new.drop("_up")
+        return raised
+
+    def improve(self) -> None:
+        """Between rounds: at the keys that walks have visited, the children's total weight
+        replaces a larger limit, and at those that many have passed, so does the upper
+        limit of what the share of completed walks says. Weights change for later rounds
+        only."""
+        for a, (visited, done) in self.visited.items():
+            keys = self.tree.keys[a]
+            if not self.tree.children(a) or a not in self.limits:
+                continue
+            lim = self.limits[a].withColumn("B", F.col("B").cast("decimal(38,0)"))
+            seen = visited.groupBy(*keys).agg(F.min("_T").alias("_T"))
+            passed = visited.groupBy(*keys).agg(F.sum("n").alias("n")).join(done.groupBy(*keys).agg(F.count(F.lit(1)).alias("done")), keys, "left").fillna(0, ["done"]).filter(F.col("n") >= FEEDBACK_WALKS)
+            low = feedback(lim, keys, passed).join(seen, keys, "left")
+            self.limits[a] = self.scratch.put(low.withColumn("B", F.least(F.col("B"), F.coalesce("_T", F.col("B"))).cast("decimal(38,0)")).drop("_T"))
+        self.repair()
+
+    def run(self, rounds: Callable) -> SampleResult:
+        """rounds(draw(round, n), W0) -> a result of several rounds. Limits are repaired
+        first and improved between rounds; should one break all the same, every round
+        drawn with it is thrown away, and other walks are drawn."""
+        spark, base = self.query.rels[0].df.sparkSession, 0
+        self.raised = self.repair()
+        while True:
+            self.start()
+            found, self.history = [], []
+
+            def one(round_no: int, n: int, found=found, base=base) -> DataFrame:
+                if round_no and self.improving:
+                    self.improve()
+                    self.start()
+                df, bad = self.draw_round(base + round_no, n, spark)
+                found.append(bad)
+                self.history.append((n, self.w0))
+                return df
+
+            out = rounds(one, self.w0)
+            worst = self.distrust(found)
+            self.violations += worst
+            if not worst:
+                break
+            base += 1000
+        if len({w for _, w in self.history}) > 1 and out.walks:
+            # rounds start from different weights: their harmonic mean makes the size estimate unbiased
+            out.w0 = round(out.w0 // self.history[0][1] * out.walks / sum(n / w for n, w in self.history))
+        out.extra |= {"violations": self.violations, "raised": self.raised, "w0_by_round": [w for _, w in self.history]}
+        return out
+
     def start(self) -> None:
         rows = self.query.narrow(self.tree.root).withColumn("exact", F.lit(False))
         self.root_rows = self.scratch.put(self.weigh_rows(self.scratch.put(rows), self.tree.root))
@@ -123,6 +190,7 @@ class Explorer:
         """(accepted walks, keys whose limit is below their children's weight)."""
         tree, rng = self.tree, self.rng
         bad: dict[str, DataFrame] = {}
+        passed: dict[str, DataFrame] = {}
         out = numbered(spark, n, round_no)
         for a in tree.preorder():
             keys = tree.keys.get(a, [])
@@ -137,6 +205,7 @@ class Explorer:
                 totals = rows.groupBy(*keys, "exact").agg(F.sum("W").cast("decimal(38,0)").alias("_T"), F.count(F.lit(1)).alias("_d"))
                 out = out.withColumnRenamed(f"B_{a}", "_B").withColumnRenamed(f"exact_{a}", "exact").join(totals, [*keys, "exact"])
                 bad[a] = out.filter("_T > _B").select(*keys).distinct()
+                passed[a] = out.filter("not exact").groupBy(*keys).agg(F.min("_T").alias("_T"), F.count(F.lit(1)).alias("n"))
             x = below(rng.mode, F.col("_B"), F.lit(rng.seed), F.col("round"), F.col("walk"), F.lit(a), wide=True)
             out = out.withColumn("_x", x)
             by = [*keys, "exact"] if keys else []
@@ -149,6 +218,7 @@ class Explorer:
             carried = [c for g in tree.children(a) for c in (f"B_{g}", f"exact_{g}")]
             guide = placed.select(*by, F.explode(spread).alias("_bucket"), "lo", "hi", f"rid_{a}", *[c for c in self.query.attrs[a] if c not in keys], *carried)
             out = out.drop("_B", "_T", "_d", *([] if by else ["exact"])).join(guide, [*by, "_bucket"]).filter("_x >= lo and _x < hi").drop("_x", "_bucket", "lo", "hi", "exact")
+        self.visited = {a: (v, out.select(*tree.keys[a])) for a, v in passed.items()}
         return out, bad
 
     def distrust(self, rounds: list[dict[str, DataFrame]]) -> int:
@@ -170,8 +240,10 @@ def feedback(limits: DataFrame, keys: list[str], passed: DataFrame, frozen: str
     drew at the key and how many of them were completed; done/n of the frozen bound
     estimates the results below, and its upper limit may replace the bound."""
     p = F.col("done") / F.col("n")
-    upper = F.ceil(F.col(frozen) * F.least(F.lit(1.0), p + z * F.sqrt(p * (1 - p) / F.col("n")) + z * z / F.col("n"))).cast("long")
-    return limits.join(passed, keys, "left").withColumn(frozen, F.when(F.col("n").isNotNull() & (F.col("n") > 0), F.least(F.col(frozen), upper)).otherwise(F.col(frozen))).drop("n", "done")
+    share = F.least(F.lit(1.0), p + z * F.sqrt(p * (1 - p) / F.col("n")) + z * z / F.col("n"))
+    value, old = F.col(frozen).cast("double") * share, F.col(frozen).cast("decimal(38,0)")
+    upper = F.when(value < float(1 << 62), F.ceil(value).cast("decimal(38,0)")).otherwise(old)
+    return limits.join(passed, keys, "left").withColumn(frozen, F.when(F.col("n") > 0, F.least(old, upper)).otherwise(old)).drop("n", "done")
 
 
 def sample(query: JoinQuery, tree: JoinTree, k: int, rng: Rng, pilots: int | None = None, theta: int = THETA, z: float = Z, pos: Positions | None = None) -> SampleResult:
@@ -186,29 +258,8 @@ def sample(query: JoinQuery, tree: JoinTree, k: int, rng: Rng, pilots: int | Non
     limits = {a: scratch.put(df) for a, df in confidence_bounds(pos, walked, theta, z).items()}
     guess = size_estimate(pos, walked).first()
     ex = Explorer(query, tree, rng, limits, scratch)
-    base = 0
-    while True:
-        ex.start()
-        found: list[dict[str, DataFrame]] = []
-
-        def one(round_no: int, m: int, found=found, base=base) -> DataFrame:
-            df, bad = ex.draw_round(base + round_no, m, spark)
-            found.append(bad)
-            return df
-
-        expected = min(1.0, max(guess["estimate"] or 0.0, 1.0) / ex.w0) if ex.w0 else None
-        out = collect(k, one, ex.w0, expected)
-        worst = ex.distrust(found)
-        ex.violations += worst
-        if not worst:
-            break
-        base += 1000  # all rounds drawn with the broken bound are thrown away
-    out.extra = {"violations": ex.violations, "pilot_estimate": guess["estimate"], "half_width": guess["half_width"], "limits": limits}
+    out = ex.run(lambda one, w0: collect(k, one, w0, min(1.0, max(guess["estimate"] or 0.0, 1.0) / w0) if w0 else None))
+    out.extra |= {"pilot_estimate": guess["estimate"], "half_width": guess["half_width"], "limits": limits}
     if own:
         pos.release()
     return out
-
-
-def needed_pilots(relative_error: float, confidence_z: float, coefficient_of_variation: float) -> int:
-    """Walks for a size estimate of a relative error."""
-    return math.ceil((confidence_z * coefficient_of_variation / relative_error) ** 2)

@@ -23,14 +23,14 @@ WORDS = ["n_n_regionkey", "o1_o_orderpriority", "l2_l_returnflag"]
 NUMBERS = ["s_s_acctbal", "l1_l_quantity", "l1_l_extendedprice", "l1_l_discount", "l1_day", "o1_o_totalprice", "l2_l_quantity", "l2_l_extendedprice", "l2_l_discount", "l2_day", "days", "gap", "net1", "net2"]
 
 
-def features(query: JoinQuery, sample: DataFrame) -> DataFrame:
+def features(query: JoinQuery, sample: DataFrame, *kept: str) -> DataFrame:
     """The sample's payload, day numbers, the days between the shipments, discounted
-    prices, and the label."""
+    prices, and the label; and columns of the sample that are kept."""
     wide = query.payload(sample, COLUMNS)
     epoch = F.lit("1995-01-02").cast("date")
     day1, day2 = F.datediff("l1_l_shipdate", epoch), F.datediff("l2_l_shipdate", epoch)
     return wide.select(
-        *[F.col(c).cast("string").alias(c) for c in WORDS], *[c for c in NUMBERS if c in wide.columns], day1.alias("l1_day"), day2.alias("l2_day"), (day1 - day2).alias("days"), F.abs(day1 - day2).alias("gap"),
+        *kept, *[F.col(c).cast("string").alias(c) for c in WORDS], *[c for c in NUMBERS if c in wide.columns], day1.alias("l1_day"), day2.alias("l2_day"), (day1 - day2).alias("days"), F.abs(day1 - day2).alias("gap"),
         (F.col("l1_l_extendedprice") * (1 - F.col("l1_l_discount"))).alias("net1"), (F.col("l2_l_extendedprice") * (1 - F.col("l2_l_discount"))).alias("net2"), F.col("l1_y").cast("double").alias("label"),
     )
 
@@ -59,6 +59,18 @@ def curve(train: DataFrame, test: DataFrame, sizes: list[int], order: str = "wal
     return out
 
 
+def compare(train: DataFrame, whole: DataFrame, test: DataFrame, size: int, order: str = "walk") -> dict[str, dict]:
+    """Training on a sample of so many rows, and on the whole join; the error of the
+    latter's model is the inherent one."""
+    sampled = curve(train, test, [size], order)[0]
+    began = time.time()
+    model = pipeline().fit(whole)
+    trained = time.time()
+    acc = accuracy(model, test)
+    full = {"accuracy": acc, "inherent_error": 1 - acc, "train_s": trained - began, "test_s": time.time() - trained}
+    return {"sample": sampled, "full join": full}
+
+
 def regression(df: DataFrame, inputs: list[str], label: str):
     """A least-squares fit on a sample."""
     return LinearRegression(labelCol=label).fit(VectorAssembler(inputCols=inputs, outputCol="features").transform(df))

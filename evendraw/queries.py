@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from .functions.keep import keep, release_all
 from .functions.rng import draw
-from .operators import baselines, bounds, collect, cyclic, delta, descend, estimate, explore, learn, levels, measure, predicates, reverse
+from .operators import baselines, bounds, collect, cyclic, delta, descend, estimate, explore, levels, measure, predicates, reverse
 from .operators import stats as st
 from .operators.descend import Rng
 from .plans import topology
@@ -88,7 +88,7 @@ def _cut(q: JoinQuery, gone: str) -> topology.Cut:
 def _cyclic_size(q: JoinQuery, gone: str) -> DataFrame:
     """Counts folded along the skeleton, with the attributes of the residual kept."""
     cut = _cut(q, gone)
-    rows, shared = cyclic.residual(q, cut)
+    [(rows, shared, _)] = cyclic.residual(q, cut)
     closing = rows.groupBy(*shared).agg(F.count(F.lit(1)).alias("_r"))
     order = topology.join_tree(cut.skeleton).preorder()
     out, seen = None, []
@@ -342,7 +342,23 @@ def cut_table_qy(spark, sf_dir):
     return _cut_rows(spark, wl.qy(spark, sf_dir))
 
 
-@query()
+@query(f"""with {_NAT},
+cs as (select cn.ck, sn.n, cn.nk from cn join sn on cn.nk = sn.nk),
+sides as (select lo.pk, sum(cs.n) as w from lo join cs on lo.ck = cs.ck group by 1),
+nc as (select nk, count(*) as n from cn group by 1), no as (select cn.nk, count(*) as n from orders join cn on o_custkey = cn.ck group by 1),
+nl as (select cn.nk, count(*) as n from lo join cn on lo.ck = cn.ck group by 1),
+nx as (select cn.nk, sum(lp.n) as n from lo join cn on lo.ck = cn.ck join lp on lp.pk = lo.pk group by 1),
+half as (select (select sum(sides.w * lp.n) from sides join lp on sides.pk = lp.pk) as link,
+  (select sum(sn.n * nc.n * nx.n) from sn join nc on sn.nk = nc.nk join nx on nx.nk = sn.nk) as own,
+  (select sum(sn.n * no.n * nx.n) from sn join no on sn.nk = no.nk join nx on nx.nk = sn.nk) as line,
+  (select sum(sn.n * nl.n * nl.n) from sn join nl on sn.nk = nl.nk) as part)
+select 'demote s.s_nationkey=c1.c_nationkey' as cut, link::decimal(38,0) as skeleton_size from half
+union all select 'demote s.s_nationkey=c2.c_nationkey', link::decimal(38,0) from half
+union all select 'demote c1.c_custkey=o1.o_custkey', own::decimal(38,0) from half
+union all select 'demote o2.o_custkey=c2.c_custkey', own::decimal(38,0) from half
+union all select 'demote o1.o_orderkey=l1.l_orderkey', line::decimal(38,0) from half
+union all select 'demote l2.l_orderkey=o2.o_orderkey', line::decimal(38,0) from half
+union all select 'demote l1.l_partkey=l2.l_partkey', part::decimal(38,0) from half""")
 def cut_table_qy_conditions(spark, sf_dir):
     """Sizes after demoting an equality to a test on results."""
     q = wl.qy(spark, sf_dir)
@@ -356,9 +372,33 @@ def cut_choice(spark, sf_dir):
     return _rows(spark, [(n, cyclic.choose_cut(wl.ALL[n](spark, sf_dir), "exact", conditions=False).name) for n in ("qt", "qs", "qy")], "workload string, cut string")
 
 
-@query()
+@query("select * from (values ('qt', 'remove C'), ('qs', 'remove D')) t(workload, cut)")
 def cut_choice_by_walks(spark, sf_dir):
-    return _rows(spark, [(n, cyclic.choose_cut(wl.ALL[n](spark, sf_dir), "walk", conditions=False).name) for n in ("qt", "qs")], "workload string, cut string")
+    """The choice by pilot walks, over removals and demoted conditions."""
+    return _rows(spark, [(n, cyclic.choose_cut(wl.ALL[n](spark, sf_dir), "walk").name) for n in ("qt", "qs")], "workload string, cut string")
+
+
+@query("select 'cube' as query, round(power(7.0, 1.0) * power(11.0, 1.0), 6) as bound union all select 'star' as query, round(power(8.0 * 8.0 * 8.0, 0.5), 6) as bound union all select 'loop' as query, round(power(4.0 * 4.0 * 4.0 * 4.0 * 4.0, 0.5), 6) as bound")
+def cover_by_simplex(spark, sf_dir):
+    """Fractional covers: two relations of three attributes, a triangle, a cycle of five."""
+    f = bounds.fractional_cover
+    rows = [
+        ("cube", f({"A": ["x", "y", "z"], "B": ["z", "u", "v"], "C": ["y", "z"]}, {"A": 7, "B": 11, "C": 100})),
+        ("star", f({"A": ["x", "y"], "B": ["y", "z"], "C": ["z", "x"]}, {"A": 8, "B": 8, "C": 8})),
+        ("loop", f({k: [str(i), str((i + 1) % 5)] for i, k in enumerate("ABCDE")}, dict.fromkeys("ABCDE", 4))),
+    ]
+    return _rows(spark, [(n, round(x, 6)) for n, x in rows], "query string, bound double")
+
+
+@query(f"{sql_with('follows', 'popular')} select w as workload, true as holds from (values ('q3'), ('qf'), ('qt'), ('qs')) t(w)")
+def cover_holds(spark, sf_dir):
+    """The general cover bound is never below the join's size, on trees and cycles too."""
+    rows = []
+    for n in ("q3", "qf", "qt", "qs"):
+        q = wl.ALL[n](spark, sf_dir)
+        s = {a: q.narrow(a).groupBy(*q.attrs[a]).agg(F.count(F.lit(1)).alias("m")).agg(F.sum("m").alias("n"), F.max("m").alias("mu")).first() for a in q.aliases}
+        rows.append((n, bounds.fractional_cover(q.attrs, {a: r["n"] or 0 for a, r in s.items()}, {a: r["mu"] or 0 for a, r in s.items()}) * (1 + 1e-9) >= _size(n)(spark, sf_dir).first()[0]))
+    return _rows(spark, rows, "workload string, holds boolean")
 
 
 @query("select * from (values ('q3', true, 'l'), ('qx', false, null), ('star', true, 'l')) t(workload, applicable, source)")
@@ -496,8 +536,8 @@ def sample_qt_cyclic_md5(spark, sf_dir):
     q = wl.qt(spark, sf_dir)
     cut = _cut(q, "C")
     lv = levels.weigh(cut.skeleton, topology.join_tree(cut.skeleton, "A"), keep=True, wtype="bigint")
-    index, shared, m = cyclic.residual_index(q, cut)
-    return cyclic.residual_step(descend.walk_down(lv, descend.numbered(spark, 2000), MD5(15)), index, shared, m, MD5(15)).select("round", "walk", "rid_A", "rid_B", "rid_C")
+    parts, _ = cyclic.residual_index(q, cut)
+    return cyclic.residual_step(descend.walk_down(lv, descend.numbered(spark, 2000), MD5(15)), parts, MD5(15)).select("round", "walk", "rid_A", "rid_B", "rid_C")
 
 
 # ---- properties of samples --------------------------------------------------------------
@@ -616,7 +656,7 @@ def negative_controls(spark, sf_dir):
     return _rows(spark, [("pushed down sample", bool(alike)), ("raw walk", uniform)], "control string, passes boolean")
 
 
-@query("select * from (values ('independent', true), ('uniform over nations', true)) t(test, passes)")
+@query("select * from (values ('independent', true), ('neighbours unrelated', true), ('uniform over nations', true)) t(test, passes)")
 def independence_qx(spark, sf_dir):
     """Equal pairs near their expectation, and counts by nation near exact group sizes."""
     q = wl.qx(spark, sf_dir)
@@ -627,7 +667,9 @@ def independence_qx(spark, sf_dir):
     c = measure.collisions(df, descend.results(q), lv.total).first()
     exact = lv.rows["n"].select("rid_n", F.col("W").alias("n"))
     x = measure.chi_square(df, exact, ["rid_n"], k, lv.total).first()
-    return _rows(spark, [("independent", abs(c["pairs"] - c["expected"]) < 6 * max(1.0, c["expected"]) ** 0.5 + 3), ("uniform over nations", x["chi2"] < measure.chi_square_limit(x["cells"]))], "test string, passes boolean")
+    ranked = descend.rank_of(lv, df.select("round", "walk", *descend.results(q)))
+    lag = measure.lag_correlation(ranked).first()["lag1"]
+    return _rows(spark, [("neighbours unrelated", abs(lag) < 5 / k**0.5), ("independent", abs(c["pairs"] - c["expected"]) < 6 * max(1.0, c["expected"]) ** 0.5 + 3), ("uniform over nations", x["chi2"] < measure.chi_square_limit(x["cells"]))], "test string, passes boolean")
 
 
 @query("select 0::bigint as repeats, 500::bigint as k")
@@ -735,11 +777,20 @@ def skewed_bounds(spark, sf_dir):
     return _rows(spark, [("product > agm", b["product"].root > b["agm"].root), ("agm > heavy_light", b["agm"].root > b["heavy_light"].root), ("heavy_light >= size", b["heavy_light"].root >= size)], "rule string, holds boolean")
 
 
-@query()
+@query(f"""{sql_with('follows', 'popular')}
+select 'A' as root, {_long(_N('popular') + ' * ' + _D('follows', 'src') + ' * ' + _D('follows', 'src'))} as w0, 200::bigint as k, 0::bigint as strays, true as near
+union all select 'B' as root, {_long(_N('follows') + ' * ' + _D('popular', 'dst') + ' * ' + _D('follows', 'src'))} as w0, 200::bigint as k, 0::bigint as strays, true as near
+union all select 'C' as root, {_long(_N('follows') + ' * ' + _D('follows', 'dst') + ' * ' + _D('popular', 'dst'))} as w0, 200::bigint as k, 0::bigint as strays, true as near""")
 def order_sweep_qs(spark, sf_dir):
-    """Walk orders of the square query's best skeleton by the weight they start from."""
+    """Walk orders of the square query's best skeleton: the weight each starts from, a
+    sample drawn by each, and whether its pilots' size estimate is within three widths."""
     q = wl.qs(spark, sf_dir)
-    return _rows(spark, [(t.root, w) for w, t in cyclic.orders(q, _cut(q, "D"))], "root string, w0 double")
+    cut, rows = _cut(q, "D"), []
+    size = int(levels.join_size(cut.skeleton, topology.join_tree(cut.skeleton)).first()[0])
+    for o in cyclic.orders(q, cut):
+        _, k, strays, _ = _checked(o.tree.root, q, cyclic.sample(q, 200, Rng(24), "eo", cut, o.tree.root).df)
+        rows.append((o.tree.root, int(o.w0), k, strays, abs(o.size - size) <= 3 * o.half_width + 1))
+    return _rows(spark, rows, "root string, w0 long, k long, strays long, near boolean")
 
 
 @query(sql_with("follows") + " select 'wedge' as shape, count(*)::bigint as n from follows A, follows B where A.dst = B.src union all select 'path4' as shape, count(*)::bigint as n from follows A, follows B, follows C where A.dst = B.src and B.dst = C.src")
@@ -1004,34 +1055,11 @@ def stream_sessions(spark, sf_dir):
     return ev.run_to_end(ev.sessions(ev.event_stream(spark, sf_dir)), "complete")
 
 
-@query()
-def stream_closed_windows(spark, sf_dir):
-    return ev.run_to_end(ev.closed_windows(ev.event_stream(spark, sf_dir)), "append")
-
-
 @query("select user_id, count(*)::bigint as d from events group by 1")
 def stream_stateful_reservoir(spark, sf_dir):
     return ev.run_to_end(ev.reservoir(ev.event_stream(spark, sf_dir)), "update").select("user_id", "d")
 
 
-# ---- learning ---------------------------------------------------------------------------
-
-
-@query()
-def svm_curve(spark, sf_dir):
-    """Accuracy by sample size, on an independent test sample."""
-    q = wl.qml(spark, sf_dir, "lineitem_ret")
-    tree = topology.join_tree(q, "n")
-    lv = levels.weigh(q, tree, keep=True)
-    train = descend.walk_down(lv, descend.numbered(spark, 2000), Rng(91))
-    test = keep(learn.features(q, descend.walk_down(lv, descend.numbered(spark, 2000), Rng(92))))
-    feats = learn.features(q, train.select("walk", *descend.results(q)))
-    feats = keep(feats.withColumn("walk", F.monotonically_increasing_id()))
-    feats = feats.withColumn("walk", F.row_number().over(Window.orderBy(F.xxhash64("walk"))) - 1)  # the training sample only
-    out = learn.curve(feats, test, [500, 2000])
-    return _rows(spark, [(r["size"], float(r["accuracy"])) for r in out], "size long, accuracy double")
-
-
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A uniform sample of QX with exact weights."""
     q = wl.qx(spark, sf_dir)

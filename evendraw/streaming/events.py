@@ -11,15 +11,18 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from ..functions.keep import Scratch
 from ..plans.model import JoinQuery, JoinTree
 
 SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def event_stream(spark: SparkSession, folder: str, name: str = "events.parquet") -> DataFrame:
-    """The events file, or files that arrive in a folder, as a stream; ts becomes a
-    timestamp, as watermarks need one."""
-    return spark.readStream.schema(SCHEMA).option("pathGlobFilter", name).option("maxFilesPerTrigger", 1).parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
+def event_stream(spark: SparkSession, folder: str, name: str = "events.parquet", files: int | None = 1) -> DataFrame:
+    """The events file, or files that arrive in a folder, so many at once, as a stream; ts
+    becomes a timestamp, as watermarks need one."""
+    reader = spark.readStream.schema(SCHEMA).option("pathGlobFilter", name)
+    reader = reader.option("maxFilesPerTrigger", files) if files else reader
+    return reader.parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def run_to_end(stream: DataFrame, mode: str) -> DataFrame:
@@ -51,6 +54,21 @@ def closed_windows(events: DataFrame, lateness: str = "2 hours", width: str = "1
     return events.withWatermark("ts", lateness).groupBy(F.window("ts", width).alias("w")).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
 
 
+def arriving(parts: list[DataFrame], scratch: Scratch, lateness: str = "2 hours") -> DataFrame:
+    """Windows closed while parts of the events arrive one after another: the stream ends
+    after each and goes on from its checkpoint, with its watermark."""
+    spark, root = parts[0].sparkSession, f"{scratch.root}/arriving-{uuid.uuid4().hex}"
+    for part in parts:
+        part.select("event_id", "ts", "user_id", "event_type", "value", "props").write.mode("append").parquet(f"{root}/in")
+        windows = closed_windows(event_stream(spark, f"{root}/in", "*.parquet", None), lateness)
+        q = windows.writeStream.format("parquet").option("path", f"{root}/out").option("checkpointLocation", f"{root}/state").outputMode("append").trigger(availableNow=True).start()
+        try:
+            q.awaitTermination()
+        finally:
+            q.stop()
+    return spark.read.schema("start timestamp_ntz, n long").parquet(f"{root}/out")
+
+
 def reservoir(events: DataFrame, size: int = 8) -> DataFrame:
     """Each user's degree and the size events with the least hashes: a uniform sample
     that any order of arrival gives alike."""
@@ -95,9 +113,9 @@ def delta_weights(stream: DataFrame, state: dict, query: JoinQuery, tree: JoinTr
     return stream.writeStream.foreachBatch(merge).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def sampled_join(events: DataFrame, index: DataFrame, keys: list[str], most: int, seed: int = 1) -> DataFrame:
+def sampled_join(events: DataFrame, index: DataFrame, keys: list[str], most: int, seed: int = 1, mode: str = "xx") -> DataFrame:
     """Each arriving row walks one step into a static position index (keys, pos, ...): a
     position below the maximum degree, a missing one rejects it."""
     from ..functions.rng import draw
 
-    return events.withColumn("pos", F.pmod(draw("xx", F.lit(seed), F.col("event_id")), F.lit(most))).join(index, [*keys, "pos"])
+    return events.withColumn("pos", F.pmod(draw(mode, F.lit(seed), F.col("event_id")), F.lit(most))).join(index, [*keys, "pos"])
