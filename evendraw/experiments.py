@@ -450,10 +450,11 @@ def fits_on_samples(spark, sf_dir):
     whole = keep(q.payload(baselines.full_join(q), cols))
     slope = [learn.regression(x, ["l_l_quantity"], "l_l_extendedprice").coefficients[0] for x in (s, whole)]
     means = [sorted(c[0] for c in learn.clusters(x, ["l_l_extendedprice"], 3).clusterCenters()) for x in (s, whole)]
-    spread = whole.agg(F.stddev("l_l_extendedprice")).first()[0]
+    spread, width = whole.agg(F.stddev("l_l_extendedprice"), F.stddev("l_l_quantity")).first()
     half = estimate.mean(s, F.col("l_l_extendedprice")).first()["half_width"]
     near = all(abs(a - b) < 0.25 * spread + half for a, b in zip(*means, strict=True))
-    return _rows(spark, [("regression", abs(slope[0] - slope[1]) < 0.1 * abs(slope[1]) + 40), ("clusters", near)], "fit string, near boolean")
+    error = spread / width / 5000**0.5  # of the slope, as the two are nearly unrelated
+    return _rows(spark, [("regression", bool(abs(slope[0] - slope[1]) < 5 * error)), ("clusters", bool(near))], "fit string, near boolean")
 
 
 @query("select * from (values ('qt', 'remove B'), ('qs', 'remove B')) t(workload, cut)")
