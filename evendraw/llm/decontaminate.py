@@ -1,6 +1,6 @@
 """Benchmark decontamination with an FM-index per training shard.
 
-A shard is a few million words of whole documents. Its words become symbols: the
+A shard is about a million words of whole documents. Its words become symbols: the
 benchmark's vocabulary, and one separator for every other word. Runs of benchmark
 words shorter than the shortest phrase cannot hold one and are left out. The shard's
 suffixes are sorted by prefix doubling; the transform before them goes into a wavelet
@@ -27,10 +27,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .workspace import Workspace, ship
+from .workspace import Workspace, lean, ship
 
 WINDOW = 10
-SHARD_WORDS = 3_000_000
+SHARD_WORDS = 1_000_000
 #: A block's phrases take up to 40 bytes a character while they are made.
 BLOCK_CHARS = 8_000_000
 SAMPLE = 8
@@ -249,7 +249,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
                     ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"],
                 )
 
-        return named.mapInArrow(rows, "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean")
+        return named.mapInArrow(lean(rows), "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean")
     # more blocks than one: each is searched in turn, and a row's runs of hit words and items meet by its key
     ws = Workspace(spark)
     keyed = ws.put("keyed", named.withColumn("rid", F.monotonically_increasing_id()))
@@ -264,7 +264,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
                     ["rid", "n_words", "at", "items"],
                 )
 
-        part = ws.put(f"block{i}", keyed.select("rid", "text").mapInArrow(found, "rid long, n_words long, at array<long>, items array<string>"))
+        part = ws.put(f"block{i}", keyed.select("rid", "text").mapInArrow(lean(found), "rid long, n_words long, at array<long>, items array<string>"))
         parts = part if parts is None else parts.unionByName(part)
     merged = parts.groupBy("rid").agg(F.max("n_words").alias("n_words"), F.array_distinct(F.flatten(F.collect_list("at"))).alias("at"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
     return keyed.select("rid", "doc_id").join(merged, "rid").select(
@@ -301,7 +301,7 @@ def removed(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", windo
             for batch, hits in _shards(batches, sent.value, text_col, shard_words):
                 yield cut(batch, [(i, hit) for i, (hit, items) in enumerate(hits) if items])
 
-        return docs.mapInArrow(rows, docs.schema)
+        return docs.mapInArrow(lean(rows), docs.schema)
     ws = Workspace(spark)
     keyed = ws.put("keyed", docs.withColumn("__rid", F.monotonically_increasing_id()))
     parts = None
@@ -316,7 +316,7 @@ def removed(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", windo
                     ["__rid", "__n", "__at"],
                 )
 
-        part = ws.put(f"block{i}", keyed.select("__rid", text_col).mapInArrow(found, "__rid long, __n long, __at array<long>"))
+        part = ws.put(f"block{i}", keyed.select("__rid", text_col).mapInArrow(lean(found), "__rid long, __n long, __at array<long>"))
         parts = part if parts is None else parts.unionByName(part)
     merged = parts.groupBy("__rid").agg(F.max("__n").alias("__n"), F.array_distinct(F.flatten(F.collect_list("__at"))).alias("__at"))
 
@@ -331,4 +331,4 @@ def removed(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", windo
             yield cut(batch.select(docs_columns), hits)
 
     docs_columns = docs.columns
-    return keyed.join(merged, "__rid", "left").mapInArrow(cut_all, docs.schema)
+    return keyed.join(merged, "__rid", "left").mapInArrow(lean(cut_all), docs.schema)

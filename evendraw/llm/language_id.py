@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .workspace import Workspace, ship
+from .workspace import Workspace, lean, ship
 
 BUCKETS = 1 << 15
 #: At most about so many labelled rows of each language fit the text model.
@@ -74,7 +74,7 @@ def fit(labelled: DataFrame, text_col: str, lang_col: str, id_col: str, train_ro
             yield pa.RecordBatch.from_arrays([pa.array([k] * len(at), pa.string()), pa.array(at, pa.int64()), pa.array(v[at], pa.int64())], ["lang", "bucket", "n"])
 
     table, place = np.zeros((BUCKETS, len(langs) + 1), np.float32), {k: j for j, k in enumerate(langs)}
-    total = drawn.mapInArrow(counts, "lang string, bucket long, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
+    total = drawn.mapInArrow(lean(counts), "lang string, bucket long, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
     for r in total.toLocalIterator():  # at most BUCKETS rows a language
         table[r["bucket"], place[r["lang"]]] = r["n"]
     for j in range(len(langs)):
@@ -100,7 +100,7 @@ def text_scores(df: DataFrame, text_col: str, table: np.ndarray, keep: list[str]
 
     named = df.select(*keep, F.col(text_col).alias("_text"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.select(*keep).schema)
-    return named.mapInArrow(rows, f"{schema}, ll array<double>")
+    return named.mapInArrow(lean(rows), f"{schema}, ll array<double>")
 
 
 def host_of(url: Column) -> Column:

@@ -44,7 +44,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .suffix_dedup import Rolling
-from .workspace import Workspace, ship
+from .workspace import Workspace, lean, ship
 
 SHINGLE_WORDS = 3
 RADIUS = 2
@@ -58,7 +58,7 @@ PORTION, VOTES = 1 << 20, 1 << 17
 SIMILAR_WORDS, SIMILARITY = 5, 0.8
 SKETCH = 1 << 20
 LIST_ROWS = 4096
-PAIRS_AT_ONCE = 1 << 20
+PAIRS_AT_ONCE = 1 << 17
 WANTED_BITS = 1 << 22
 SLACK = 1e-9
 
@@ -242,7 +242,7 @@ def _rooted(docs: DataFrame, text_col: str, id_col: str, ws: Workspace, words: i
     """(doc_id, fp) of each row, with its class c if shingles of so many words are asked
     for, and (fp, low, root) of each fingerprint."""
     rows, schema = (_classed(words), "doc_id long, fp long, c binary") if words else (_fingerprints, "doc_id long, fp long")
-    fps = ws.put("fps", docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(rows, schema))
+    fps = ws.put("fps", docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(rows), schema))
     nodes = ws.put("nodes", fps.groupBy("fp").agg(F.min("doc_id").alias("low")))
     found = ws.put("roots", components(ws.put("links", links(nodes, ws=ws)), ws))
     return fps, nodes.join(found, nodes.fp == found.node, "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
@@ -328,7 +328,7 @@ def _counted(words: int):
 def shingle_order(texts: DataFrame, words: int) -> np.ndarray:
     """How many texts' shingles fall into each cell of a sketch of all texts: common
     shingles are in full cells, and rank last. SKETCH numbers, whatever the input."""
-    seen = texts.mapInArrow(_counted(words), "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
+    seen = texts.mapInArrow(lean(_counted(words)), "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
     out = np.zeros(SKETCH, np.int64)
     out[seen.column("cell").to_numpy()] = seen.column("n").to_numpy()
     return out
@@ -486,9 +486,9 @@ def similar_pairs(texts: DataFrame, pairs: DataFrame, ws: Workspace, name: str,
     """(a, b): components of those pairs of classes whose sets are similar."""
     wanted = ws.put(f"wanted{name}", pairs.select(F.explode(F.array("ca", "cb")).alias("c")).distinct())
     bits = np.zeros(WANTED_BITS, bool)
-    bits[wanted.mapInArrow(_places, "at long").distinct().toArrow().column("at").to_numpy()] = True
+    bits[wanted.mapInArrow(lean(_places), "at long").distinct().toArrow().column("at").to_numpy()] = True
     sent = texts.sparkSession.sparkContext.broadcast(bits)
-    sets = texts.mapInArrow(_wanted_sets(sent, words), "c binary, s array<long>").join(wanted, "c", "left_semi").dropDuplicates(["c"])
+    sets = texts.mapInArrow(lean(_wanted_sets(sent, words)), "c binary, s array<long>").join(wanted, "c", "left_semi").dropDuplicates(["c"])
     sets = ws.put(f"sets{name}", sets)
     of = lambda x: sets.select(F.col("c").alias(f"c{x}"), F.col("s").alias(f"s{x}"))
     shared = pairs.join(of("a"), "ca").join(of("b"), "cb").withColumn("i", F.size(F.array_intersect("sa", "sb")))
@@ -510,13 +510,13 @@ def similar_roots(texts: DataFrame, known: DataFrame, roots: DataFrame, ws: Work
 
     order = spark.sparkContext.broadcast(shingle_order(texts, words))
     schema = "list long, c binary, n long, rest long, side int"
-    lists = ws.put("lists", by_list(texts.mapInArrow(_listed(order, words, similarity), schema)).mapInArrow(_shared_lists, schema))
+    lists = ws.put("lists", by_list(texts.mapInArrow(lean(_listed(order, words, similarity)), schema)).mapInArrow(lean(_shared_lists), schema))
     least = ws.put("classes", known.groupBy("c").agg(F.min("root").alias("r")))
     edges = ws.put("edges0", known.join(least, "c").filter("root <> r").select(F.col("root").alias("a"), F.col("r").alias("b")).distinct())
     top = topped("top0", edges)
     for name, every in (("1", False), ("2", True)):
         named = least.join(top, least.r == top.root).select("c", F.col("top").alias("r"))
-        pairs = ws.put(f"pairs{name}", by_list(lists.join(named, "c")).mapInArrow(_candidates(similarity, every), "ca binary, cb binary, ra long, rb long").distinct())
+        pairs = ws.put(f"pairs{name}", by_list(lists.join(named, "c")).mapInArrow(lean(_candidates(similarity, every)), "ca binary, cb binary, ra long, rb long").distinct())
         edges = ws.put(f"edges{name}", edges.unionByName(similar_pairs(texts, pairs, ws, name, words, similarity)))
         top = topped(f"top{name}", edges)
     return top

@@ -17,6 +17,29 @@ def ship(module_name: str) -> None:
     cloudpickle.register_pickle_by_value(sys.modules[module_name])
 
 
+ship(__name__)
+
+
+def lean(rows):
+    """A function over Arrow batches that gives its memory back when a task ends: workers
+    are used again, and what allocators hold would add up over stages."""
+
+    def run(batches):
+        import ctypes
+
+        import pyarrow as pa
+
+        try:
+            yield from rows(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+            if trim is not None:
+                trim(0)
+
+    return run
+
+
 def shared_folder(spark: SparkSession) -> str:
     """The folder named in ``spark.checkpoint.dir``; only a local session without
     one gets a temporary folder of its own."""
