@@ -549,6 +549,32 @@ def test_similar_groups_whole(spark, monkeypatch):
         assert {r.doc_id: r.component_id for r in simhash.similar_groups(frame).collect()} == want
 
 
+def test_similar_groups_given(spark):
+    """The components of a given table are those of all pairs, compared one by one."""
+    docs = stages.exact(spark.read.parquet("/root/testdata/sf0.01/documents.parquet"))
+    texts = {r["doc_id"]: r["text"] for r in docs.select("doc_id", "text").collect()}
+    fps = {d: simple_fingerprint(t) for d, t in texts.items()}
+    words = {d: re.findall(r"[^\x20\x09-\x0D]+", lower_az(t or "")) for d, t in texts.items()}
+    sets = {d: {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set() for d, w in words.items()}
+    root, similar = {d: d for d in texts}, 0
+
+    def top(d):
+        while root[d] != d:
+            d = root[d]
+        return d
+
+    order = sorted(texts)
+    for i, a in enumerate(order):
+        for b in order[i + 1 :]:
+            alike = 0.8 * max(len(sets[a]), len(sets[b])) <= min(len(sets[a]), len(sets[b])) and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]) > 0
+            similar += alike
+            if alike or bin(fps[a] ^ fps[b]).count("1") <= 2:
+                x, y = sorted((top(a), top(b)))
+                root[y] = x
+    assert similar > 0
+    assert {d: r["component_id"] for d, r in by_id(simhash.similar_groups(docs)).items()} == {d: top(d) for d in texts}
+
+
 def every(bench, tok_path):
     yield lambda d: decontaminate.contamination(d, bench)
     yield exact_dedup.exact_groups
