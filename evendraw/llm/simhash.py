@@ -40,7 +40,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from .suffix_dedup import Rolling
@@ -50,6 +50,8 @@ SHINGLE_WORDS = 3
 RADIUS = 2
 PAIR_BUCKET = 16
 SEED = 42
+#: Edges that a task holds at once.
+EDGES = 1 << 18
 #: Bytes of text and shingles worked on at once.
 PORTION, VOTES = 1 << 20, 1 << 17
 
@@ -212,26 +214,67 @@ def links(nodes: DataFrame, pair_bucket: int = PAIR_BUCKET, ws: Workspace | None
     return pairs.unionByName(around).distinct()
 
 
+def forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(node, least node of its component) of the graph of some edges, nodes in order."""
+    nodes, at = np.unique(np.concatenate((a, b)), return_inverse=True)
+    x, y = at[: len(a)], at[len(a) :]
+    top = np.arange(len(nodes))
+    while True:
+        p, q = top[x], top[y]
+        if (p == q).all():
+            return nodes, nodes[top]
+        np.minimum.at(top, np.maximum(p, q), np.minimum(p, q))  # roots only, each to a smaller one
+        while (top[top] != top).any():
+            top = top[top]
+
+
+def _forests(batches):
+    """Edges -> edges from each node to its root in the forest of every EDGES edges
+    read: connected as before, and no more of them."""
+    held, n = [], 0
+
+    def rooted():
+        node, root = forest(*(np.concatenate(v) for v in zip(*held, strict=True)))
+        own = node != root
+        return pa.RecordBatch.from_arrays([pa.array(node[own]), pa.array(root[own])], ["a", "b"])
+
+    for batch in batches:
+        held.append((batch.column("a").to_numpy(), batch.column("b").to_numpy()))
+        n += batch.num_rows
+        if n >= EDGES:
+            yield rooted()
+            held, n = [], 0
+    if held:
+        yield rooted()
+
+
 def components(edges: DataFrame, ws: Workspace | None = None, max_rounds: int = 60) -> DataFrame:
-    """(node, root): for each node of the edges (a, b) its component's least node."""
+    """(node, root): for each node of the edges (a, b) its component's least node. Tasks
+    replace the edges they read by forests first; then stars are contracted."""
     ws = ws or Workspace(edges.sparkSession)
-    sign = lambda e: e.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
-    cur = ws.put("e0", edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
-    mark = sign(cur)
+
+    def settled(name: str, e: DataFrame, most: int) -> tuple[DataFrame, tuple]:
+        """The edges, at most so many, written with few files; their count and a sum of
+        their hashes."""
+        seen = Observation()
+        e = e.observe(seen, F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("sign"))
+        out = ws.put(name, e.coalesce(max(8, -(-most // EDGES))))
+        return out, (seen.get["n"], seen.get["sign"])
+
+    cur, mark = settled("e0", edges.select("a", "b").mapInArrow(lean(_forests), "a long, b long").distinct(), edges.count())
     for r in range(1, max_rounds + 1):
         if not mark[0]:
             break
         both = cur.unionByName(cur.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
         large = both.filter("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
-        large = ws.put(f"l{r}", large)
         small = large.groupBy("a").agg(F.min("b").alias("m"))
         hooked = large.join(small, "a")
-        nxt = ws.put(f"e{r}", hooked.select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(small.select("a", F.col("m").alias("b"))).filter("a <> b").distinct())
+        edges = hooked.select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(small.select("a", F.col("m").alias("b"))).filter("a <> b").distinct()
+        nxt, now = settled(f"e{r}", edges, 2 * mark[0])
         ws.drop(f"e{r - 1}")
-        ws.drop(f"l{r}")
-        cur, was, mark = nxt, mark, sign(nxt)
-        if tuple(was) == tuple(mark):
+        cur, was, mark = nxt, mark, now
+        if was == mark:
             break
     else:
         raise RuntimeError(f"{max_rounds} rounds did not settle the components")
@@ -501,9 +544,10 @@ def similar_roots(texts: DataFrame, known: DataFrame, roots: DataFrame, ws: Work
     spark = texts.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
 
-    def topped(name: str, edges: DataFrame) -> DataFrame:
-        found = components(edges, Workspace(spark)).select("node", F.col("root").alias("top"))
-        return ws.put(name, roots.join(found, roots.root == found.node, "left").select("root", F.coalesce("top", "root").alias("top")))
+    def topped(name: str, below: DataFrame, edges: DataFrame) -> DataFrame:
+        """(root, top), where the edges link some of the tops below."""
+        found = components(edges, Workspace(spark)).select("node", F.col("root").alias("above"))
+        return ws.put(name, below.join(found, below.top == found.node, "left").select("root", F.coalesce("above", "top").alias("top")))
 
     def by_list(rows: DataFrame) -> DataFrame:
         return rows.repartition(parts, "list").sortWithinPartitions("list")
@@ -513,12 +557,12 @@ def similar_roots(texts: DataFrame, known: DataFrame, roots: DataFrame, ws: Work
     lists = ws.put("lists", by_list(texts.mapInArrow(lean(_listed(order, words, similarity)), schema)).mapInArrow(lean(_shared_lists), schema))
     least = ws.put("classes", known.groupBy("c").agg(F.min("root").alias("r")))
     edges = ws.put("edges0", known.join(least, "c").filter("root <> r").select(F.col("root").alias("a"), F.col("r").alias("b")).distinct())
-    top = topped("top0", edges)
+    top = topped("top0", roots.select("root", F.col("root").alias("top")), edges)
     for name, every in (("1", False), ("2", True)):
         named = least.join(top, least.r == top.root).select("c", F.col("top").alias("r"))
         pairs = ws.put(f"pairs{name}", by_list(lists.join(named, "c")).mapInArrow(lean(_candidates(similarity, every)), "ca binary, cb binary, ra long, rb long").distinct())
-        edges = ws.put(f"edges{name}", edges.unionByName(similar_pairs(texts, pairs, ws, name, words, similarity)))
-        top = topped(f"top{name}", edges)
+        edges = ws.put(f"edges{name}", similar_pairs(texts, pairs, ws, name, words, similarity))
+        top = topped(f"top{name}", top, edges)
     return top
 
 

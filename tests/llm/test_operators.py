@@ -218,6 +218,31 @@ def test_links_dense(spark, pair_bucket):
             assert (ra == rb) == (mine[a] == mine[b])
 
 
+def test_components(spark, monkeypatch):
+    """Against union by hand: a path, a family around one node, a cycle, random edges,
+    loops and repeated edges, with forests of a few edges each."""
+    monkeypatch.setattr(simhash, "EDGES", 7)
+    rnd = random.Random(3)
+    path = [(i, i + 1) for i in range(100, 160)]
+    family = [(1000, x) for x in range(1001, 1080)] + [(x, 1000) for x in range(900, 930)]
+    cycle = [(-5, -9), (-9, -7), (-7, -5)]
+    loose = [(rnd.randrange(5000, 5200), rnd.randrange(5000, 5200)) for _ in range(90)]
+    edges = [*path, *family, *cycle, *loose, *path[:9]]
+    rnd.shuffle(edges)
+    top = {x: x for e in edges for x in e}
+    for _ in top:
+        was = dict(top)
+        for a, b in edges:
+            top[a] = top[b] = min(top[a], top[b])
+        if was == top:
+            break
+    found = simhash.components(spark.createDataFrame(edges, "a long, b long").repartition(5)).collect()
+    assert {r.node: r.root for r in found if r.node != r.root} == {n: t for n, t in top.items() if n != t}
+    assert len(found) == len({r.node for r in found})
+    assert simhash.components(spark.createDataFrame([(4, 4)], "a long, b long")).filter("node <> root").isEmpty()
+    assert simhash.components(spark.createDataFrame([], "a long, b long")).isEmpty()
+
+
 def test_covering_masks():
     m = [v & (2**64 - 1) for v in simhash.masks()]
     assert len(m) == 7
