@@ -248,6 +248,19 @@ def test_running_totals(spark):
             assert max(e for _, e in spans) == sum(e - s for s, e in spans)
 
 
+def test_chunks_keep_the_order(spark):
+    """Totals by chunks are those of one window in the given order, hot keys or none."""
+    df = spark.range(3000).select((F.col("id") % 10 > 0).cast("long").alias("k"), (F.col("id") * F.col("id") % 7919 * 4096 + F.col("id")).alias("o"), (F.col("id") % 7).alias("v")).repartition(7)
+    for keys in (["k"], []):
+        one, many = (sorted(map(tuple, running_total(df, keys, [F.col("o")], "v", "t", chunks).collect())) for chunks in (1, 9))
+        assert one == many
+    total, want = 0, []
+    for k, o, v in sorted(map(tuple, df.collect()), key=lambda r: r[1]):
+        want.append((k, o, v, total))
+        total += v
+    assert sorted(map(tuple, running_total(df, [], [F.col("o")], "v", "t", 9).collect())) == sorted(want)
+
+
 def test_two_relations(spark):
     q = wl.hot_key(spark)
     for made in (baselines.two_way_max_degree(q, 200, Rng(2)), baselines.two_way_weighted(q, 200, Rng(2)), baselines.two_way_hybrid(q, 200, Rng(2), 100)):
