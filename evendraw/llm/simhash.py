@@ -60,6 +60,8 @@ PORTION, VOTES = 1 << 20, 1 << 17
 SIMILAR_WORDS, SIMILARITY = 5, 0.8
 SKETCH = 1 << 20
 LIST_ROWS = 4096
+#: Bits that bound from below how far two sets differ.
+PARITY = 256
 PAIRS_AT_ONCE = 1 << 17
 WANTED_BITS = 1 << 22
 SLACK = 1e-9
@@ -282,9 +284,9 @@ def components(edges: DataFrame, ws: Workspace | None = None, max_rounds: int =
 
 
 def _rooted(docs: DataFrame, text_col: str, id_col: str, ws: Workspace, words: int = 0) -> tuple[DataFrame, DataFrame]:
-    """(doc_id, fp) of each row, with its class c if shingles of so many words are asked
-    for, and (fp, low, root) of each fingerprint."""
-    rows, schema = (_classed(words), "doc_id long, fp long, c binary") if words else (_fingerprints, "doc_id long, fp long")
+    """(doc_id, fp) of each row, with its class c and its set's parities p if shingles of
+    so many words are asked for, and (fp, low, root) of each fingerprint."""
+    rows, schema = (_classed(words), "doc_id long, fp long, c binary, p binary") if words else (_fingerprints, "doc_id long, fp long")
     fps = ws.put("fps", docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(rows), schema))
     nodes = ws.put("nodes", fps.groupBy("fp").agg(F.min("doc_id").alias("low")))
     found = ws.put("roots", components(ws.put("links", links(nodes, ws=ws)), ws))
@@ -334,6 +336,19 @@ class Sets:
     def each(self) -> list[np.ndarray]:
         return [self.x[e - n : e] for e, n in zip(self.end.tolist(), self.n.tolist(), strict=True)]
 
+    @property
+    def parities(self) -> list[bytes]:
+        """For each set PARITY bits: whether an odd number of its shingles fall into each
+        cell. Sets differ in at least as many shingles as their bits differ."""
+        cell = (_mix(self.x, np.full(1, 1, np.uint64)) % np.uint64(PARITY)).astype(np.int64)
+        out = []
+        for i in range(0, len(self.n), 1024):
+            n = self.n[i : i + 1024]
+            begin, end = self.end[i] - self.n[i], self.end[i + len(n) - 1]
+            odd = np.bincount(np.repeat(np.arange(len(n)), n) * PARITY + cell[begin:end], minlength=len(n) * PARITY) & 1
+            out += [row.tobytes() for row in np.packbits(odd.astype(np.uint8).reshape(len(n), PARITY), axis=1)]
+        return out
+
     @property
     def classes(self) -> list[bytes]:
         return [xxhash.xxh3_128_digest(s.tobytes()) for s in self.each()]
@@ -348,7 +363,8 @@ def _classed(words: int):
         roll = Rolling(31)
         for batch in bites(batches):
             fp = fingerprints(_texts(batch)).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(fp), pa.array(Sets(_texts(batch), words, roll).classes, pa.binary())], ["doc_id", "fp", "c"])
+            sets = Sets(_texts(batch), words, roll)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(fp), pa.array(sets.classes, pa.binary()), pa.array(sets.parities, pa.binary())], ["doc_id", "fp", "c", "p"])
 
     return rows
 
@@ -468,7 +484,9 @@ def _shared_lists(batches):
 
 def _candidates(similarity: float, every: bool):
     """Lists -> pairs of classes that may be similar, of different components: all of
-    them, or only neighbours in order of size."""
+    them, or only neighbours in order of size and each with the list's hub, the row with
+    most shingles from here on (of each side): what has few rare shingles is nearest to
+    all. Pairs whose parities differ in too many bits cannot be similar."""
 
     def rows(batches):
         for t in _whole_lists(batches):
@@ -477,32 +495,42 @@ def _candidates(similarity: float, every: bool):
             x, r, n, rest, side = (v[at] for v in (x, r, n, rest, side))
             code, names = _coded(t.column("c"))
             code = code[at]
+            odd = np.frombuffer(b"".join(t.column("p").to_pylist()), np.uint64).reshape(-1, PARITY // 64)[at]
             run, end = _runs(x)
-            stop = end[run]
+
+            def kept(a, b):
+                na, nb = n[a], n[b]
+                both = similarity / (1 + similarity) * (na + nb) - SLACK  # shared at least
+                ok = (r[a] != r[b]) & ((side[a] == 2) | (side[a] != side[b])) & (np.minimum(na, nb) >= similarity * np.maximum(na, nb) - SLACK)
+                ok &= np.minimum(rest[a], rest[b]) >= both
+                a, b, apart = a[ok], b[ok], (na + nb - 2 * both)[ok]
+                ok = np.bitwise_count(odd[a] ^ odd[b]).sum(axis=1) <= apart
+                a, b = a[ok], b[ok]
+                a, b = np.where(r[a] < r[b], a, b), np.where(r[a] < r[b], b, a)
+                _, one = np.unique(code[a] * len(names) + code[b], return_index=True)
+                a, b = a[one], b[one]
+                for i in range(0, len(a), 100_000):
+                    p, q = a[i : i + 100_000], b[i : i + 100_000]
+                    yield pa.RecordBatch.from_arrays([names.take(pa.array(code[p])), names.take(pa.array(code[q])), pa.array(r[p]), pa.array(r[q])], ["ca", "cb", "ra", "rb"])
+
             if every:
                 own, owns = _runs(x, r)
                 first = owns[own]  # rows of the own component are skipped, not compared
+                many = end[run] - first
             else:
-                first = np.arange(1, len(x) + 1)
-                stop = np.minimum(stop, first + 1)
-            many = np.maximum(stop - first, 0)
+                by = np.lexsort((-rest, side, run))
+                hubs = by[np.concatenate(([0], _runs(run[by], side[by])[1][:-1]))]
+                first = np.concatenate((np.arange(1, len(x) + 1), np.concatenate(([0], end[:-1]))[run[hubs]]))
+                many = np.concatenate((np.minimum(end[run], first[: len(x)] + 1) - first[: len(x)], np.diff(end, prepend=0)[run[hubs]]))
+            left = np.arange(len(x)) if every else np.concatenate((np.arange(len(x)), hubs))
             upto = np.cumsum(many)
             i = 0
-            while i < len(x):
+            while i < len(left):
                 j = max(i + 1, int(np.searchsorted(upto, (upto[i - 1] if i else 0) + PAIRS_AT_ONCE, "right")))
                 a = np.repeat(np.arange(i, j), many[i:j])
                 b = np.arange(len(a)) - np.repeat(np.cumsum(many[i:j]) - many[i:j], many[i:j]) + first[a]
                 i = j
-                na, nb = n[a], n[b]
-                ok = (r[a] != r[b]) & ((side[a] == 2) | (side[a] != side[b])) & (np.minimum(na, nb) >= similarity * np.maximum(na, nb) - SLACK)
-                ok &= np.minimum(rest[a], rest[b]) >= similarity / (1 + similarity) * (na + nb) - SLACK
-                a, b = a[ok], b[ok]
-                if not len(a):
-                    continue
-                a, b = np.where(r[a] < r[b], a, b), np.where(r[a] < r[b], b, a)
-                _, one = np.unique(code[a] * len(names) + code[b], return_index=True)
-                a, b = a[one], b[one]
-                yield pa.RecordBatch.from_arrays([names.take(pa.array(code[a])), names.take(pa.array(code[b])), pa.array(r[a]), pa.array(r[b])], ["ca", "cb", "ra", "rb"])
+                yield from kept(left[a], b)
 
     return rows
 
@@ -540,7 +568,7 @@ def similar_pairs(texts: DataFrame, pairs: DataFrame, ws: Workspace, name: str,
 
 def similar_roots(texts: DataFrame, known: DataFrame, roots: DataFrame, ws: Workspace, words: int, similarity: float) -> DataFrame:
     """(root, top): each root's component when similar sets are linked too. known:
-    (c, root) of each text."""
+    (c, p, root) of each text."""
     spark = texts.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
 
@@ -555,11 +583,11 @@ def similar_roots(texts: DataFrame, known: DataFrame, roots: DataFrame, ws: Work
     order = spark.sparkContext.broadcast(shingle_order(texts, words))
     schema = "list long, c binary, n long, rest long, side int"
     lists = ws.put("lists", by_list(texts.mapInArrow(lean(_listed(order, words, similarity)), schema)).mapInArrow(lean(_shared_lists), schema))
-    least = ws.put("classes", known.groupBy("c").agg(F.min("root").alias("r")))
-    edges = ws.put("edges0", known.join(least, "c").filter("root <> r").select(F.col("root").alias("a"), F.col("r").alias("b")).distinct())
+    least = ws.put("classes", known.groupBy("c").agg(F.min("root").alias("r"), F.first("p").alias("p")))
+    edges = ws.put("edges0", known.join(least.select("c", "r"), "c").filter("root <> r").select(F.col("root").alias("a"), F.col("r").alias("b")).distinct())
     top = topped("top0", roots.select("root", F.col("root").alias("top")), edges)
     for name, every in (("1", False), ("2", True)):
-        named = least.join(top, least.r == top.root).select("c", F.col("top").alias("r"))
+        named = least.join(top, least.r == top.root).select("c", "p", F.col("top").alias("r"))
         pairs = ws.put(f"pairs{name}", by_list(lists.join(named, "c")).mapInArrow(lean(_candidates(similarity, every)), "ca binary, cb binary, ra long, rb long").distinct())
         edges = ws.put(f"edges{name}", similar_pairs(texts, pairs, ws, name, words, similarity))
         top = topped(f"top{name}", top, edges)
@@ -571,7 +599,7 @@ def similar_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_i
     ws = Workspace(docs.sparkSession)
     fps, rooted = _rooted(docs, text_col, id_col, ws, words)
     rooted = ws.put("rooted", rooted)
-    known = ws.put("known", fps.join(rooted, "fp").select("c", "root"))
+    known = ws.put("known", fps.join(rooted, "fp").select("c", "p", "root"))
     top = similar_roots(docs.select(F.col(text_col).alias("text")), known, rooted.select("root").distinct(), ws, words, similarity)
     return _grouped(fps, rooted.join(top, "root").select("fp", "low", F.col("top").alias("root")), ws)
 

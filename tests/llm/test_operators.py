@@ -574,6 +574,32 @@ def test_similar_groups_whole(spark, monkeypatch):
         assert {r.doc_id: r.component_id for r in simhash.similar_groups(frame).collect()} == want
 
 
+def test_candidates_of_a_large_group():
+    """Texts of one family: pairs too far apart are no candidates, whatever the family's
+    size, and no similar pair is lost; the first pass meets the original."""
+    import pyarrow as pa
+
+    rng = random.Random(8)
+    base = [f"w{i}" for i in range(150)]
+    texts = [" ".join(base)]
+    for i in range(400):
+        words = list(base)
+        for j, at in enumerate(rng.sample(range(4, 146), 3)):
+            words[at] = f"x{i}y{j}"
+        texts.append(" ".join(words))
+    sets = simhash.Sets([x.encode() for x in texts], 5)
+    each = [set(v.tolist()) for v in sets.each()]
+    assert all(len(x) == n for x, n in zip(each, sets.n.tolist(), strict=True))
+    own = list(range(len(texts)))
+    table = {"list": [7] * len(own), "c": sets.classes, "n": sets.n, "rest": sets.n - 1, "side": pa.array([2] * len(own), pa.int32()), "p": sets.parities, "r": own}
+    batch = pa.RecordBatch.from_pydict(table)
+    near = {(a, b) for a in own for b in own if a < b and len(each[a] & each[b]) >= 0.8 * len(each[a] | each[b])}
+    for every in (True, False):
+        got = {(a, b) for out in simhash._candidates(0.8, every)([batch]) for a, b in zip(out.column("ra").to_pylist(), out.column("rb").to_pylist(), strict=True)}
+        assert near <= got if every else {(0, b) for b in own[1:]} & near <= got
+        assert len(got) < 10 * len(own)
+
+
 def test_similar_groups_given(spark):
     """The components of a given table are those of all pairs, compared one by one."""
     docs = stages.exact(spark.read.parquet("/root/testdata/sf0.01/documents.parquet"))
