@@ -261,6 +261,19 @@ def test_chunks_keep_the_order(spark):
     assert sorted(map(tuple, running_total(df, [], [F.col("o")], "v", "t", 9).collect())) == sorted(want)
 
 
+@pytest.mark.parametrize("name, tables", [("bound_example", {"customer", "orders", "lineitem"})])
+def test_queries_read_tables(spark, monkeypatch, name, tables):
+    """The small instances' queries work on given tables."""
+    from evendraw import queries
+    from evendraw.sources import views
+
+    seen = []
+    real = views.table
+    for module in (views, queries):
+        monkeypatch.setattr(module, "table", lambda s, d, t: seen.append(t) or real(s, d, t))
+    assert queries.QUERIES[name](spark, SF).count() > 0 and tables <= set(seen)
+
+
 def test_two_relations(spark):
     q = wl.hot_key(spark)
     for made in (baselines.two_way_max_degree(q, 200, Rng(2)), baselines.two_way_weighted(q, 200, Rng(2)), baselines.two_way_hybrid(q, 200, Rng(2), 100)):
