@@ -261,7 +261,7 @@ def test_chunks_keep_the_order(spark):
     assert sorted(map(tuple, running_total(df, [], [F.col("o")], "v", "t", 9).collect())) == sorted(want)
 
 
-@pytest.mark.parametrize("name, tables", [("bound_example", {"customer", "orders", "lineitem"}), ("fractional_cover", {"events"}), ("cover_by_simplex", {"orders", "lineitem", "events"}), ("ks_limit", {"lineitem"}), ("vc_sample_size", {"lineitem"}), ("worked_weights", {"region", "nation", "customer"})])
+@pytest.mark.parametrize("name, tables", [("bound_example", {"customer", "orders", "lineitem"}), ("fractional_cover", {"events"}), ("cover_by_simplex", {"orders", "lineitem", "events"}), ("ks_limit", {"lineitem"}), ("vc_sample_size", {"lineitem"}), ("worked_weights", {"region", "nation", "customer"}), ("worked_bounds", {"region", "nation", "customer"})])
 def test_queries_read_tables(spark, monkeypatch, name, tables):
     """The small instances' queries work on given tables."""
     from evendraw import queries
