@@ -26,14 +26,25 @@ def event_stream(spark: SparkSession, folder: str, name: str = "events.parquet",
 
 
 def run_to_end(stream: DataFrame, mode: str) -> DataFrame:
-    """Drives a stream over what is there now and returns what it put out."""
-    name = f"out_{uuid.uuid4().hex}"
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    """Drives a stream over what is there now and returns what it put out: of mode
+    "complete" the last batch, else all. Batches go to tables that executors write, so
+    none of it meets on the driver; a batch run again replaces its own."""
+    spark, scratch, done = stream.sparkSession, Scratch(stream.sparkSession), []
+
+    def write(batch: DataFrame, batch_id: int) -> None:
+        path = f"{scratch.root}/batch-{batch_id}"
+        batch.write.mode("overwrite").parquet(path)
+        if path not in done:
+            done.append(path)
+
+    q = stream.writeStream.foreachBatch(write).outputMode(mode).trigger(availableNow=True).start()
     try:
         q.awaitTermination()
     finally:
         q.stop()
-    return stream.sparkSession.table(name)
+    if not done:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(*(done[-1:] if mode == "complete" else done))
 
 
 def tumbling_degrees(events: DataFrame, width: str = "1 day") -> DataFrame:

@@ -274,6 +274,17 @@ def test_queries_read_tables(spark, monkeypatch, name, tables):
     assert queries.QUERIES[name](spark, SF).count() > 0 and tables <= set(seen)
 
 
+def test_streams_put_out_tables(spark, tmp_path):
+    """What a stream puts out lies in tables, not in the driver's memory; complete mode
+    keeps the last batch only, append all."""
+    for i in (0, 1):
+        spark.sql(f"select id as event_id, timestamp_ntz'2024-01-01 00:00:00' as ts, id % 3 as user_id, 'click' as event_type, 1.0D as value, '{{}}' as props from range({i * 6}, {i * 6 + 6})").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = lambda: ev.event_stream(spark, str(tmp_path / "in"), "*.parquet")
+    out = ev.run_to_end(ev.tumbling_degrees(stream()), "complete")
+    assert {r.user_id: r.d for r in out.collect()} == {0: 4, 1: 4, 2: 4} and out.inputFiles()
+    assert ev.run_to_end(stream().select("event_id"), "append").count() == 12
+
+
 def test_two_relations(spark):
     q = wl.hot_key(spark)
     for made in (baselines.two_way_max_degree(q, 200, Rng(2)), baselines.two_way_weighted(q, 200, Rng(2)), baselines.two_way_hybrid(q, 200, Rng(2), 100)):
