@@ -285,6 +285,15 @@ def test_streams_put_out_tables(spark, tmp_path):
     assert ev.run_to_end(stream().select("event_id"), "append").count() == 12
 
 
+def test_truth_without_the_join(spark, monkeypatch):
+    """What estimates and controls are held against comes from weights, not from the
+    whole join."""
+    from evendraw import queries
+
+    monkeypatch.setattr(baselines, "full_join", lambda *a, **k: pytest.fail("the whole join was asked for"))
+    assert all(r.within for r in queries.QUERIES["estimators_qx"](spark, "/root/testdata/sf0.01").collect())
+
+
 def test_two_relations(spark):
     q = wl.hot_key(spark)
     for made in (baselines.two_way_max_degree(q, 200, Rng(2)), baselines.two_way_weighted(q, 200, Rng(2)), baselines.two_way_hybrid(q, 200, Rng(2), 100)):
