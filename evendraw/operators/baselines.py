@@ -52,12 +52,16 @@ def full_join_sample(query: JoinQuery, k: int, rng: Rng, replace: bool = True) -
     return drawn.join(ranked, "rank")
 
 
+def sampled_relations(query: JoinQuery, share: float, rng: Rng) -> JoinQuery:
+    """The query over a sample of each relation."""
+    rels = [Rel(r.alias, r.df.filter(draw(rng.mode, F.lit(rng.seed), F.lit(r.alias), F.col("rid")) < int(share * 2**52)), r.where) for r in query.rels]
+    return JoinQuery(rels, query.equalities)
+
+
 def naive_pushdown(query: JoinQuery, share: float, rng: Rng) -> DataFrame:
     """Samples of the relations, joined: each result comes with the same probability, but
     results that share a row come together. A negative control."""
-    rels = [Rel(r.alias, r.df.filter(draw(rng.mode, F.lit(rng.seed), F.lit(r.alias), F.col("rid")) < int(share * 2**52)), r.where) for r in query.rels]
-    sub = JoinQuery(rels, query.equalities)
-    return full_join(sub)
+    return full_join(sampled_relations(query, share, rng))
 
 
 def two_way(spark, left: DataFrame, right: DataFrame, on: tuple[str, str]) -> JoinQuery:

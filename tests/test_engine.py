@@ -291,6 +291,7 @@ def test_truth_without_the_join(spark, monkeypatch):
     from evendraw import queries
 
     monkeypatch.setattr(baselines, "full_join", lambda *a, **k: pytest.fail("the whole join was asked for"))
+    assert not any(r.passes for r in queries.QUERIES["negative_controls"](spark, "/root/testdata/sf0.01").collect())
     assert all(r.within for r in queries.QUERIES["estimators_qx"](spark, "/root/testdata/sf0.01").collect())
 
 
