@@ -295,6 +295,13 @@ def test_truth_without_the_join(spark, monkeypatch):
     assert all(r.within for r in queries.QUERIES["estimators_qx"](spark, "/root/testdata/sf0.01").collect())
 
 
+def test_graph_is_made_once(spark):
+    """The follower graph of a workload is kept: its rows are read, not made again."""
+    q = wl.qt(spark, SF)
+    assert all(q.rel[a].df.storageLevel.useMemory for a in q.aliases)
+    assert sorted(map(tuple, q.rel["A"].df.select("src", "dst").collect())) == sorted(map(tuple, VIEWS["popular"](spark, SF).select("src", "dst").collect()))
+
+
 def test_two_relations(spark):
     q = wl.hot_key(spark)
     for made in (baselines.two_way_max_degree(q, 200, Rng(2)), baselines.two_way_weighted(q, 200, Rng(2)), baselines.two_way_hybrid(q, 200, Rng(2), 100)):
