@@ -302,6 +302,16 @@ def test_graph_is_made_once(spark):
     assert sorted(map(tuple, q.rel["A"].df.select("src", "dst").collect())) == sorted(map(tuple, VIEWS["popular"](spark, SF).select("src", "dst").collect()))
 
 
+def test_folded_cycle(spark):
+    """QY without its cycle has the same results, and ranks number them all."""
+    from evendraw import experiments
+
+    q, same = wl.qy(spark, SF), experiments.folded_qy(spark, SF)
+    lv = levels.weigh(same, topology.join_tree(same, "s"), keep=True)
+    ranked = descend.rank_of(lv, baselines.full_join(q).select(*descend.results(same)))
+    assert lv.total == 6354 and sorted(int(r["rank"]) for r in ranked.select("rank").collect()) == list(range(6354))
+
+
 def test_two_relations(spark):
     q = wl.hot_key(spark)
     for made in (baselines.two_way_max_degree(q, 200, Rng(2)), baselines.two_way_weighted(q, 200, Rng(2)), baselines.two_way_hybrid(q, 200, Rng(2), 100)):
