@@ -465,3 +465,27 @@ def test_queries_cover_all_rows(spark):
     assert got == {tuple(r) for r in QUERIES["rank_of_q3"](spark, SF).collect()} and len(got) == size(wl.q3(spark, SF))
     tiles = Counter(r.tile for r in QUERIES["win_ntile_lag"](spark, SF).collect())
     assert tiles == {i: 15 for i in range(1, 11)} and spark.read.parquet(f"{SF}/customer.parquet").count() == 150
+
+
+def test_few_walks_accepted(spark):
+    """Once a result is found, walks go on beyond max_walks until there are k."""
+    one = lambda r, n: descend.numbered(spark, n, r).filter(F.pmod(F.xxhash64("round", "walk"), F.lit(400)) == 0)
+    assert collect.collect(40, one, 400, max_walks=4_000).df.count() == 40
+    with pytest.raises(RuntimeError):
+        collect.collect(1, lambda r, n: one(r, n).filter("walk < 0"), 400, max_walks=4_000)
+
+
+def test_common_bound_rejects_before_joins(spark):
+    """A bound far above every weight: walks die before a join, and the same are accepted."""
+    q = wl.q3(spark, SF)
+    tree = topology.join_tree(q, "c")
+    s = st.edge_stats(q, tree)
+    b = bounds.agm(q, tree, s)
+    assert set(b.const) == {"o"} and b.const["o"] == s["l"]["size"]
+    lv = levels.weigh(q, tree, b, s, keep=True)
+    walks = descend.numbered(spark, 400_000)
+    got = {tuple(r) for r in descend.walk_down(lv, walks, Rng(3)).select("walk", *descend.results(q)).collect()}
+    lv.bounds = bounds.Bounds("agm", b.table, {}, b.root)  # no common bound is known to the walk
+    assert got == {tuple(r) for r in descend.walk_down(lv, walks, Rng(3)).select("walk", *descend.results(q)).collect()} and len(got) > 500
+    out = baselines.by_bounds(q, 30_000, Rng(3), b, "c")
+    assert out.df.count() == 30_000 and out.walks > 3_000_000
