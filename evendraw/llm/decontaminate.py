@@ -1,6 +1,6 @@
 """Benchmark decontamination with an FM-index per training shard.
 
-A shard is about a million words of whole documents. Its words become symbols: the
+A shard is about a quarter of a million words of whole documents. Its words become symbols: the
 benchmark's vocabulary, and one separator for every other word. Runs of benchmark
 words shorter than the shortest phrase cannot hold one and are left out. The shard's
 suffixes are sorted by prefix doubling; the transform before them goes into a wavelet
@@ -30,7 +30,9 @@ from pyspark.sql import functions as F
 from .workspace import Workspace, lean, ship
 
 WINDOW = 10
-SHARD_WORDS = 1_000_000
+SHARD_WORDS = 250_000
+#: Rows that are worked on at once; larger batches are cut.
+ROWS = 1_000
 #: A block's phrases take up to 40 bytes a character while they are made.
 BLOCK_CHARS = 8_000_000
 SAMPLE = 8
@@ -94,7 +96,7 @@ class FMIndex:
         row = last
         for b in reversed(range(self.bits)):
             bit = (row >> b) & 1
-            ones = np.concatenate(([0], np.cumsum(bit, dtype=np.int64)))
+            ones = np.concatenate((np.zeros(1, np.int32), np.cumsum(bit, dtype=np.int32)))  # a shard has fewer than 2**31 words
             self.planes.append((b, ones, n - int(ones[-1])))
             row = np.concatenate((row[bit == 0], row[bit == 1]))
         starts = np.concatenate(([True], symbols[:-1] == 0))[order] if n else np.zeros(0, bool)
@@ -185,27 +187,26 @@ def shard_hits(docs: list[np.ndarray], phrases: Phrases) -> list[tuple[np.ndarra
 
 
 def _shards(batches, phrases: Phrases, column: str, shard_words: int):
-    """(batch, hits of its rows), shard by shard."""
-    get, held, waiting, words = phrases.vocab.get, [], [], 0
-    for batch in batches:
-        docs = []
-        for t in batch.column(column).cast(pa.binary()).to_pylist():
-            w = (t or b"").translate(FOLD).split()
+    """(batch, hits of its rows). A shard ends with the document that fills it, wherever
+    that is in a batch, so a task's memory does not depend on the batches' size."""
+    get, held, hits, docs, words = phrases.vocab.get, [], [], [], 0
+    for batch in (b.slice(i, ROWS) for b in batches for i in range(0, b.num_rows, ROWS)):
+        held.append(batch)
+        for t in batch.column(column).cast(pa.binary()):
+            w = (t.as_py() or b"").translate(FOLD).split()
             docs.append(np.fromiter(map(get, w, repeat(0)), np.int32, len(w)))
-        held.append((batch, len(docs)))
-        waiting += docs
-        words += sum(map(len, docs))
-        if words >= shard_words:
-            yield from _flush(held, waiting, phrases)
-            held, waiting, words = [], [], 0
-    yield from _flush(held, waiting, phrases)
-
-
-def _flush(held, docs, phrases):
-    hits = shard_hits(docs, phrases) if docs else []
-    for batch, n in held:
-        yield batch, hits[:n]
-        hits = hits[n:]
+            words += len(w)
+            if words >= shard_words:
+                hits += shard_hits(docs, phrases)
+                docs, words = [], 0
+        while held and held[0].num_rows <= len(hits):
+            first = held.pop(0)
+            yield first, hits[: first.num_rows]
+            del hits[: first.num_rows]
+    hits += shard_hits(docs, phrases) if docs else []
+    for batch in held:
+        yield batch, hits[: batch.num_rows]
+        del hits[: batch.num_rows]
 
 
 def removal_spans(text: bytes, hit: np.ndarray) -> list[tuple[int, int]]:

@@ -5,6 +5,7 @@ import random
 import re
 from collections import defaultdict
 
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -100,6 +101,19 @@ def test_decontamination(spark, docs, texts):
         assert got[d]["n_hit"] or t == texts[d]
 
 
+def test_shards_end_inside_batches(monkeypatch):
+    """One large batch makes many shards, and its rows come back in order."""
+    sizes, made = [], decontaminate.shard_hits
+    monkeypatch.setattr(decontaminate, "shard_hits", lambda docs, phrases: sizes.append(sum(map(len, docs))) or made(docs, phrases))
+    phrase = " ".join(f"w{i}" for i in range(12))
+    rows = [f"x{i} {phrase if i % 7 == 0 else 'w1 w2'} y" for i in range(5_000)] + [None]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(rows))), pa.array(rows)], ["doc_id", "text"])
+    out = list(decontaminate._shards([batch], decontaminate.Phrases([("a", phrase.encode())]), "text", 2_000))
+    assert max(sizes) < 2_000 + 14 and len(sizes) > 10
+    assert [i for b, _ in out for i in b.column("doc_id").to_pylist()] == list(range(len(rows)))
+    assert [int(h.sum()) for _, hits in out for h, _ in hits] == [12 if t and "w11" in t else 0 for t in rows]
+
+
 def test_removal_over_blocks(spark):
     """Passages of different blocks that overlap in a text are cut as those of one block."""
     words = [f"word{i}" for i in range(60)]
