@@ -13,6 +13,7 @@ from pyspark.ml.regression import LinearRegression
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.keep import keep
 from ..plans.model import JoinQuery
 
 COLUMNS = [
@@ -35,6 +36,16 @@ def features(query: JoinQuery, sample: DataFrame, *kept: str) -> DataFrame:
     )
 
 
+#: Rows of a task's part of a kept training set.
+PART_ROWS = 10_000
+
+
+def packed(df: DataFrame, rows: int) -> DataFrame:
+    """About so many rows of features in few parts, kept: a fit reads them in each of its
+    steps, and small parts would make most of its time."""
+    return keep(df.repartition(max(1, min(df.sparkSession.sparkContext.defaultParallelism, -(-rows // PART_ROWS)))))
+
+
 def pipeline(max_iter: int = 30) -> Pipeline:
     index = [StringIndexer(inputCol=c, outputCol=f"{c}_i", handleInvalid="keep") for c in WORDS]
     hot = OneHotEncoder(inputCols=[f"{c}_i" for c in WORDS], outputCols=[f"{c}_v" for c in WORDS])

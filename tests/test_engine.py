@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from evendraw.functions import rng as rg
 from evendraw.functions.numeric import big
 from evendraw.functions.prefix import running_total
-from evendraw.operators import baselines, bounds, collect, cyclic, delta, descend, estimate, explore, levels, measure, predicates, reverse
+from evendraw.operators import baselines, bounds, collect, cyclic, delta, descend, estimate, explore, learn, levels, measure, predicates, reverse
 from evendraw.operators import stats as st
 from evendraw.operators.descend import Rng
 from evendraw.plans import sqlfront, topology
@@ -489,3 +489,10 @@ def test_common_bound_rejects_before_joins(spark):
     assert got == {tuple(r) for r in descend.walk_down(lv, walks, Rng(3)).select("walk", *descend.results(q)).collect()} and len(got) > 500
     out = baselines.by_bounds(q, 30_000, Rng(3), b, "c")
     assert out.df.count() == 30_000 and out.walks > 3_000_000
+
+
+def test_training_rows_are_packed(spark):
+    """A fit's steps read few parts, however many the rows came in."""
+    kept = learn.packed(spark.range(25_000).repartition(64), 25_000)
+    assert kept.rdd.getNumPartitions() == 3 and kept.is_cached and kept.count() == 25_000
+    assert learn.packed(spark.range(5).filter("id < 0"), 0).count() == 0
