@@ -496,3 +496,26 @@ def test_training_rows_are_packed(spark):
     kept = learn.packed(spark.range(25_000).repartition(64), 25_000)
     assert kept.rdd.getNumPartitions() == 3 and kept.is_cached and kept.count() == 25_000
     assert learn.packed(spark.range(5).filter("id < 0"), 0).count() == 0
+
+
+def test_few_walks_index_what_they_reach(spark):
+    """Small rounds draw as large ones do, without an index of whole relations; a held
+    query's views and statistics are made once, for all methods."""
+    q = wl.qx(spark, SF)
+    held = cyclic.held(q)
+    assert all(held.rel[a].df.is_cached for a in q.aliases) and cyclic.held(held) is held
+    tree, walks, ids = topology.join_tree(held, "n"), descend.numbered(spark, 300), descend.results(q)
+    stats = st.edge_stats(held, tree)
+    assert st.edge_stats(held, tree) is stats and stats == st.edge_stats(q, tree)
+    lv, pos = levels.weigh(held, tree, stats=stats, keep=True), descend.position_index(held, tree, stats, with_degrees=True)
+    rows = lambda df: sorted(map(repr, df.collect()))
+    got = descend.walk_down(lv, walks, Rng(5), descend.few(spark, 300)).select("walk", *ids)
+    assert set(lv.guides) == {"n"} and len(rows(got)) == 300
+    assert rows(got) == rows(descend.walk_down(lv, walks, Rng(5)).select("walk", *ids))
+    many = descend.numbered(spark, 5000)
+    got = rows(descend.walk_by_position(pos, many, Rng(5), scratch=descend.few(spark, 5000)).select("walk", *ids))
+    assert got and got == rows(descend.walk_by_position(pos, many, Rng(5)).select("walk", *ids))
+    cols = ["walk", *ids, "d_s", "d_c", "d_o", "d_l"]
+    got = rows(explore.pilot(pos, walks, Rng(5), descend.few(spark, 300)).select(*cols))
+    assert len(got) == 300 and got == rows(explore.pilot(pos, walks, Rng(5)).select(*cols))
+    assert descend.few(spark, descend.FEW_WALKS + 1) is None
