@@ -519,3 +519,15 @@ def test_few_walks_index_what_they_reach(spark):
     got = rows(explore.pilot(pos, walks, Rng(5), descend.few(spark, 300)).select(*cols))
     assert len(got) == 300 and got == rows(explore.pilot(pos, walks, Rng(5)).select(*cols))
     assert descend.few(spark, descend.FEW_WALKS + 1) is None
+
+
+def test_rare_results_take_more_pilots(spark):
+    """Where one walk in 2000 is completed, more are walked before a width is believed."""
+    one = spark.range(2000).select(F.col("id").alias("rid"), F.col("id").alias("x"))
+    two = spark.range(3).select(F.col("id").alias("rid"), F.lit(7).cast("long").alias("x"))
+    q = JoinQuery([Rel("a", one), Rel("b", two)], [(("a", "x"), ("b", "x"))])
+    cut = topology.Cut("none", "acyclic", q)
+    for o in cyclic.orders(q, cut, 100):
+        assert abs(o.size - 3) <= 3 * o.half_width + 1 and o.half_width < 1
+    nothing = JoinQuery([Rel("a", one), Rel("b", two.withColumn("x", F.lit(-1).cast("long")))], q.equalities)
+    assert all((o.size, o.half_width) == (0.0, 0.0) for o in cyclic.orders(nothing, topology.Cut("none", "acyclic", nothing), 1_000_000))
