@@ -304,8 +304,7 @@ def test_graph_is_made_once(spark):
 
 def test_folded_cycle(spark):
     """QY without its cycle has the same results, and ranks number them all."""
-    from evendraw import experiments
-
+    
     q, same = wl.qy(spark, SF), experiments.folded_qy(spark, SF)
     lv = levels.weigh(same, topology.join_tree(same, "s"), keep=True)
     ranked = descend.rank_of(lv, baselines.full_join(q).select(*descend.results(same)))
@@ -531,3 +530,25 @@ def test_rare_results_take_more_pilots(spark):
         assert abs(o.size - 3) <= 3 * o.half_width + 1 and o.half_width < 1
     nothing = JoinQuery([Rel("a", one), Rel("b", two.withColumn("x", F.lit(-1).cast("long")))], q.equalities)
     assert all((o.size, o.half_width) == (0.0, 0.0) for o in cyclic.orders(nothing, topology.Cut("none", "acyclic", nothing), 1_000_000))
+
+
+def test_fit_on_the_join_without_its_rows(spark, monkeypatch):
+    """The fit on the whole join reaches the loss that Spark's reaches on its rows, whether
+    customers are dealt over blocks or not, and never puts the whole join together."""
+    q = wl.qml(spark, SF, "lineitem_ret")
+    rows = learn.features(q, baselines.full_join(q)).cache()
+    whole, n = learn.pipeline().fit(rows), rows.count()
+    joined = []
+    monkeypatch.setattr(learn, "full_join", lambda part: joined.append(len(part.rels)) or baselines.full_join(part))
+    model = learn.fit_join(q)
+    assert model.rows == n and max(joined) < len(q.rels)
+    assert abs(model.loss - whole.stages[-1].summary().objectiveHistory[-1]) < 1e-3
+    assert abs(model.accuracy(rows) - learn.accuracy(whole, rows)) < 0.01
+    monkeypatch.setattr(learn, "BLOCK_PAIRS", 300)
+    monkeypatch.setattr(learn, "BLOCK_ROWS", 500)
+    left, right = learn.sides(q)
+    labels = {w: sorted(r[0] for r in x.select(w).distinct().collect()) for x, found in ((left, learn.LEFT_WORDS), (right, learn.RIGHT_WORDS)) for w in found}
+    wide2 = len(labels[learn.WORDS[2]]) + len(learn.RIGHT_NUMBERS)
+    dealt = [learn._opened(r.asDict(), wide2) for r in learn.blocks(left, right, labels).collect()]
+    assert len(dealt) > 20 and sum(int((b[4] - b[3]).sum()) for b in dealt) == n
+    rows.unpersist()
