@@ -9,7 +9,9 @@ from itertools import product
 import pytest
 from pyspark.sql import functions as F
 
+from evendraw import experiments
 from evendraw.functions import rng as rg
+from evendraw.functions.keep import kept, release_all
 from evendraw.functions.numeric import big
 from evendraw.functions.prefix import running_total
 from evendraw.operators import baselines, bounds, collect, cyclic, delta, descend, estimate, explore, learn, levels, measure, predicates, reverse
@@ -304,7 +306,8 @@ def test_graph_is_made_once(spark):
 
 def test_folded_cycle(spark):
     """QY without its cycle has the same results, and ranks number them all."""
-    
+    from evendraw import experiments
+
     q, same = wl.qy(spark, SF), experiments.folded_qy(spark, SF)
     lv = levels.weigh(same, topology.join_tree(same, "s"), keep=True)
     ranked = descend.rank_of(lv, baselines.full_join(q).select(*descend.results(same)))
@@ -552,3 +555,19 @@ def test_fit_on_the_join_without_its_rows(spark, monkeypatch):
     dealt = [learn._opened(r.asDict(), wide2) for r in learn.blocks(left, right, labels).collect()]
     assert len(dealt) > 20 and sum(int((b[4] - b[3]).sum()) for b in dealt) == n
     rows.unpersist()
+
+
+def test_relations_are_kept_for_all_methods(spark):
+    """The workloads on orders share one copy of their relations, which stays when a
+    method's indexes go."""
+    release_all()
+    made, seconds = experiments._shared(spark, SF)
+    first = kept()
+    for n in ("q3", "qx", "qy"):
+        q, took = experiments._held(spark, SF, n, made, seconds)
+        assert all(any(r.df is df for df in made.values()) and r.df.is_cached for r in q.rels) and 0 < took <= sum(seconds.values())
+        assert cyclic.held(q) is q and q.attrs == wl.ALL[n](spark, SF).attrs
+    levels.weigh(q.subset(["c1", "o1", "l1"]), topology.join_tree(q.subset(["c1", "o1", "l1"]), "c1"), keep=True)
+    assert kept() > first
+    release_all(since=first)
+    assert kept() == first and all(df.is_cached for df in made.values())
