@@ -557,6 +557,17 @@ def test_fit_on_the_join_without_its_rows(spark, monkeypatch):
     rows.unpersist()
 
 
+def test_sampler_makes_weights_once(spark, monkeypatch):
+    """Samples of several sizes share their weights and indexes, and are those drawn alone."""
+    q, made, weigh = wl.q3(spark, SF), [], levels.weigh
+    alone = {m: [cyclic.sample(q, k, Rng(8), m, root="c").df.select("round", "walk", *descend.results(q)).collect() for k in (20, 50)] for m in ("ew", "oe")}
+    monkeypatch.setattr(cyclic, "weigh", lambda *a, **k: made.append(1) or weigh(*a, **k))
+    for m, want in alone.items():
+        draw = cyclic.sampler(q, Rng(8), m, root="c")
+        assert [sorted(draw(k).df.select("round", "walk", *descend.results(q)).collect()) for k in (20, 50)] == [sorted(x) for x in want]
+    assert len(made) == 1
+
+
 def test_relations_are_kept_for_all_methods(spark):
     """The workloads on orders share one copy of their relations, which stays when a
     method's indexes go."""
