@@ -582,3 +582,22 @@ def test_relations_are_kept_for_all_methods(spark):
     assert kept() > first
     release_all(since=first)
     assert kept() == first and all(df.is_cached for df in made.values())
+
+
+def test_cuts_share_indexes(spark, monkeypatch):
+    """Cuts are scored from statistics counted in one job and from one index for each
+    relation and key, with the estimates of indexes of their own."""
+    q, made, jobs = wl.qs(spark, SF), [], []
+    cuts = topology.cuts_by_relation(q) + topology.cuts_by_condition(q)
+    want = []
+    for c in cuts:
+        pos = descend.position_index(c.skeleton, topology.join_tree(c.skeleton), with_degrees=True)
+        m = 1 if c.kind == "condition" else cyclic.residual_max(q, c).first()[0]
+        want.append((c.name, m, explore.size_estimate(pos, explore.pilot(pos, descend.numbered(spark, 2000), Rng(7))).first()["estimate"]))
+        assert st.stats_of([(c.skeleton, pos.tree)]) == [pos.stats]
+    total, stats = descend.running_total, st._collected
+    monkeypatch.setattr(descend, "running_total", lambda *a, **k: made.append(1) or total(*a, **k))
+    monkeypatch.setattr(st, "_collected", lambda parts: jobs.append(len(parts)) or stats(parts))
+    got = [(s.cut.name, s.m, s.size) for s in cyclic.score_cuts(q, cuts, "walk")]
+    assert [x[:2] for x in got] == [x[:2] for x in want] and all(math.isclose(x[2], y[2], rel_tol=1e-9) for x, y in zip(got, want, strict=True))
+    assert len(made) <= 6 < len(cuts) and len(jobs) == 1  # follows and popular from the root, by src and by dst
