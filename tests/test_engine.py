@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 
 from evendraw import experiments
 from evendraw.functions import rng as rg
-from evendraw.functions.keep import kept, release_all
+from evendraw.functions.keep import Scratch, keep, kept, let_go, release_all
+from evendraw.functions.lanes import at_once
 from evendraw.functions.numeric import big
 from evendraw.functions.prefix import running_total
 from evendraw.operators import baselines, bounds, collect, cyclic, delta, descend, estimate, explore, learn, levels, measure, predicates, reverse
@@ -601,3 +602,48 @@ def test_cuts_share_indexes(spark, monkeypatch):
     got = [(s.cut.name, s.m, s.size) for s in cyclic.score_cuts(q, cuts, "walk")]
     assert [x[:2] for x in got] == [x[:2] for x in want] and all(math.isclose(x[2], y[2], rel_tol=1e-9) for x, y in zip(got, want, strict=True))
     assert len(made) <= 6 < len(cuts) and len(jobs) == 1  # follows and popular from the root, by src and by dst
+
+
+def test_untrusted_edges_are_counted_once(spark, monkeypatch):
+    """Where no key is trusted, exploration counts the edge once and looks its counts up at
+    later levels and for other samples; the draws are those that count anew."""
+    q, scratch = cyclic.held(wl.q3(spark, SF)), Scratch(spark)
+    tree = topology.join_tree(q, "c")
+    none = {g: spark.range(0).select(*[F.col("id").alias(k) for k in tree.keys[g]], *[F.col("id").alias(x) for x in ("m", "B")], F.col("id").cast("double").alias("mean")) for g in ("o", "l")}
+    assert explore.trusted(none, scratch) == {}
+    drawn = lambda limits, counts: explore.Explorer(q, tree, Rng(5), limits, scratch, counts=counts).run(lambda one, w0: collect.collect(40, one, w0))
+    rows = lambda out: sorted(map(tuple, out.df.select("round", "walk", *descend.results(q)).collect()))
+    want, counts, asked = drawn(none, {}), {}, []
+    monkeypatch.setattr(explore, "exact_below", lambda *a: asked.append(a))
+    one, two = drawn({}, counts), drawn({}, counts)
+    assert rows(one) == rows(two) == rows(want) and len(rows(want)) == 40 and one.w0 == want.w0 == size(q, "c")
+    assert not asked and set(counts) == {"o", "l"}
+
+
+def test_whole_indexes_draw_the_same(spark):
+    """Indexes of whole relations, made before any sample, give the samples of small ones."""
+    q = cyclic.held(wl.q3(spark, SF))
+    for m in ("ew", "eo"):
+        a, b = (cyclic.sampler(q, Rng(8), m, root="c", indexed=i) for i in (False, True))
+        for k in (20, 50):
+            one, two = (sorted(map(tuple, x(k).df.select("round", "walk", *descend.results(q)).collect())) for x in (a, b))
+            assert one == two and len(one) == k
+
+
+def test_side_by_side(spark):
+    """Tasks give their results in order, each lets go of its own, and the truth of QY's
+    acceptance comes from the relations that are there."""
+    stays, made = keep(spark.range(7)), experiments._shared(spark, SF)[0]
+
+    def task(i):
+        with let_go():
+            df = keep(spark.range(100 + i))
+            return df.count(), df
+
+    done = at_once([lambda i=i: task(i) for i in range(9)])
+    assert [n for n, _ in done] == [100 + i for i in range(9)]
+    assert stays.is_cached and not any(df.is_cached for _, df in done)
+    pair = [(q, topology.join_tree(q, "c")) for q in (wl.q3(spark, SF, cache=made), wl.q3(spark, SF, cache=made))]
+    got = st.stats_of(pair)
+    assert all(st.edge_stats(*p) is s for p, s in zip(pair, got, strict=True)) and got[0] == got[1]
+    assert size(experiments.folded_qy(spark, SF, made), "s") == size(experiments.folded_qy(spark, SF), "s")
